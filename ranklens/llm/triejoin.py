@@ -336,8 +336,10 @@ def shingle_components(docs: DataFrame, width: int = 5, num: int = 80, den: int
     least = F.greatest(F.lit(1), F.floor(F.ceil(F.col("n") * num / den) / 20))
     ranked = met.withColumn("place", F.row_number().over(of_rep.orderBy("df", "token"))).withColumn("of", F.count("*").over(of_rep))
     kept = ranked.where(F.col("place") <= F.col("of") - least + 1).select("token", "rep")
-    again = kept.groupBy("token").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi").select("token")
-    candidates = staged(kept.join(again, "token"), "candidates")
+    # Of shingles that the same classes keep, one will do.
+    members = kept.groupBy("token").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi"), F.count("*").alias("n"), F.bit_xor(F.xxhash64("rep")).alias("x"), F.bit_xor(F.xxhash64("rep", F.lit(5))).alias("y"))
+    one = members.where("lo <> hi").groupBy("lo", "hi", "n", "x", "y").agg(F.min("token").alias("token")).select("token")
+    candidates = staged(kept.join(one, "token"), "candidates")
     reps = candidates.select("rep").distinct()
     if reps.count() <= BROADCAST_IDS:
         reps = F.broadcast(reps)
