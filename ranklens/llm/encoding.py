@@ -1,16 +1,21 @@
 """Ids of a whole text from a public tokenizer file, as little-endian unsigned 32-bit bytes.
 
 The tokenizer drops white space and never merges across it, so a text's ids are those of its words one after another.
-Each Python worker keeps the ids of the words it has met, within a fixed number of words; a word's ids depend on
-nothing else, so results don't depend on what is kept.
+It also lower-cases, and splits letters from the marks after them; so a word of letters and closing marks has the ids
+of its lower-case letters and then those of the marks. Each Python worker keeps the ids of the words it has met lately,
+within a fixed number of words; a word's ids depend on nothing else, so results don't depend on what is kept.
 """
 
 from __future__ import annotations
 
 import os
+import unicodedata
 
-KEPT_WORDS = 300_000
+import numpy as np
+
+KEPT_WORDS = 250_000
 KEPT_LENGTH = 64
+CLOSING = b".,;:!?|"
 
 
 def default_path(name: str = "word_bpe_49k.json") -> str:
@@ -19,8 +24,14 @@ def default_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _letters(core: str) -> bool:
+    """Letters only, also after the tokenizer's normalisation (which may leave a mark behind a lower-case letter)."""
+    return "".join(c.lower() for c in unicodedata.normalize("NFC", core)).isalpha()
+
+
 class WordIds(dict):
-    """word bytes -> id bytes, filled on first use."""
+    """word bytes -> id bytes, filled on first use. The last KEPT_WORDS words met and those met again since the ones
+    before them are kept: two generations."""
 
     def __init__(self, path: str):
         super().__init__()
@@ -28,13 +39,29 @@ class WordIds(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.older: dict[bytes, bytes] = {}
+
+    def _encode(self, word: bytes) -> bytes:
+        return np.array(self.tokenizer.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _parts(self, word: bytes) -> bytes:
+        core = word.rstrip(CLOSING)
+        if core and len(core) < len(word) and (core.isalpha() or _letters(core.decode("utf-8", "replace"))):
+            return self[core] + self[word[len(core) :]]
+        if word.isalpha() and (low := word.lower()) != word:  # ASCII letters
+            return self[low]
+        return self._encode(word)
 
     def __missing__(self, word: bytes) -> bytes:
-        ids = b"".join(i.to_bytes(4, "little") for i in self.tokenizer.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids)
-        if len(word) <= KEPT_LENGTH:
-            if len(self) >= KEPT_WORDS:
-                self.clear()
-            self[word] = ids
+        if len(word) > KEPT_LENGTH:
+            return self._encode(word)
+        ids = self.older.get(word)
+        if ids is None:
+            ids = self._parts(word)
+        if len(self) >= KEPT_WORDS:
+            self.older = dict(self)
+            self.clear()
+        self[word] = ids
         return ids
 
     def text(self, text: bytes, end: int) -> bytes:
