@@ -4,7 +4,7 @@ Each source's target over its size is the expected number of copies of each of i
 for sure, the fraction is an inclusion probability. The flight phase moves these probabilities to 0 or 1 by random
 steps in the null space of two constraints, so that a source's number of documents and of words stay as they are; it
 runs on three documents at a time, within blocks of a source. What no block could settle (at most two documents each)
-meets in new blocks, until one block a source is left; only its last documents are landed by rounding.
+meets in new blocks, until one block a source is left; only its last documents are landed, by trying their outcomes.
 
 Defined cases: null text has size 0 and is mixed like any other document; a null source comes last; repeated rows are
 documents of their own; an empty table gives no rows; documents of a source without words all have the fraction 0;
@@ -18,7 +18,7 @@ import random
 from collections.abc import Iterable, Iterator
 from fractions import Fraction
 
-import pandas as pd
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,6 +27,8 @@ from ranklens.llm.common import byte_texts, staged, text_digest
 
 BLOCK = 1000
 CAP = 3
+#: Documents of a source that its last block leaves to the landing, which tries all their outcomes.
+RESERVE = 12
 #: The weights of sources in code-point order, repeating.
 WEIGHTS = (5, 2, 1)
 
@@ -91,27 +93,42 @@ def flight(prob: list[float], size: list[int], draw: random.Random) -> list[floa
     return prob
 
 
-def land(prob: list[float], size: list[int], draw: random.Random) -> list[float]:
-    """The landing: the few probabilities left are rounded one by one, each making up for the words of those before."""
-    prob, owed = list(prob), 0.0
-    for i in sorted((i for i in range(len(prob)) if 0 < prob[i] < 1), key=lambda i: -size[i]):
-        want = prob[i] * size[i] + owed
-        whole = float(want * 2 > size[i]) if size[i] else float(draw.random() < prob[i])
-        owed = want - whole * size[i]
-        prob[i] = whole
-    return prob
+def land(prob: list[float], size: list[int]) -> list[float]:
+    """The landing: of all outcomes of the few documents left, that nearest to their expected words, then to their
+    expected number."""
+    left = [i for i in range(len(prob)) if 0 < prob[i] < 1]
+    outcomes = (np.arange(1 << len(left))[:, None] >> np.arange(len(left))) & 1
+    p, s = np.array([prob[i] for i in left]), np.array([size[i] for i in left], float)
+    words, number = np.abs(outcomes @ s - p @ s), np.abs(outcomes.sum(1) - p.sum())
+    best = outcomes[np.lexsort((number, np.round(words, 6)))[0]]
+    out = list(prob)
+    for i, x in zip(left, best, strict=True):
+        out[i] = float(x)
+    return out
+
+
+def fly_and_land(prob: list[float], size: list[int], draw: random.Random) -> list[float]:
+    """A source's last block: the flight leaves its RESERVE largest documents to the landing, as no other can make up for one of them."""
+    open_ = [i for i in range(len(prob)) if EPS < prob[i] < 1 - EPS]
+    kept = set(sorted(open_, key=lambda i: (-size[i], i))[:RESERVE])
+    rest = [i for i in range(len(prob)) if i not in kept]
+    out = list(prob)
+    for i, x in zip(rest, flight([prob[i] for i in rest], [size[i] for i in rest], draw), strict=True):
+        out[i] = x
+    return land(out, size)
 
 
 def _fly(rows: DataFrame, level: int, seed: int, last: bool) -> DataFrame:
-    def one(block: pd.DataFrame) -> pd.DataFrame:
-        # Large documents first: those left open are small, and so is what landing them costs.
-        block = block.sort_values(["size", "order", "doc_id"], ascending=[False, True, True], kind="stable")
-        name = f"{seed}/{level}/{block['source'].iloc[0]!r}/{block['block'].iloc[0]}"
+    def one(block: pa.Table) -> pa.Table:
+        block = block.sort_by([("size", "descending"), ("order", "ascending"), ("doc_id", "ascending")])
+        name = f"{seed}/{level}/{block['source'][0].as_py()!r}/{block['block'][0].as_py()}"
         draw = random.Random(int.from_bytes(hashlib.blake2b(name.encode(), digest_size=8).digest(), "big"))
-        prob = flight(block["prob"].tolist(), block["size"].tolist(), draw)
-        return block.assign(prob=land(prob, block["size"].tolist(), draw) if last else prob)
+        size = block["size"].to_pylist()
+        prob = (fly_and_land if last else flight)(block["prob"].to_pylist(), size, draw)
+        at = block.column_names.index("prob")
+        return block.set_column(at, block.field(at), [pa.array(prob, pa.float64())])
 
-    return rows.groupBy("source", "block").applyInPandas(one, rows.schema)
+    return rows.groupBy("source", "block").applyInArrow(one, rows.schema)
 
 
 def balanced_sample(rows: DataFrame, seed: int = 7) -> DataFrame:

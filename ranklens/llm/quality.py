@@ -19,7 +19,6 @@ import math
 from collections.abc import Iterable, Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -133,7 +132,7 @@ def upper_bound(k: int, n: int, level: float) -> float:
     return hi
 
 
-def choose_cutoff(grid: list[float], good: np.ndarray, bad: np.ndarray, alpha: float, level: float, price: float = 5.0) -> tuple[float | None, float, int, int]:
+def choose_cutoff(grid: list[float], good: np.ndarray, bad: np.ndarray, alpha: float, level: float, price: float = 25.0) -> tuple[float | None, float, int, int]:
     """good[i], bad[i]: labelled documents failing exactly the i strictest cutoffs. -> cutoff, its bound, good and bad caught."""
     n_good, n_bad = int(good.sum()), int(bad.sum())
     best, gain = (None, 1.0, 0, 0), 0.0
@@ -158,14 +157,15 @@ def calibrate(measured: DataFrame, labels: DataFrame, alpha: float = 0.05, delta
     strata = max(1, tally.select("stratum").distinct().count())
     level, share = delta / (strata * len(GRIDS)), alpha / len(GRIDS)
 
-    def choose(group: pd.DataFrame) -> pd.DataFrame:  # at most one row for each cutoff
-        rule = group["rule"].iloc[0]
-        good, bad = (np.bincount(group["failed"], group[c], len(GRIDS[rule]) + 1) for c in ("good", "bad"))
+    def choose(group: pa.Table) -> pa.Table:  # at most one row for each cutoff
+        rule = group["rule"][0].as_py()
+        good, bad = (np.bincount(np.asarray(group["failed"]), np.asarray(group[c]), len(GRIDS[rule]) + 1) for c in ("good", "bad"))
         cutoff, bound, lost, caught = choose_cutoff(GRIDS[rule], good, bad, share, level)
-        rows = [(group["stratum"].iloc[0], rule, cutoff, bound, lost, caught, int(good.sum()))] if cutoff is not None else []
-        return pd.DataFrame(rows, columns=["stratum", "rule", "cutoff", "bound", "good_lost", "bad_caught", "n_good"])
+        row = {"stratum": group["stratum"][0].as_py(), "rule": rule, "cutoff": cutoff, "bound": bound, "good_lost": lost, "bad_caught": caught, "n_good": int(good.sum())}
+        return pa.Table.from_pylist([row] if cutoff is not None else [], KINDS)
 
-    return tally.groupBy("stratum", "rule").applyInPandas(choose, "stratum string, rule string, cutoff double, bound double, good_lost long, bad_caught long, n_good long")
+    KINDS = pa.schema([("stratum", pa.string()), ("rule", pa.string()), ("cutoff", pa.float64()), ("bound", pa.float64()), ("good_lost", pa.int64()), ("bad_caught", pa.int64()), ("n_good", pa.int64())])
+    return tally.groupBy("stratum", "rule").applyInArrow(choose, "stratum string, rule string, cutoff double, bound double, good_lost long, bad_caught long, n_good long")
 
 
 def judge(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: float = 0.05) -> DataFrame:
