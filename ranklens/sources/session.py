@@ -6,7 +6,7 @@ import os
 import tempfile
 import zipfile
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
 
@@ -27,3 +27,13 @@ def ship(spark: SparkSession) -> None:
                     out.write(full, os.path.relpath(full, root))
     spark.sparkContext.addPyFile(path)
     _SHIPPED.add(app)
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """df materialised in the folder that executors share, with its lineage cut. The folder is spark.checkpoint.dir; only
+    where that is unset (tests) one of our own."""
+    sc = df.sparkSession.sparkContext
+    if sc._jsc.sc().getCheckpointDir().isEmpty():
+        root = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        sc.setCheckpointDir(root or os.path.join(tempfile.gettempdir(), "ranklens-shared"))
+    return df.checkpoint()
