@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged
+from ranklens.llm.common import byte_texts, slices, staged
 
 HEAD, COMMON, CLASSES, PASSES = 1 << 14, 1 << 17, 64, 5
 PRIOR, BASE_ADD = 20.0, 0.1
@@ -63,7 +63,7 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter[bytes] = Counter()
-        for batch in batches:
+        for batch in slices(batches):
             for text in _training(batch):
                 seen.update(text.split())
                 seen[END] += 1
@@ -84,7 +84,7 @@ def head_bigrams(docs: DataFrame, index) -> DataFrame:
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = index.value
         kept, held = [], 0
-        for batch in batches:
+        for batch in slices(batches):
             for text in _training(batch):
                 words = [END, *text.split(), END]
                 ids = np.fromiter((table.get(w, HEAD) for w in words), np.int64, len(words))
@@ -162,7 +162,7 @@ def tail_contexts(docs: DataFrame, index, classes) -> DataFrame:
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, hist = index.value, np.append(classes.value, OTHER)
         seen: Counter = Counter()
-        for batch in batches:
+        for batch in slices(batches):
             for text in _training(batch):
                 words = text.split()
                 ids = np.fromiter((table.get(w, HEAD) for w in words), np.int64, len(words))
@@ -286,7 +286,7 @@ def score(docs: DataFrame, model: Model, table: dict, words: DataFrame) -> DataF
         f = shared.value
         index, unknown = f["index"], len(f["index"])
         hist = np.where(np.arange(unknown + 1) < min(HEAD, unknown), f["cls"], OTHER)
-        for batch in batches:
+        for batch in slices(batches):
             docs_, rare = [], []
             for doc_id, text in zip(batch.column("doc_id").to_pylist(), byte_texts(batch.column("text")), strict=True):
                 words_ = text.lower().split()

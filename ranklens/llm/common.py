@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -54,6 +55,13 @@ def byte_texts(column: pa.Array | pa.ChunkedArray) -> list[bytes]:
     return pc.fill_null(column.cast(pa.binary()), b"").to_pylist()
 
 
+def slices(batches: Iterable[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """Views of at most so many rows, so that few texts at a time become Python objects."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def text_digest(text: str = "text"):
     """128 bits that stand for a whole text (null and empty alike)."""
     return F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary")))

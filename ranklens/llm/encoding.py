@@ -24,6 +24,22 @@ def default_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _byte_letters() -> list[str]:
+    """The printable stand-ins of bytes in byte-level vocabularies: printable Latin-1 bytes are themselves, the others
+    follow from U+0100 on in their order."""
+    out, n = [], 0
+    for b in range(256):
+        if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174:
+            out.append(chr(b))
+        else:
+            out.append(chr(256 + n))
+            n += 1
+    return out
+
+
+_STAND_INS = dict(enumerate(_byte_letters()))
+
+
 def _letters(core: str) -> bool:
     """Letters only, also after the tokenizer's normalisation (which may leave a mark behind a lower-case letter)."""
     return "".join(c.lower() for c in unicodedata.normalize("NFC", core)).isalpha()
@@ -39,17 +55,28 @@ class WordIds(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.older: dict[bytes, bytes] = {}
 
     def _encode(self, word: bytes) -> bytes:
         return np.array(self.tokenizer.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids, "<u4").tobytes()
 
+    def _one(self, letters: bytes) -> bytes:
+        """Ids of lower-case letters, which are one piece to the splitter: straight from the vocabulary's merges."""
+        return np.array([t.id for t in self.model.tokenize(letters.decode("latin-1").translate(_STAND_INS))], "<u4").tobytes()
+
     def _parts(self, word: bytes) -> bytes:
+        if word.isalpha():  # ASCII letters
+            low = word.lower()
+            return self._one(low) if low == word else self[low]
         core = word.rstrip(CLOSING)
-        if core and len(core) < len(word) and (core.isalpha() or _letters(core.decode("utf-8", "replace"))):
+        text = core.decode("utf-8", "replace")
+        if core and len(core) < len(word) and (core.isalpha() or _letters(text)):
             return self[core] + self[word[len(core) :]]
-        if word.isalpha() and (low := word.lower()) != word:  # ASCII letters
-            return self[low]
+        if core == word and text.isalpha() and max(text) < "\u0250":  # Latin letters
+            low = "".join(c.lower() for c in unicodedata.normalize("NFC", text))
+            if low.isalpha():
+                return self._one(low.encode())
         return self._encode(word)
 
     def __missing__(self, word: bytes) -> bytes:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged, text_digest
+from ranklens.llm.common import byte_texts, slices, staged, text_digest
 
 BLOCK = 1000
 CAP = 3
@@ -37,7 +37,7 @@ def sizes(docs: DataFrame) -> DataFrame:
     """doc_id, source, key (of the row's content), size (words of the text)."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             n = [len(t.split()) for t in byte_texts(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("source"), batch.column("key"), pa.array(n, pa.int64())], ["doc_id", "source", "key", "size"])
 

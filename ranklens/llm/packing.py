@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged
+from ranklens.llm.common import byte_texts, slices, staged
 from ranklens.llm.encoding import default_path, word_ids
 
 SALTS = 64
@@ -96,7 +96,7 @@ def piece_rows(docs: DataFrame, tokenizer: str, capacity: int, end_id: int) -> D
 
     def cut(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, row = word_ids(tokenizer), 0
-        for batch in batches:
+        for batch in slices(batches):
             ids, out = batch.column("doc_id").to_pylist(), []
             for doc_id, text in zip(ids, byte_texts(batch.column("text")), strict=True):
                 encoded = table.text(text, end_id)

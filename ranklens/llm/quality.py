@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged
+from ranklens.llm.common import byte_texts, slices, staged
 
 SYMBOLS = b"#*$%&|<>"
 UPPER = bytes(range(65, 91))
@@ -88,7 +88,7 @@ def measure(docs: DataFrame) -> DataFrame:
     """doc_id, stratum (lang) and the COUNTS of each row."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             found = np.array([text_counts(t) for t in byte_texts(batch.column("text"))], np.int64).reshape(-1, len(COUNTS))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("stratum"), *[pa.array(found[:, i]) for i in range(len(COUNTS))]], ["doc_id", "stratum", *COUNTS])
 

@@ -24,12 +24,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged, unstage
+from ranklens.llm.common import byte_texts, slices, staged, unstage
 from ranklens.llm.encoding import default_path, word_ids
 
 #: Ids in the rolling window (a power of two); a cut where the hash has MASK_BITS zeros; least and most ids of a chunk.
 WINDOW, MASK_BITS, LEAST, MOST = 16, 8, 64, 2048
 PAGE = 1024
+#: Names of repeated chunks up to this many are broadcast; beyond it all chunks are shuffled.
+BROADCAST_DIGESTS = 500_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -48,23 +50,35 @@ def rolling(ids: np.ndarray) -> np.ndarray:
     return h
 
 
-def cuts(ids: np.ndarray) -> list[int]:
-    """Ends of the chunks of an id stream."""
+def cut_places(ids: np.ndarray) -> np.ndarray:
+    """Ends of possible chunks of a stream."""
+    return np.flatnonzero(rolling(ids) >> np.uint64(64 - MASK_BITS) == 0) + 1
+
+
+def cuts(n: int, wanted: list[int]) -> list[int]:
+    """Ends of the chunks of n ids, from the places where the hash would cut."""
     out, last = [], 0
-    wanted = np.flatnonzero(rolling(ids) >> np.uint64(64 - MASK_BITS) == 0) + 1
-    for end in [*wanted.tolist(), len(ids)]:
+    for end in [*wanted, n]:
         while end - last > MOST:
             last += MOST
             out.append(last)
-        if end - last >= LEAST or (end == len(ids) and end > last):
+        if end - last >= LEAST or (end == n and end > last):
             out.append(end)
             last = end
     return out
 
 
-def payload_of(ids: np.ndarray) -> bytes:
-    narrow = len(ids) == 0 or int(ids.max()) < 1 << 16
-    return (b"\2" + ids.astype("<u2").tobytes()) if narrow else (b"\4" + ids.astype("<u4").tobytes())
+def document_cuts(streams: list[np.ndarray]) -> list[list[int]]:
+    """cuts of each stream. They are hashed in one go: a window that reaches back into the stream before could cut only
+    nearer to the start than a chunk may end."""
+    ends = np.cumsum([len(x) for x in streams])
+    places = cut_places(np.concatenate(streams)) if streams else np.empty(0, np.int64)
+    split = np.searchsorted(places, ends, side="right").tolist()
+    out, at, start = [], 0, 0
+    for end, upto in zip(ends.tolist(), split, strict=True):
+        out.append(cuts(end - start, (places[at:upto] - start).tolist()))
+        at, start = upto, end
+    return out
 
 
 def ids_of(payload: bytes) -> np.ndarray:
@@ -108,12 +122,16 @@ def encode(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, met = word_ids(tokenizer), set()
-        for batch in batches:
+        for batch in slices(batches):
             recipes, chunks = [], []
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), byte_texts(batch.column("text")), strict=True):
-                ids, last, digests = np.frombuffer(table.text(text, end_id), "<u4"), 0, []
-                for end in cuts(ids):
-                    payload = payload_of(ids[last:end])
+            streams = [np.frombuffer(table.text(text, end_id), "<u4") for text in byte_texts(batch.column("text"))]
+            ends = [x for at in range(0, len(streams), 256) for x in document_cuts(streams[at : at + 256])]
+            for doc_id, ids, places in zip(batch.column("doc_id").to_pylist(), streams, ends, strict=True):
+                last, digests = 0, []
+                narrow = int(ids.max()) < 1 << 16
+                packed, width, mark = (ids.astype("<u2").tobytes(), 2, b"\2") if narrow else (ids.tobytes(), 4, b"\4")
+                for end in places:
+                    payload = mark + packed[width * last : width * end]
                     digest = hashlib.sha256(payload).digest()
                     digests.append(digest)
                     last = end
@@ -155,9 +173,19 @@ def merkle(recipes: DataFrame) -> DataFrame:
     return row(pages, 0, F.col("shard").cast("long"), F.col("page").cast("long")).union(row(shards, 1, F.col("shard").cast("long"), none)).union(row(root, 2, none, none))
 
 
+def unique_chunks(chunks: DataFrame) -> DataFrame:
+    """Each chunk once. Only the names are shuffled, and the chunks that come more than once."""
+    once = lambda df: df.groupBy("digest").agg(F.first("payload").alias("payload"))
+    again = staged(chunks.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select("digest"), "again")
+    if again.count() > BROADCAST_DIGESTS:
+        return once(chunks)
+    named = F.broadcast(again)
+    return chunks.join(named, "digest", "left_anti").union(once(chunks.join(named, "digest", "left_semi")))
+
+
 def write_store(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int = 2) -> None:
     encoded = staged(encode(docs, tokenizer or default_path(), end_id), "encoded")
-    encoded.where("digest is not null").groupBy("digest").agg(F.first("payload").alias("payload")).write.option("compression", "zstd").parquet(f"{path}/chunks")
+    unique_chunks(encoded.where("digest is not null").select("digest", "payload")).write.option("compression", "zstd").parquet(f"{path}/chunks")
     by_id = encoded.where("digest is null").select("doc_id", "n_tokens", "digests").repartitionByRange("doc_id")
     sharded = staged(by_id.withColumn("shard", F.spark_partition_id()), "sharded")
     unstage(encoded)
@@ -204,7 +232,7 @@ def read_sums(spark: SparkSession, path: str) -> DataFrame:
     document's checksum is joined from its chunks'."""
 
     def facts(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             digests = batch.column("digest")
             ids = [_checked(d, p) for d, p in zip(digests.to_pylist(), batch.column("payload").to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([digests, pa.array([zlib.crc32(x.tobytes()) for x in ids], pa.int64()), pa.array([len(x) for x in ids], pa.int64())], ["digest", "crc", "n"])
@@ -233,7 +261,7 @@ def read_documents(spark: SparkSession, path: str) -> DataFrame:
     """doc_id, start and the ids themselves (little-endian unsigned 32-bit), rebuilt from the store."""
 
     def whole(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             ids = [b"".join(_checked(p["digest"], p["payload"]).tobytes() for p in parts) for parts in batch.column("parts").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("start"), pa.array(ids, pa.binary())], ["doc_id", "start", "ids"])
 

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, staged
+from ranklens.llm.common import byte_texts, slices, staged
 from ranklens.llm.components import components
 
 SKETCH_BITS = 20
@@ -42,7 +42,7 @@ BLOCK = 256
 ROUNDS = 4
 #: Up to so many candidate ids are broadcast to pick their texts; beyond, that join shuffles.
 BROADCAST_IDS = 2_000_000
-KEPT_WORDS = 400_000
+KEPT_WORDS = 200_000
 MULTIPLIER, SEED, FINISH = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xFF51AFD7ED558CCD)
 
 
@@ -100,11 +100,11 @@ def frequency_sketch(docs: DataFrame, width: int) -> np.ndarray:
                 seen += np.bincount(np.concatenate(kept), minlength=1 << SKETCH_BITS)
             kept, held = [], 0
 
-        for batch in batches:
+        for batch in slices(batches):
             for text in byte_texts(batch.column("text")):
                 kept.append((shingles(text, width) >> np.uint64(64 - SKETCH_BITS)).astype(np.int64))
                 held += len(kept[-1])
-                if held > 2_000_000:
+                if held > 1_000_000:
                     add()
         add()
         yield chunk_rows(seen)
@@ -140,7 +140,7 @@ def document_sets(docs: DataFrame, width: int, num: int, den: int, sketch) -> Da
 
     def read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = sketch.value
-        for batch in batches:
+        for batch in slices(batches):
             n, sig, prefix = [], [], []
             for text in byte_texts(batch.column("text")):
                 found = shingles(text, width)
@@ -156,7 +156,7 @@ def whole_sets(docs: DataFrame, width: int, sketch) -> DataFrame:
     """rep, items: the whole ordered set as bytes."""
 
     def read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             items = [ordered(shingles(text, width), sketch.value).tobytes() for text in byte_texts(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("rep"), pa.array(items, pa.binary())], ["rep", "items"])
 
@@ -258,7 +258,7 @@ def _joined(units: DataFrame, keys: list[str], num: int, den: int) -> DataFrame:
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, rows = None, []
-        for batch in batches:
+        for batch in slices(batches):
             columns = [batch.column(c).to_pylist() for c in [*keys, "rep", "comp", "probe", "stored", "items"]]
             found = []
             for row in zip(*columns, strict=True):
