@@ -42,6 +42,8 @@ BLOCK = 256
 ROUNDS = 4
 #: Up to so many candidate ids are broadcast to pick their texts; beyond, that join shuffles.
 BROADCAST_IDS = 2_000_000
+#: The same of rows that name a unit's members.
+BROADCAST_ROWS = 500_000
 KEPT_WORDS = 200_000
 MULTIPLIER, SEED, FINISH = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xFF51AFD7ED558CCD)
 
@@ -283,6 +285,11 @@ def _with_components(rows: DataFrame, links: DataFrame | None, column: str = "re
     return rows.join(roots, column, "left").withColumn("comp", F.coalesce("root", column)).drop("root")
 
 
+def _small(rows: DataFrame) -> DataFrame:
+    """Marks rows of ids for broadcast if there are few enough: the sets then stay where they are."""
+    return F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows
+
+
 def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame | None:
     """candidates(token, rep): classes by published shingle; sets(rep, items) -> links enough to connect every
     component of the threshold graph."""
@@ -298,8 +305,9 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
         best = staged(best.withColumn("block", F.pmod(F.xxhash64("rep"), F.lit(64))), "edges")
         if best.isEmpty():
             return links
-        members = best.join(sets, "rep").select("leader", "block", "rep", "comp", F.lit(False).alias("probe"), F.lit(True).alias("stored"), "items")
-        heads = best.select(F.col("leader").alias("rep"), F.col("leader_comp").alias("comp"), "block").distinct().join(sets, "rep")
+        best = _small(best)
+        members = sets.join(best, "rep").select("leader", "block", "rep", "comp", F.lit(False).alias("probe"), F.lit(True).alias("stored"), "items")
+        heads = sets.join(_small(best.select(F.col("leader").alias("rep"), F.col("leader_comp").alias("comp"), "block").distinct()), "rep")
         heads = heads.select(F.col("rep").alias("leader"), "block", "rep", "comp", F.lit(True).alias("probe"), F.lit(False).alias("stored"), "items")
         found = staged(_joined(members.union(heads), ["leader", "block"], num, den), "links")
         links = found if links is None else links.union(found)
@@ -314,7 +322,7 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
     spread = left.select("token", "rep", "comp", "part", other).select(
         "token", "rep", "comp", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"), "part"
     )
-    units = spread.join(sets, "rep").select(
+    units = sets.join(_small(staged(spread, "spread")), "rep").select(
         "token", "i", "j", "rep", "comp", (F.col("part") == F.col("i")).alias("probe"), (F.col("part") == F.col("j")).alias("stored"), "items"
     )
     found = staged(_joined(units, ["token", "i", "j"], num, den), "links")
@@ -327,8 +335,15 @@ def shingle_components(docs: DataFrame, width: int = 5, num: int = 80, den: int
     sketch = spark.sparkContext.broadcast(frequency_sketch(docs, width))
     each = staged(document_sets(docs, width, num, den, sketch), "sets")
     filled = each.where("n > 0 and doc_id is not null")
-    classes = filled.groupBy("sig").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
-    published = classes.select("rep", "n", F.explode("prefix").alias("token")).repartition("token")
+    classes = filled.groupBy("sig").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"))
+    copies = staged(filled.select("doc_id", "sig").join(classes.where("rows > 1"), "sig").select("doc_id", "sig", "rep"), "copies")
+    if copies.count() <= BROADCAST_IDS:
+        # Rows that don't lead their class are dropped where they are; a row that leads it several times may publish so.
+        others = F.broadcast(copies.where("doc_id <> rep").select("doc_id", "sig").distinct())
+        led = filled.join(others, ["doc_id", "sig"], "left_anti").select(F.col("doc_id").alias("rep"), "n", "prefix")
+    else:
+        led = filled.groupBy("sig").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
+    published = led.select("rep", "n", F.explode("prefix").alias("token")).repartition("token")
     # Uses all columns, so that the one exchange serves the count and the join.
     shared = published.groupBy("token").agg(F.count("*").alias("df"), F.min("rep").alias("lo"), F.max("rep").alias("hi"), F.max("n").alias("most")).where("lo <> hi")
     met = published.join(shared.select("token", "df"), "token")
