@@ -118,12 +118,12 @@ def proposed_matches(support: DataFrame, profile: RelationProfile, groups: DataF
     out = None
     if cheap is not None:
         wanted = F.broadcast(named.where("agg in ('max', 'none')").join(F.broadcast(proposed), "a").select("list_id", "crit_id"))
-        first = cheap.join(wanted, ["list_id", "crit_id"], "left_semi")
+        first = cheap.join(wanted, ["list_id", "crit_id"], "left_semi").select("list_id", "group_id", "crit_id")
         unsolved = ranked.select("list_id").distinct().join(first, "list_id", "left_anti")
-        out = first.union(cheap.join(F.broadcast(unsolved), "list_id", "left_semi"))
+        out = first.unionByName(cheap.join(F.broadcast(unsolved), "list_id", "left_semi"))
     if rest:
         more = ranking.verify_on_support(support, profile, groups, mined, ranked, rest).withColumn("crit_id", _renumber(rest, crits))
-        out = more if out is None else out.union(more)
+        out = more if out is None else out.unionByName(more)
     return out
 
 

@@ -5,18 +5,18 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ranklens.operators import baselines, catalog, measures, ranking, sampling, similarity, uncertainty, validate, variation
 from ranklens.operators import filters as flt
 from ranklens.operators import support as sup
-from ranklens.oracles import BASE, NEAR, Sql, agg_sql, spec_sql, workload
+from ranklens.oracles import BASE, Sql, agg_sql, spec_sql, workload
 from ranklens.plans.candidates import assemble
 from ranklens.plans.discover import Config, discover
 from ranklens.plans.workloads import EVENT_WORKLOADS, WORKLOADS
-from ranklens.sources.ranked import Criterion, Spec, entities, from_rows, make_list
-from ranklens.sources.relations import EVENTS, SALES, events_wide, load, sales_wide
+from ranklens.sources.ranked import Criterion, Spec, from_rows, make_list
+from ranklens.sources.relations import EVENTS, SALES, events_wide, sales_wide
 from ranklens.sources.session import cut
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -606,5 +606,3 @@ def oracle_sql() -> dict[str, str]:
 
     return dict(ORACLES)
 
-
-__all__ = ["NEAR", "Window", "entities", "load", "oracle_sql", "queries"]
