@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
@@ -29,11 +30,20 @@ def ship(spark: SparkSession) -> None:
     _SHIPPED.add(app)
 
 
+def shared_root(spark: SparkSession) -> str:
+    """The folder that executors share: spark.checkpoint.dir, and only where that is unset (tests) one of our own."""
+    held = spark.sparkContext._jsc.sc().getCheckpointDir()
+    root = spark.conf.get("spark.checkpoint.dir", None) or (held.get() if held.isDefined() else os.path.join(tempfile.gettempdir(), "ranklens-shared"))
+    if held.isEmpty():
+        spark.sparkContext.setCheckpointDir(root)
+    return root
+
+
+def shared_folder(spark: SparkSession, name: str) -> str:
+    return f"{shared_root(spark).rstrip('/')}/ranklens/{name}-{uuid.uuid4().hex}"
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """df materialised in the folder that executors share, with its lineage cut. The folder is spark.checkpoint.dir; only
-    where that is unset (tests) one of our own."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        root = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(root or os.path.join(tempfile.gettempdir(), "ranklens-shared"))
+    """df materialised in the shared folder, with its lineage cut."""
+    shared_root(df.sparkSession)
     return df.checkpoint()
