@@ -8,18 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ranklens.llm import mixing, packing, quality, triejoin
-from ranklens.llm.common import read_table, staged, text_digest
+from ranklens.llm.common import read_table, staged
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rules keep. Verdicts go by doc_id and text, so repeated rows fare alike."""
-    keyed = docs.withColumn("_key", F.xxhash64("doc_id", "lang", text_digest()))
-    slim = keyed.select(F.col("_key").alias("doc_id"), "lang", "text")
-    labels = read_table(spark, sf_dir, "labels")
-    ids = keyed.select("doc_id", "_key").join(labels.where("quality is not null"), "doc_id")
-    verdicts = quality.judge(slim, ids.select(F.col("_key").alias("doc_id"), "quality"))
-    good = verdicts.where("kept").select(F.col("doc_id").alias("_key")).distinct()
-    return keyed.join(good, "_key", "left_semi").select(*docs.columns)
+    """Documents that the rules keep."""
+    return quality.keep(docs, read_table(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -22,12 +22,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from ranklens.llm.common import byte_texts, slices, staged
 
 SYMBOLS = b"#*$%&|<>"
 UPPER = bytes(range(65, 91))
 LOWER = bytes(range(97, 123))
+#: Strata up to this many are broadcast with their cutoffs; beyond it the join shuffles.
+BROADCAST_STRATA = 100_000
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "n_marks"]
 
 #: Fixed cutoffs to try, from lenient to strict; a document fails a rule when its measure is above the cutoff.
@@ -168,18 +171,44 @@ def calibrate(measured: DataFrame, labels: DataFrame, alpha: float = 0.05, delta
     return tally.groupBy("stratum", "rule").applyInArrow(choose, "stratum string, rule string, cutoff double, bound double, good_lost long, bad_caught long, n_good long")
 
 
+def _cutoffs(measured: DataFrame, labels: DataFrame, alpha: float, delta: float) -> DataFrame:
+    """stratum, cutoffs (map of rule to cutoff)."""
+    cutoffs = staged(calibrate(measured, labels, alpha, delta), "cutoffs")
+    wide = cutoffs.groupBy("stratum").agg(F.map_from_entries(F.collect_list(F.struct("rule", "cutoff"))).alias("cutoffs"))
+    return F.broadcast(wide) if wide.count() <= BROADCAST_STRATA else wide
+
+
+def failed_rule() -> Column:
+    return F.coalesce(*[F.when(value > F.col("cutoffs")[name], F.lit(name)) for name, value in measures().items()])
+
+
+def keep(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: float = 0.05) -> DataFrame:
+    """The rows of docs that judge() keeps, with their columns. Texts are measured twice, once to calibrate and once where
+    the rows lie, so that no text is ever shuffled."""
+    names = docs.columns
+
+    def add(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            found = np.array([text_counts(t) for t in byte_texts(batch.column("text"))], np.int64).reshape(-1, len(COUNTS))
+            yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(found[:, i]) for i in range(len(COUNTS))]], [*names, *[f"_q_{c}" for c in COUNTS]])
+
+    wide = _cutoffs(staged(measure(docs), "measured"), labels, alpha, delta)
+    schema = StructType([*docs.schema.fields, *[StructField(f"_q_{c}", LongType()) for c in COUNTS]])
+    rows = docs.mapInArrow(add, schema)
+    whole = F.struct(*[F.col(c) for c in names]).alias("_row")
+    flat = rows.select(whole, F.col("lang").cast("string").alias("stratum"), *[F.col(f"_q_{c}").alias(c) for c in COUNTS])
+    met = flat.join(wide, "stratum", "left")
+    return met.where(~base_failed() & failed_rule().isNull()).select("_row.*")
+
+
 def judge(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: float = 0.05) -> DataFrame:
     """documents(doc_id, text, lang) -> doc_id, COUNTS, base_failed, failed_rule, kept."""
     measured = staged(measure(docs), "measured")
-    cutoffs = staged(calibrate(measured, labels, alpha, delta), "cutoffs")
-    wide = cutoffs.groupBy("stratum").agg(F.map_from_entries(F.collect_list(F.struct("rule", "cutoff"))).alias("cutoffs"))
-    if wide.count() <= 100_000:
-        wide = F.broadcast(wide)
-    failed = F.coalesce(*[F.when(value > F.col("cutoffs")[name], F.lit(name)) for name, value in measures().items()])
+    wide = _cutoffs(measured, labels, alpha, delta)
     return (
         measured.join(wide, "stratum", "left")
         .withColumn("base_failed", base_failed())
-        .withColumn("failed_rule", failed)
+        .withColumn("failed_rule", failed_rule())
         .withColumn("kept", ~F.col("base_failed") & F.col("failed_rule").isNull())
         .select("doc_id", "stratum", *COUNTS, "base_failed", "failed_rule", "kept")
     )
