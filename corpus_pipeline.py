@@ -18,10 +18,21 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies: that of the least doc_id, and one row of it."""
-    found = triejoin.shingle_components(docs, 5, 80, 100)
-    heads = found.where("doc_id = component_id").select(F.col("doc_id").alias("_head")).distinct()
-    kept = docs.join(heads, docs["doc_id"].cast("long") == heads["_head"], "left_semi").dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id is null")).select(*docs.columns)
+    found = staged(triejoin.shingle_components(docs, 5, 80, 100), "components")
+    drop = few(found.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct())
+    again = found.where("doc_id is not null").groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("n")).where("n > 1").select("_id")
+    ids = docs["doc_id"].cast("long") == F.col("_id")
+    kept = docs.join(drop, ids, "left_anti")
+    again = staged(again, "again")
+    if again.isEmpty():
+        return kept
+    once = kept.join(few(again), ids, "left_semi").dropDuplicates(["doc_id"])
+    return kept.join(few(again), ids, "left_anti").unionByName(once)
+
+
+def few(ids: DataFrame, most: int = 2_000_000) -> DataFrame:
+    """Ids marked for broadcast if there are few enough; else the join shuffles."""
+    return F.broadcast(ids) if ids.count() <= most else ids
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

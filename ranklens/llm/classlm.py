@@ -306,9 +306,9 @@ def score(docs: DataFrame, model: Model, table: dict, words: DataFrame) -> DataF
             n = len(out)
             col = lambda i, t, out=out: pa.array([r[i] for r in out], t)
             if is_doc:
-                arrays = [col(0, pa.int64()), pa.array([True] * n), col(0, pa.int64()), pa.nulls(n, pa.int8()), col(2, pa.int64()), col(1, pa.int64()), col(3, pa.int64()), col(4, pa.float64()), col(5, pa.float64())]
+                arrays = [col(0, pa.int64()), pa.array([True] * n, pa.bool_()), col(0, pa.int64()), pa.nulls(n, pa.int8()), col(2, pa.int64()), col(1, pa.int64()), col(3, pa.int64()), col(4, pa.float64()), col(5, pa.float64())]
             else:
-                arrays = [col(0, pa.int64()), pa.array([False] * n), col(1, pa.int64()), col(2, pa.int8()), col(3, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.float64()), pa.nulls(n, pa.float64())]
+                arrays = [col(0, pa.int64()), pa.array([False] * n, pa.bool_()), col(1, pa.int64()), col(2, pa.int8()), col(3, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.float64()), pa.nulls(n, pa.float64())]
             yield pa.RecordBatch.from_arrays(arrays, ["key", "is_doc", "wh", "h", "n", "doc_id", "known", "base", "score"])
 
     slim = docs.select(F.col("doc_id").cast("long"), "text")
