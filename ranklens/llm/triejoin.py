@@ -7,7 +7,7 @@
 3. Classes that keep the same shingle are candidates. They are joined in units: the sets of a unit go into a trie
    (sequences in lexicographic order with the lengths of their common prefixes), and each probe walks it, reusing the
    overlap counted on shared paths and leaving a subtree once the remaining length can't reach the overlap it needs.
-   Leaves whose parity bitmaps already differ too much, or that are linked already, are not visited.
+   Pairs whose parity bitmaps already differ too much never come so far, and pairs that are linked already are left out.
 4. A few rounds link each class to the leader of its candidate groups and contract what is linked, so that groups of
    thousands of near copies take a number of comparisons in proportion to their size. What then remains between
    different components is joined exhaustively, in blocks. Only links that join two components leave a unit.
@@ -40,6 +40,8 @@ CHUNK = 1 << 14
 #: Sets on either side of a unit of the exhaustive join.
 BLOCK = 256
 ROUNDS = 4
+#: Bits of a set's parity bitmap.
+BITMAP = 4096
 #: Up to so many candidate ids are broadcast to pick their texts; beyond, that join shuffles.
 BROADCAST_IDS = 2_000_000
 #: The same of rows that name a unit's members.
@@ -154,15 +156,23 @@ def document_sets(docs: DataFrame, width: int, num: int, den: int, sketch) -> Da
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(read, "doc_id long, n long, sig binary, prefix array<long>")
 
 
+def parity_bitmap(items: np.ndarray) -> np.ndarray:
+    """Which of BITMAP buckets hold an odd number of items: two sets differ in at least as many items as their bitmaps
+    in bits."""
+    odd = np.bincount((items & np.uint64(BITMAP - 1)).astype(np.int64), minlength=BITMAP) & 1
+    return np.packbits(odd.astype(bool)).view(np.int64)
+
+
 def whole_sets(docs: DataFrame, width: int, sketch) -> DataFrame:
-    """rep, items: the whole ordered set as bytes."""
+    """rep, n, bits (parity bitmap), items: the whole ordered set as bytes."""
 
     def read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            items = [ordered(shingles(text, width), sketch.value).tobytes() for text in byte_texts(batch.column("text"))]
-            yield pa.RecordBatch.from_arrays([batch.column("rep"), pa.array(items, pa.binary())], ["rep", "items"])
+            sets = [ordered(shingles(text, width), sketch.value) for text in byte_texts(batch.column("text"))]
+            bits = pa.array([parity_bitmap(x) for x in sets], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column("rep"), pa.array([len(x) for x in sets], pa.int64()), bits, pa.array([x.tobytes() for x in sets], pa.binary())], ["rep", "n", "bits", "items"])
 
-    return docs.select("rep", "text").mapInArrow(read, "rep long, items binary")
+    return docs.select("rep", "text").mapInArrow(read, "rep long, n long, bits array<long>, items binary")
 
 
 class Trie:
@@ -218,59 +228,54 @@ class _Sets:
         return a != b
 
 
-def parity_bitmap(items: np.ndarray, bits: int) -> np.ndarray:
-    """Which of `bits` buckets hold an odd number of items: sets differ in at least as many items as bitmaps in bits."""
-    odd = np.bincount((items & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
-    return np.packbits(odd.astype(bool)).view(np.uint64)
-
-
 def unit_links(rows: list[tuple], num: int, den: int) -> list[tuple[int, int]]:
     """Rows (rep, comp, probe, stored, items) of one unit -> the links that join two of its components."""
     held = [r for r in rows if r[3]]
-    sets = [np.frombuffer(r[4], np.uint64) for r in held]
-    sizes, reps, comps = (np.array(x, np.int64) for x in ([len(x) for x in sets], [r[0] for r in held], [r[1] for r in held]))
-    known, out, trie = _Sets(), [], None
-    bits = 1 << int(min(15, max(9, 2 + int(np.max(sizes, initial=1)).bit_length())))
-    maps = None
-    for rep, comp, probe, twice, raw in rows:
-        if not probe:
-            continue
-        items = np.frombuffer(raw, np.uint64)
-        n = len(items)
-        near = (comps != comp) & (sizes * den >= num * n) & (n * den >= num * sizes)
-        near &= reps > rep if twice else reps != rep  # a block that probes itself meets each pair once
-        if not near.any():
-            continue
-        if maps is None:
-            maps = np.stack([parity_bitmap(x, bits) for x in sets])
-        differ = np.bitwise_count(maps ^ parity_bitmap(items, bits)).sum(axis=1, dtype=np.int64)
-        near &= differ * (num + den) <= (den - num) * (sizes + n)
-        if not near.any():
-            continue
-        trie = trie or Trie(sets)
-        wanted = lambda i, near=near, comp=comp: near[i] and known.find(int(comps[i])) != known.find(comp)
-        for i in trie.probe(items, num, den, wanted):
-            if known.join(int(comps[i]), comp):
-                out.append((rep, int(reps[i])))
+    reps, comps, known, out = [r[0] for r in held], [r[1] for r in held], _Sets(), []
+    trie = Trie([np.frombuffer(r[4], np.uint64) for r in held])
+    for rep, comp, probe, _, raw in rows:
+        if probe:
+            wanted = lambda i, rep=rep, comp=comp: reps[i] != rep and known.find(comps[i]) != known.find(comp)
+            for i in trie.probe(np.frombuffer(raw, np.uint64), num, den, wanted):
+                if known.join(comps[i], comp):
+                    out.append((rep, reps[i]))
+    return out
+
+
+def unit_pairs(rows: list[tuple], num: int, den: int) -> list[tuple[int, int]]:
+    """Rows (rep, comp, probe, stored, n, bits) of one unit -> pairs of different components whose sizes and bitmaps
+    allow a link. In a block that probes itself each pair comes once."""
+    held = [r for r in rows if r[3]]
+    if not held:
+        return []
+    reps, comps, sizes = (np.array([r[i] for r in held], np.int64) for i in (0, 1, 4))
+    maps, out = np.array([r[5] for r in held], np.int64).view(np.uint64), []
+    for rep, comp, probe, twice, n, bits in rows:
+        if probe:
+            near = (comps != comp) & (sizes * den >= num * n) & (n * den >= num * sizes)
+            near &= reps > rep if twice else reps != rep
+            at = np.flatnonzero(near)
+            if len(at):
+                differ = np.bitwise_count(maps[at] ^ np.array(bits, np.int64).view(np.uint64)).sum(axis=1, dtype=np.int64)
+                out += [(rep, int(reps[i])) for i in at[differ * (num + den) <= (den - num) * (sizes[at] + n)]]
     return out
 
 
-def _joined(units: DataFrame, keys: list[str], num: int, den: int) -> DataFrame:
-    """Runs the units, whose rows lie one after another in their partition; each is of bounded size."""
+def _by_unit(units: DataFrame, keys: list[str], columns: list[str], solve: Callable) -> DataFrame:
+    """Runs the units, whose rows lie one after another in their partition; each is of bounded size. -> a, b"""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, rows = None, []
         for batch in slices(batches):
-            columns = [batch.column(c).to_pylist() for c in [*keys, "rep", "comp", "probe", "stored", "items"]]
             found = []
-            for row in zip(*columns, strict=True):
+            for row in zip(*[batch.column(c).to_pylist() for c in [*keys, *columns]], strict=True):
                 key = row[: len(keys)]
                 if key != now:
-                    found += unit_links(rows, num, den)
+                    found += solve(rows)
                     now, rows = key, []
                 rows.append(row[len(keys) :])
             yield links_batch(found)
-        yield links_batch(unit_links(rows, num, den))
+        yield links_batch(solve(rows))
 
     def links_batch(found: list) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["a", "b"])
@@ -278,6 +283,26 @@ def _joined(units: DataFrame, keys: list[str], num: int, den: int) -> DataFrame:
     return units.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
 
 
+def _verified(edges: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """edges(leader, leader_comp, rep, comp): a leader's set probes the trie of its members' sets, a lot at a time."""
+    edges = edges.withColumn("block", F.pmod(F.xxhash64("rep"), F.lit(64)))
+    sets = sets.select("rep", "items")
+    members = sets.join(_small(edges), "rep").select("leader", "block", "rep", "comp", F.lit(False).alias("probe"), F.lit(True).alias("stored"), "items")
+    heads = edges.select(F.col("leader").alias("rep"), F.col("leader_comp").alias("comp"), "block").distinct()
+    heads = sets.join(_small(heads), "rep").select(F.col("rep").alias("leader"), "block", "rep", "comp", F.lit(True).alias("probe"), F.lit(False).alias("stored"), "items")
+    return staged(_by_unit(members.union(heads), ["leader", "block"], ["rep", "comp", "probe", "stored", "items"], lambda rows: unit_links(rows, num, den)), "links")
+
+
+def _allowed(edges: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Those edges whose sizes and parity bitmaps allow a link."""
+    mine = sets.select("rep", F.col("n").alias("n1"), F.col("bits").alias("b1"))
+    its = sets.select(F.col("rep").alias("leader"), F.col("n").alias("n2"), F.col("bits").alias("b2"))
+    met = its.join(_small(staged(mine.join(_small(edges), "rep"), "bits")), "leader")
+    differ = F.aggregate(F.zip_with("b1", "b2", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda a, x: a + x)
+    fits = (F.col("n1") * den >= F.col("n2") * num) & (F.col("n2") * den >= F.col("n1") * num)
+    return met.where(fits & (differ * (num + den) <= (F.col("n1") + F.col("n2")) * (den - num))).select("leader", "leader_comp", "rep", "comp")
+
+
 def _with_components(rows: DataFrame, links: DataFrame | None, column: str = "rep") -> DataFrame:
     if links is None:
         return rows.withColumn("comp", F.col(column))
@@ -302,14 +327,10 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
         if tried is not None:
             edges = edges.join(tried, ["leader", "rep"], "left_anti")
         best = edges.groupBy("rep").agg(F.max_by(F.struct("leader", "leader_comp", "comp"), F.struct("n", -F.col("leader"))).alias("e")).select("rep", "e.*")
-        best = staged(best.withColumn("block", F.pmod(F.xxhash64("rep"), F.lit(64))), "edges")
+        best = staged(best, "edges")
         if best.isEmpty():
             return links
-        best = _small(best)
-        members = sets.join(best, "rep").select("leader", "block", "rep", "comp", F.lit(False).alias("probe"), F.lit(True).alias("stored"), "items")
-        heads = sets.join(_small(best.select(F.col("leader").alias("rep"), F.col("leader_comp").alias("comp"), "block").distinct()), "rep")
-        heads = heads.select(F.col("rep").alias("leader"), "block", "rep", "comp", F.lit(True).alias("probe"), F.lit(False).alias("stored"), "items")
-        found = staged(_joined(members.union(heads), ["leader", "block"], num, den), "links")
+        found = _verified(staged(_allowed(best, sets, num, den), "allowed"), sets, num, den)
         links = found if links is None else links.union(found)
         done = best.select("leader", "rep")
         tried = done if tried is None else tried.union(done)
@@ -322,11 +343,13 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
     spread = left.select("token", "rep", "comp", "part", other).select(
         "token", "rep", "comp", F.least("part", "other").alias("i"), F.greatest("part", "other").alias("j"), "part"
     )
-    units = sets.join(_small(staged(spread, "spread")), "rep").select(
-        "token", "i", "j", "rep", "comp", (F.col("part") == F.col("i")).alias("probe"), (F.col("part") == F.col("j")).alias("stored"), "items"
+    units = sets.select("rep", "n", "bits").join(_small(staged(spread, "spread")), "rep").select(
+        "token", "i", "j", "rep", "comp", (F.col("part") == F.col("i")).alias("probe"), (F.col("part") == F.col("j")).alias("stored"), "n", "bits"
     )
-    found = staged(_joined(units, ["token", "i", "j"], num, den), "links")
-    return links.union(found)
+    pairs = staged(_by_unit(units, ["token", "i", "j"], ["rep", "comp", "probe", "stored", "n", "bits"], lambda rows: unit_pairs(rows, num, den)), "pairs").distinct()
+    of = rows.select("rep", "comp").distinct()
+    edges = pairs.select(F.col("a").alias("leader"), F.col("b").alias("rep")).join(of, "rep").join(of.select(F.col("rep").alias("leader"), F.col("comp").alias("leader_comp")), "leader")
+    return links.union(_verified(staged(edges, "edges"), sets, num, den))
 
 
 def shingle_components(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100) -> DataFrame:
