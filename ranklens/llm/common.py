@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
@@ -12,20 +9,10 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ranklens.sources.session import shared_folder as shared_path
+from ranklens.sources.session import shared_root
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or where that is unset (tests) one of our own."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    held = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if not root:
-        root = held.get() if held.isDefined() else os.path.join(tempfile.gettempdir(), "ranklens-shared")
-    if held.isEmpty():
-        spark.sparkContext.setCheckpointDir(root)
-    return root
-
-
-def shared_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_root(spark).rstrip('/')}/ranklens/{name}-{uuid.uuid4().hex}"
+__all__ = ["byte_texts", "empty_like", "read_table", "shared_path", "shared_root", "slices", "staged", "text_digest", "unstage"]
 
 
 def staged(df: DataFrame, name: str) -> DataFrame:

@@ -28,31 +28,29 @@ from ranklens.llm.common import byte_texts, slices, staged, unstage
 from ranklens.llm.encoding import default_path, word_ids
 
 #: Ids in the rolling window (a power of two); a cut where the hash has MASK_BITS zeros; least and most ids of a chunk.
-WINDOW, MASK_BITS, LEAST, MOST = 16, 8, 64, 2048
+WINDOW, MASK_BITS, LEAST, MOST = 16, 9, 64, 4096
 PAGE = 1024
 #: Names of repeated chunks up to this many are broadcast; beyond it all chunks are shuffled.
 BROADCAST_DIGESTS = 500_000
-_MIX = np.uint64(0x9E3779B97F4A7C15)
-
-
-def _scatter(ids: np.ndarray) -> np.ndarray:
-    x = (ids.astype(np.uint64) + np.uint64(1)) * _MIX
-    x ^= x >> np.uint64(32)
-    return x * np.uint64(0xC2B2AE3D27D4EB4F)
+_MIX, _SCATTER = np.uint32(0x9E3779B1), np.uint32(0x85EBCA77)
 
 
 def rolling(ids: np.ndarray) -> np.ndarray:
-    """A polynomial hash of the last WINDOW ids at each place (of fewer at the start), by doubling the window."""
-    h, span, power = _scatter(ids), 1, 0xD6E8FEB86659FD93
+    """A polynomial hash of the last WINDOW ids at each place (of fewer at the start), by doubling the window; its high
+    bits are the mixed ones."""
+    h = ids.astype(np.uint32) * _MIX
+    h ^= h >> np.uint32(15)
+    h *= _SCATTER
+    span, power = 1, 0x2C1B3C6D
     while span < min(WINDOW, len(h)):
-        h[span:] = h[span:] + np.uint64(power) * h[:-span].copy()
-        power, span = power * power % (1 << 64), span * 2
-    return h
+        h[span:] += np.uint32(power) * h[:-span]
+        power, span = power * power % (1 << 32), span * 2
+    return (h ^ (h >> np.uint32(13))) * _MIX
 
 
 def cut_places(ids: np.ndarray) -> np.ndarray:
     """Ends of possible chunks of a stream."""
-    return np.flatnonzero(rolling(ids) >> np.uint64(64 - MASK_BITS) == 0) + 1
+    return np.flatnonzero(rolling(ids) >> np.uint32(32 - MASK_BITS) == 0) + 1
 
 
 def cuts(n: int, wanted: list[int]) -> list[int]:
@@ -158,7 +156,9 @@ def encode(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
 
 def _leaf():
-    return F.sha2(F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), "start", "n_tokens", F.array_join(F.transform("digests", F.hex), ",")), 256)
+    body = F.aggregate("digests", F.lit("").cast("binary"), lambda whole, x: F.concat(whole, x))
+    head = F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.col("start").cast("string"), F.col("n_tokens").cast("string"))
+    return F.sha2(F.concat(head.cast("binary"), body), 256)
 
 
 def merkle(recipes: DataFrame) -> DataFrame:
