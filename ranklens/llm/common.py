@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from contextlib import contextmanager
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -12,13 +13,28 @@ from pyspark.sql import functions as F
 from ranklens.sources.session import shared_folder as shared_path
 from ranklens.sources.session import shared_root
 
-__all__ = ["byte_texts", "empty_like", "read_table", "shared_path", "shared_root", "slices", "staged", "text_digest", "unstage"]
+__all__ = ["byte_texts", "empty_like", "modest_batches", "read_table", "shared_path", "shared_root", "slices", "staged", "text_digest", "unstage"]
+
+
+BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+@contextmanager
+def modest_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """Fewer rows a batch between the JVM and Python while texts pass; the session's own setting comes back after."""
+    before = spark.conf.get(BATCH_ROWS)
+    spark.conf.set(BATCH_ROWS, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(BATCH_ROWS, before)
 
 
 def staged(df: DataFrame, name: str) -> DataFrame:
     """df written to the shared folder as Parquet and reread: cuts lineage and survives lost executors."""
     path = shared_path(df.sparkSession, name)
-    df.write.parquet(path)
+    with modest_batches(df.sparkSession):
+        df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

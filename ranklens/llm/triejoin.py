@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranklens.llm.common import byte_texts, slices, staged
+from ranklens.llm.common import byte_texts, modest_batches, slices, staged
 from ranklens.llm.components import components
 
 SKETCH_BITS = 20
@@ -46,7 +46,7 @@ BITMAP = 4096
 BROADCAST_IDS = 2_000_000
 #: The same of rows that name a unit's members.
 BROADCAST_ROWS = 500_000
-KEPT_WORDS = 200_000
+KEPT_WORDS = 150_000
 MULTIPLIER, SEED, FINISH = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xFF51AFD7ED558CCD)
 
 
@@ -108,7 +108,7 @@ def frequency_sketch(docs: DataFrame, width: int) -> np.ndarray:
             for text in byte_texts(batch.column("text")):
                 kept.append((shingles(text, width) >> np.uint64(64 - SKETCH_BITS)).astype(np.int64))
                 held += len(kept[-1])
-                if held > 1_000_000:
+                if held > 500_000:
                     add()
         add()
         yield chunk_rows(seen)
@@ -127,7 +127,8 @@ def frequency_sketch(docs: DataFrame, width: int) -> np.ndarray:
         return pa.RecordBatch.from_arrays([pa.array(hit, pa.int32()), pa.array([zlib.compress(parts[i].tobytes(), 1) for i in hit], pa.binary())], ["chunk", "counts"])
 
     schema = "chunk int, counts binary"
-    rows = docs.select("text").mapInArrow(count, schema).repartition("chunk").mapInArrow(total, schema).collect()
+    with modest_batches(docs.sparkSession):
+        rows = docs.select("text").mapInArrow(count, schema).repartition("chunk").mapInArrow(total, schema).collect()
     out = np.zeros((1 << SKETCH_BITS) // CHUNK * CHUNK, np.int64).reshape(-1, CHUNK)
     for chunk, counts in rows:
         out[chunk] = np.frombuffer(zlib.decompress(counts), np.int64)
