@@ -82,7 +82,13 @@ def test_components_of_a_path(spark):
     assert {got[i] for i in range(61)} == {0} and got[71] == 70
 
 
-def test_class_model_counts_and_beats_unigrams(spark):
+def test_class_model_beats_unigrams_on_held_out_prose(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = classlm.class_scores(docs).where("held_out").agg({"score": "sum", "base_score": "sum"}).first()
+    assert got["sum(score)"] > got["sum(base_score)"]
+
+
+def test_class_model_counts(spark):
     docs = documents(spark)
     got = classlm.class_scores(docs)
     texts = [(r.doc_id, (r.text or "").encode().lower().split() + [b"\n"]) for r in docs.collect()]
@@ -91,7 +97,6 @@ def test_class_model_counts_and_beats_unigrams(spark):
     want = sorted(((i, len(ws), sum(w in seen for w in ws), round(sum(math.log10((seen[w] + 0.1) / (total + 0.1 * (kinds + 1))) for w in ws), 6)) for i, ws in texts), key=repr)
     assert sorted(((r.doc_id, r.n_tokens, r.n_known, round(r.base_score, 6)) for r in got.collect()), key=repr) == want
     assert {r.train_tokens for r in got.collect()} == {total}
-    assert got.agg({"score": "sum"}).first()[0] > got.agg({"base_score": "sum"}).first()[0]
     assert rows(classlm.class_scores(empty(spark))) == []
 
 
