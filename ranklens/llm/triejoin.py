@@ -39,7 +39,7 @@ SKETCH_BITS = 20
 CHUNK = 1 << 14
 #: Sets on either side of a unit of the exhaustive join.
 BLOCK = 256
-ROUNDS = 4
+ROUNDS = 2
 #: Bits of a set's parity bitmap.
 BITMAP = 4096
 #: Up to so many candidate ids are broadcast to pick their texts; beyond, that join shuffles.
