@@ -7,15 +7,16 @@ import math
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())  # types as objects: no session is needed to define them
 def log_choose(n: pd.Series, k: pd.Series) -> pd.Series:
     """Log of the binomial coefficient (there is no built-in log-gamma)."""
     return pd.Series([math.lgamma(a + 1) - math.lgamma(b + 1) - math.lgamma(a - b + 1) if 0 <= b <= a else -math.inf for a, b in zip(n, k, strict=True)])
 
 
-@F.udtf(returnType="subset string, size int")
+@F.udtf(returnType=T.StructType([T.StructField("subset", T.StringType()), T.StructField("size", T.IntegerType())]))
 class SubsetsOf:
     """All non-empty subsets of a comma-separated ascending list, of at most max_size items."""
 

@@ -28,3 +28,13 @@ def test_query_gives_what_its_sql_gives(spark, name):
     want = con.sql(entry_points.oracle_sql()[name])
     assert sorted(want.columns) == names
     assert sorted(map(repr, (tuple(r) for r in got.select(*names).collect()))) == sorted(map(repr, want.select(*[f'"{c}"' for c in names]).fetchall()))
+
+
+def test_queries_need_no_session():
+    import os
+    import subprocess
+    import sys
+
+    here = os.path.dirname(os.path.abspath(entry_points.__file__))
+    got = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()) >= len(e.oracle_sql()) > 100)"], cwd=here, capture_output=True, text=True, timeout=120)
+    assert got.stdout.strip() == "True", got.stderr[-500:]
