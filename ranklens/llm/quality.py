@@ -1,12 +1,15 @@
 """Quality rules whose cutoffs carry a guarantee.
 
-Measures of each text are compared with cutoffs. The cutoffs come from labelled documents: within a stratum (language)
-and for one rule, cutoffs are tried from lenient to strict, and each must pass an exact binomial test that it rejects
-at most its share of the good documents; the first failure ends the sequence, so all cutoffs before it hold together
-at the level of the sequence (fixed-sequence testing). The level is divided among all strata and rules (Bonferroni)
-and the allowed loss among the rules of a stratum, so that with probability 1 - delta no stratum loses more than
-`alpha` of its good documents. Among certified cutoffs a rule takes the most lenient that catches the most labelled
-bad documents for what it costs in good ones; without a certified cutoff that catches any it stays off.
+Measures of each text are compared with cutoffs. The cutoffs come from labelled documents. Within a stratum (language)
+a single sequence of settings of all rules is tried, each stricter than the one before in one rule: the joint share of
+good documents that any rule rejects must pass an exact binomial test against `alpha`, and the first failure ends the
+sequence, so all settings before it hold together at the level of the sequence (fixed-sequence testing). The order of
+the sequence is drawn from the bad labels alone, so it is fixed as far as the good ones are concerned; a rule that
+catches no further bad document isn't tightened. The level is divided among the strata only (Bonferroni), so that with
+probability 1 - delta no stratum loses more than `alpha` of its good documents. Whatever is more lenient than a
+certified setting in every rule loses no more, so among those one is taken that catches the most labelled bad documents
+for what it costs in good ones, and the most lenient of equals; a rule that adds none stays off. A stratum with fewer
+than `least_labels` good labels can't be certified: it has no cutoffs, and a warning counts such strata.
 
 Defined cases: null text has no words and fails the base rules; a null or unlabelled stratum has no cutoffs and is
 judged by the base rules alone; repeated rows are judged alike; a doc_id labelled several times counts once for each
@@ -15,6 +18,7 @@ label row; an empty table gives no rows; other columns are kept aside.
 
 from __future__ import annotations
 
+import logging
 import math
 from collections.abc import Iterable, Iterator
 
@@ -135,40 +139,96 @@ def upper_bound(k: int, n: int, level: float) -> float:
     return hi
 
 
-def choose_cutoff(grid: list[float], good: np.ndarray, bad: np.ndarray, alpha: float, level: float, price: float = 25.0) -> tuple[float | None, float, int, int]:
-    """good[i], bad[i]: labelled documents failing exactly the i strictest cutoffs. -> cutoff, its bound, good and bad caught."""
-    n_good, n_bad = int(good.sum()), int(bad.sum())
-    best, gain = (None, 1.0, 0, 0), 0.0
-    for i, cutoff in enumerate(grid):
-        lost, caught = int(good[len(grid) - i :].sum()), int(bad[len(grid) - i :].sum())
-        if not n_good or lost > alpha * n_good or binomial_cdf(lost, n_good, alpha) > level:
+def least_labels(strata: int, alpha: float = 0.05, delta: float = 0.05) -> int:
+    """Good labels below which not even a setting that rejects none of them can be certified."""
+    return math.ceil(math.log(delta / strata) / math.log1p(-alpha))
+
+
+def sequence(failed: np.ndarray, bad: np.ndarray, sizes: np.ndarray) -> Iterator[np.ndarray]:
+    """Settings from lenient to strict, each one rule further than the last: how many cutoffs of each rule are taken, 0 for none.
+
+    Next is the rule that catches the most further bad documents for its part of its grid, up to its next cutoff that
+    catches any."""
+    at = np.zeros(len(sizes), np.int64)
+    open_ = bad > 0
+    failed, bad = failed[open_], bad[open_]
+    while len(bad):
+        best = (0.0, 0, 0)
+        for r, size in enumerate(sizes):
+            # A document that fails the f strictest of a rule's cutoffs is caught from setting size + 1 - f on.
+            more = np.cumsum(np.bincount(size + 1 - failed[:, r], bad, size + 2)[: size + 1])
+            steps = np.flatnonzero(more[at[r] + 1 :] > 0) + 1
+            if len(steps):
+                rate = float(np.max(more[at[r] + steps] * size / steps))
+                best = max(best, (rate, -r, int(at[r] + steps[0])))
+        if not best[0]:
+            return
+        at[-best[1]] = best[2]
+        yield at.copy()
+        left = ~rejected(failed, at, sizes)
+        failed, bad = failed[left], bad[left]
+
+
+def rejected(failed: np.ndarray, at: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    return (failed + at > sizes).any(axis=1)
+
+
+def choose_setting(failed: np.ndarray, good: np.ndarray, bad: np.ndarray, sizes: np.ndarray, alpha: float, level: float, price: float = 25.0) -> tuple[np.ndarray, float, int, int]:
+    """good[i], bad[i]: labelled documents failing exactly the failed[i, r] strictest cutoffs of each rule r.
+    -> cutoffs taken of each rule, their joint bound, good and bad caught together."""
+    n_good, n_bad = int(good.sum()), max(1, int(bad.sum()))
+
+    def weigh(at: np.ndarray) -> tuple[float, int, int]:
+        out = rejected(failed, at, sizes)
+        lost, caught = int(good[out].sum()), int(bad[out].sum())
+        return caught / n_bad - price * lost / max(1, n_good), lost, caught
+
+    best, top = np.zeros(len(sizes), np.int64), (0.0, 0, 0)
+    for at in sequence(failed, bad, sizes):
+        worth = weigh(at)
+        if not n_good or worth[1] > alpha * n_good or binomial_cdf(worth[1], n_good, alpha) > level:
+            break
+        if worth[0] > top[0]:
+            best, top = at, worth
+    # Back to more lenient cutoffs, a rule at a time, as long as nothing is given up.
+    while best.any():
+        milder = [(weigh(m), -i, m) for r in np.flatnonzero(best) for i in range(best[r]) for m in [np.where(np.arange(len(best)) == r, i, best)]]
+        worth, _, at = max(milder, key=lambda x: (x[0][0], x[1]))
+        if worth[0] < top[0]:
             break
-        worth = (caught / n_bad if n_bad else 0.0) - price * lost / n_good
-        if worth > gain:
-            best, gain = (cutoff, upper_bound(lost, n_good, level), lost, caught), worth
-    return best
+        best, top = at, worth
+    return best, upper_bound(top[1], n_good, level) if best.any() else 1.0, top[1], top[2]
+
+
+def choose_cutoff(grid: list[float], good: np.ndarray, bad: np.ndarray, alpha: float, level: float, price: float = 25.0) -> tuple[float | None, float, int, int]:
+    """choose_setting for one rule: good[i], bad[i] are labelled documents failing exactly the i strictest cutoffs."""
+    at, *rest = choose_setting(np.arange(len(grid) + 1)[:, None], good, bad, np.array([len(grid)]), alpha, level, price)
+    return (grid[at[0] - 1] if at[0] else None, *rest)
 
 
 def calibrate(measured: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: float = 0.05) -> DataFrame:
-    """stratum, rule, cutoff, bound, good_lost, bad_caught, n_good for every stratum and rule that gets a cutoff."""
+    """stratum, rule, cutoff of every rule that gets one, with the bound, good_lost and bad_caught of all the stratum's rules together and n_good."""
     held = measured.join(labels.select(F.col("doc_id").cast("long"), "quality").where("quality is not null"), "doc_id").where("stratum is not null")
-    passed = [F.struct(F.lit(name).alias("rule"), sum((value > F.lit(c)).cast("int") for c in GRIDS[name]).alias("failed")) for name, value in measures().items()]
-    tally = held.select("stratum", "quality", F.explode(F.array(*passed)).alias("r")).groupBy("stratum", "r.rule", "r.failed").agg(
-        F.count(F.when(F.col("quality") == 1, 1)).alias("good"), F.count(F.when(F.col("quality") != 1, 1)).alias("bad")
-    )
+    values, rules = measures(), list(GRIDS)
+    failed = [sum((values[name] > F.lit(c)).cast("int") for c in GRIDS[name]).alias(name) for name in rules]
+    tally = held.groupBy("stratum", *failed).agg(F.count(F.when(F.col("quality") == 1, 1)).alias("good"), F.count(F.when(F.col("quality") != 1, 1)).alias("bad"))
     tally = staged(tally, "tally")
-    strata = max(1, tally.select("stratum").distinct().count())
-    level, share = delta / (strata * len(GRIDS)), alpha / len(GRIDS)
-
-    def choose(group: pa.Table) -> pa.Table:  # at most one row for each cutoff
-        rule = group["rule"][0].as_py()
-        good, bad = (np.bincount(np.asarray(group["failed"]), np.asarray(group[c]), len(GRIDS[rule]) + 1) for c in ("good", "bad"))
-        cutoff, bound, lost, caught = choose_cutoff(GRIDS[rule], good, bad, share, level)
-        row = {"stratum": group["stratum"][0].as_py(), "rule": rule, "cutoff": cutoff, "bound": bound, "good_lost": lost, "bad_caught": caught, "n_good": int(good.sum())}
-        return pa.Table.from_pylist([row] if cutoff is not None else [], KINDS)
+    per = tally.groupBy("stratum").agg(F.sum("good").alias("n_good"))
+    strata = max(1, per.count())
+    least = least_labels(strata, alpha, delta)
+    short = per.where(F.col("n_good") < least).count()
+    if short:
+        logging.getLogger(__name__).warning("%d of %d strata have fewer than %d good labels: only the base rules judge them", short, strata, least)
+    level, sizes = delta / strata, np.array([len(GRIDS[name]) for name in rules])
+
+    def choose(group: pa.Table) -> pa.Table:  # at most one row for each setting
+        good, bad = np.asarray(group["good"]), np.asarray(group["bad"])
+        at, bound, lost, caught = choose_setting(np.stack([np.asarray(group[name]) for name in rules], axis=1), good, bad, sizes, alpha, level)
+        whole = {"stratum": group["stratum"][0].as_py(), "bound": bound, "good_lost": lost, "bad_caught": caught, "n_good": int(good.sum())}
+        return pa.Table.from_pylist([{**whole, "rule": name, "cutoff": GRIDS[name][i - 1]} for name, i in zip(rules, at, strict=True) if i], KINDS)
 
     KINDS = pa.schema([("stratum", pa.string()), ("rule", pa.string()), ("cutoff", pa.float64()), ("bound", pa.float64()), ("good_lost", pa.int64()), ("bad_caught", pa.int64()), ("n_good", pa.int64())])
-    return tally.groupBy("stratum", "rule").applyInArrow(choose, "stratum string, rule string, cutoff double, bound double, good_lost long, bad_caught long, n_good long")
+    return tally.groupBy("stratum").applyInArrow(choose, "stratum string, rule string, cutoff double, bound double, good_lost long, bad_caught long, n_good long")
 
 
 def _cutoffs(measured: DataFrame, labels: DataFrame, alpha: float, delta: float) -> DataFrame:

@@ -151,6 +151,29 @@ def test_cutoffs_hold_their_guarantee():
     assert broken <= 20
 
 
+def test_few_labels_suffice_without_loss(spark):
+    # Four strata: 85 good labels are too few, 86 suffice; symbols tell bad from good.
+    plan = {"aa": 85, "bb": 86, "cc": 300, "dd": 300}
+    made = [(lang, g) for lang, n in plan.items() for g in [1] * n + [0] * 20]
+    docs = spark.createDataFrame([(i, " ".join(f"w{k}" for k in range(60)) + ("" if g else " #" * 20), lang) for i, (lang, g) in enumerate(made)], "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, g) for i, (_, g) in enumerate(made)], "doc_id long, quality int")
+    got = quality.calibrate(quality.measure(docs), labels).collect()
+    assert {r.stratum for r in got} == {"bb", "cc", "dd"} and all(r.good_lost == 0 and r.bad_caught == 20 and r.bound <= 0.05 for r in got)
+    assert quality.least_labels(4) == 86
+
+
+def test_joint_loss_holds_its_guarantee():
+    # Two rules, each of which alone loses less than alpha on its strictest cutoff, but both together more.
+    rng, alpha, broken, used, sizes = np.random.default_rng(6), 0.05, 0, 0, np.array([2, 2])
+    failed = np.array([(i, j) for i in range(3) for j in range(3)])
+    rates = np.array([0.918, 0.02, 0.02, 0.02, 0.001, 0.0, 0.02, 0.0, 0.001])
+    for _ in range(300):
+        at, _, _, _ = quality.choose_setting(failed, rng.multinomial(800, rates), np.array([0, 9, 8, 7, 1, 1, 9, 1, 1]), sizes, alpha, 0.05, price=0)
+        broken += rates[quality.rejected(failed, at, sizes)].sum() > alpha
+        used += bool(at.any())
+    assert broken <= 25 and used > 100
+
+
 def test_mix(spark):
     docs = documents(spark)
     got = mixing.mix(docs)
