@@ -5,6 +5,7 @@ All functions serve many lists at once, keyed by list_id. A filter is the ascend
 
 from __future__ import annotations
 
+import logging
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -104,7 +105,13 @@ def mine_filters(support: DataFrame, profile: RelationProfile, coverage: float |
     named = named.withColumn("atoms", F.transform("_a", lambda a: F.struct(a["attr"].alias("attr"), a["val"].alias("val")))).drop("_a", "names")
     order = Window.partitionBy("list_id").orderBy("size", "filter")
     numbered = named.withColumn("filter_id", F.row_number().over(order) - 1)
-    return numbered.where(F.col("filter_id") < max_filters) if max_filters else numbered
+    if not max_filters:
+        return numbered
+    numbered = cut(numbered)
+    over = numbered.where(F.col("filter_id") >= max_filters).count()
+    if over:
+        logging.getLogger(__name__).warning("max_filters = %d leaves out %d filters", max_filters, over)
+    return numbered.where(F.col("filter_id") < max_filters)
 
 
 def _levels(rows: DataFrame, ok: Column, max_size: int, prune: str) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -21,7 +22,7 @@ from ranklens.sources.session import cut
 class Config:
     max_size: int = 3
     include_empty: bool = False
-    max_filters: int | None = 1_000_000
+    max_filters: int | None = None  # only the first N, by size and text, with a warning
     coverage: float | str = "all"  # on samples 'schedule'
     plan: str = "auto"
     prune: str = "prefix"
@@ -42,7 +43,8 @@ class Config:
     mode: str | int = "all"
     tie_mode: str = "entity"
     approximate: bool = False  # order a full support's near misses too
-    keep_candidates: int = 20_000
+    keep_candidates: int | None = None  # only the first N of a list by position
+    at_once: int = 20_000  # candidates of a list validated in one scan of the base
 
 
 @dataclass
@@ -104,7 +106,7 @@ def find_candidates(base: DataFrame, ranked: DataFrame, profile: RelationProfile
         else:
             cands = cands.withColumn("risk", F.lit(0.0))
         cands = uncertainty.suitability(cands, "random" if config.strategy == "unordered" else config.order, config.scope)
-        cands = cut(cands.where(F.col("position") <= config.keep_candidates))
+        cands = cut(cands.where(F.col("position") <= config.keep_candidates) if config.keep_candidates is not None else cands)
     return cands, mined, groups, crits, support
 
 
@@ -139,16 +141,24 @@ def discover(base: DataFrame, ranked: DataFrame, profile: RelationProfile, confi
     traces: dict[str, validate.Trace] = {}
     with clock.step("validation"):
         if config.strategy == "smart" and config.mode != "all":
-            verdict = _smart(base, cands, ranked, profile, crits, config, traces)
-        elif config.strategy == "intruder" and config.rate >= 1:
-            beaten = validate.intruders(base, profile, cands, ranked, crits)
-            verdict = beaten.select("list_id", "qid", (F.col("intruders") == 0).alias("valid"), F.lit(None).cast("double").alias("j_entity"), F.lit(None).cast("double").alias("j_value"), F.lit(None).cast("double").alias("l1"))
+            verdict = cut(_smart(base, cands, ranked, profile, crits, config, traces))
         else:
-            verdict = validate.run_batch(base, profile, cands, ranked, crits, config.tie_mode)
-        verdict = cut(verdict)
+            last = cands.agg(F.max("position")).first()[0] or 1
+            if last <= config.at_once:
+                parts = [cands]
+            else:
+                parts = [cands.where(F.col("position").between(i, i + config.at_once - 1)) for i in range(1, last + 1, config.at_once)]
+            verdict = reduce(DataFrame.unionByName, [cut(_verdict(base, part, ranked, profile, crits, config)) for part in parts])
     return Discovery(cands, verdict, mined, groups, crits, traces, clock)
 
 
+def _verdict(base: DataFrame, cands: DataFrame, ranked: DataFrame, profile: RelationProfile, crits: list[Criterion], config: Config) -> DataFrame:
+    if config.strategy == "intruder" and config.rate >= 1:
+        beaten = validate.intruders(base, profile, cands, ranked, crits)
+        return beaten.select("list_id", "qid", (F.col("intruders") == 0).alias("valid"), F.lit(None).cast("double").alias("j_entity"), F.lit(None).cast("double").alias("j_value"), F.lit(None).cast("double").alias("l1"))
+    return validate.run_batch(base, profile, cands, ranked, crits, config.tie_mode)
+
+
 def _smart(base: DataFrame, cands: DataFrame, ranked: DataFrame, profile: RelationProfile, crits: list[Criterion], config: Config, traces: dict) -> DataFrame:
     """Runs each list's candidates in order with skipping; a batch is one scan of the base."""
     rows = []

@@ -154,6 +154,16 @@ def test_smart_finds_what_all_finds(spark, sales):
     assert spec_of(every.candidates.first()).criterion.agg == "max"
 
 
+def test_no_candidate_is_dropped_unasked(spark, caplog):
+    assert Config().max_filters is None and Config().keep_candidates is None
+    base, ranked = toy(spark), from_rows(spark, LIST)
+    parts = discover(base, ranked, TOY, Config(kinds=("max",), approximate=True, at_once=2))
+    n = parts.candidates.count()
+    whole = validate.run_batch(base, TOY, parts.candidates, ranked, parts.criteria)
+    assert n > 2 and parts.verdicts.count() == n and parts.verdicts.exceptAll(whole).isEmpty() and parts.found.count() > 0
+    assert flt.mine_filters(sup.fetch_support(base, ranked, TOY), TOY, 0.4, max_filters=1).count() == 1 and "max_filters = 1 leaves out" in caplog.text
+
+
 def test_sampled_discovery_on_amplified_rows(spark, sales):
     ranked = make_list(sales, "c_name", WORKLOADS["WL2"], 5)
     names = [r.entity for r in ranked.collect()]
