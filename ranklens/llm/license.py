@@ -1,14 +1,15 @@
 """Licence passages found by a trained classifier, in DataFrame and SQL functions only.
 
-Texts are cut into passages at line and sentence ends. A passage without any anchor stem is unknown. The others, each
-distinct one once, become sparse word 1- to 3-grams; a multinomial logistic regression over licence families and an
-unknown class scores them by a join with its weights. The unknown class is calibrated on held-out passages: a
+Texts are cut into passages at line and sentence ends. Each distinct passage becomes sparse word 1- to 3-grams, and a
+multinomial logistic regression over licence families and an unknown class scores by a join with its weights every
+passage that holds at least one gram which speaks more for some family than for unknown; without such a gram a passage
+is unknown. The unknown class is calibrated on held-out passages: a
 temperature that minimises their log loss, and the least probability a family needs so that at most a small share of
 held-out unknown passages gets one. A family counts as confirmed when the passage also shares enough word pairs with a
 template of that family.
 
 The classifier is fitted on a bounded set: the templates below with words left out, and NEGATIVES passages of the
-corpus (those of least hash) as unknown ones.
+corpus (those of least hash that share a word with a template and few word pairs) as unknown ones.
 
 Defined cases: null and empty texts have no passages (no family, probability 0); passages repeat freely, in a text and
 between texts; repeated rows are judged alike, each in a row of its own; an empty table gives no rows; other columns
@@ -26,13 +27,12 @@ from ranklens.llm.common import staged, text_digest
 
 UNKNOWN = "unknown"
 NEGATIVES = 400
+#: Passages of least hash among which the unknown ones are looked for.
+DRAWN = 8_000
 SHARED_PAIRS = 0.5
 #: Distinct passages with a verdict up to this many are broadcast back to the texts; beyond it the join shuffles.
 BROADCAST_PASSAGES = 200_000
 
-#: Stems without which a passage is unknown.
-ANCHORS = ["licen", "copyright", "rights reserved", "creative commons", "cc by", "cc-by", "cc0", "warrant", "public domain", "permission is", "redistribut", "spdx"]
-
 #: Notices of each family (public, widely used wording, abridged).
 TEMPLATES: dict[str, list[str]] = {
     "apache": [
@@ -55,6 +55,9 @@ TEMPLATES: dict[str, list[str]] = {
         "GNU General Public License version 2 or later",
         "SPDX-License-Identifier: GPL-3.0-or-later",
         "You should have received a copy of the GNU General Public License along with this program",
+        "Released under GPLv3",
+        "Distributed under the GNU GPL v2 or later",
+        "Licensed under the GPLv2",
     ],
     "lgpl": [
         "Licensed under the GNU Lesser General Public License, version 2.1",
@@ -98,11 +101,12 @@ TEMPLATES: dict[str, list[str]] = {
         "Unauthorized copying of this file, via any medium, is strictly prohibited; proprietary and confidential; all rights reserved",
     ],
 }
-#: Passages that hold an anchor and name no licence.
+#: Passages that hold words of notices and name no licence.
 DECOYS = [
     "a driving license is needed to rent a car", "the licensed electrician came in the morning", "the bar lost its license last year", "copyright law is taught in the second term",
     "the warranty of the machine ends in two years", "an arrest warrant was issued", "permission is needed to enter the hall", "the park is in the public domain of the city and open to all",
     "the fishing licence costs ten pounds", "the redistribution of wealth was debated", "her license plate was stolen", "the copyright office moved to a new building",
+    "the film was released under a new title", "the album was released under their own label", "leaflets were distributed under the doors",
 ]
 
 
@@ -115,13 +119,6 @@ def passages(text: Column) -> Column:
     return F.split(text, r"\n+|(?<=[.!?;])[ \t\r]+(?=\p{Lu})")
 
 
-def has_anchor(text: Column) -> Column:
-    low, found = F.lower(text), F.lit(False)
-    for stem in ANCHORS:
-        found = found | F.contains(low, F.lit(stem))
-    return found
-
-
 def grams(words: Column, n: int) -> Column:
     """The word n-grams of an array of words, joined by a space."""
     return F.when(F.size(words) >= n, F.transform(F.sequence(F.lit(1), F.size(words) - n + 1), lambda i: F.array_join(F.slice(words, i, n), " "))).otherwise(F.array().cast("array<string>"))
@@ -133,6 +130,17 @@ def features(df: DataFrame, passage: str = "passage") -> DataFrame:
     return pairs.withColumn("grams", F.array_distinct(F.concat("_words", "pairs", grams(F.col("_words"), 3)))).drop("_words")
 
 
+def template_pairs(spark: SparkSession) -> DataFrame:
+    """family, templates: the word pairs of each template."""
+    pairs = features(spark.createDataFrame([(f, t) for f, texts in TEMPLATES.items() for t in texts], "family string, passage string"))
+    return pairs.groupBy("family").agg(F.collect_list("pairs").alias("templates"))
+
+
+def shared_pairs() -> Column:
+    """Largest share of word pairs that `pairs` has in common with one of `templates`."""
+    return F.array_max(F.transform("templates", lambda t: F.size(F.array_intersect("pairs", t)) / F.greatest(F.least(F.size(t), F.size("pairs")), F.lit(1))))
+
+
 def training_rows(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """family, passage, part (0 fits, 1 calibrates)."""
     rows = [(family, text) for family, texts in TEMPLATES.items() for text in texts] + [(UNKNOWN, d) for d in DECOYS]
@@ -141,8 +149,12 @@ def training_rows(spark: SparkSession, docs: DataFrame) -> DataFrame:
     varied = known.select("family", "words", F.explode(F.sequence(F.lit(0), F.lit(11))).alias("k"))
     left = F.filter("words", lambda w, i: (F.col("k") == 0) | (F.pmod(F.xxhash64(w, i, "k"), F.lit(8)) != 0))
     varied = varied.select("family", F.array_join(left, " ").alias("passage"), F.when(F.col("k") % 3 == 2, 1).otherwise(0).alias("part"))
-    cut = docs.select(F.explode(passages(F.coalesce(F.col("text"), F.lit("")))).alias("passage")).where(F.length("passage").between(20, 400) & ~has_anchor(F.col("passage")))
-    others = cut.orderBy(F.xxhash64("passage"), "passage").limit(NEGATIVES)
+    drawn = docs.select(F.explode(passages(F.coalesce(F.col("text"), F.lit("")))).alias("passage")).where(F.length("passage").between(20, 400))
+    drawn = drawn.select(F.xxhash64("passage").alias("_h"), "passage").orderBy("_h", "passage").limit(DRAWN).dropDuplicates(["passage"])
+    held = spark.createDataFrame([(t,) for texts in TEMPLATES.values() for t in texts], "passage string").union(spark.createDataFrame([(d,) for d in DECOYS], "passage string"))
+    words = features(held).select(F.explode("grams").alias("g")).agg(F.collect_set("g").alias("known"))
+    near = features(drawn).crossJoin(F.broadcast(words)).crossJoin(F.broadcast(template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))))
+    others = near.where(F.arrays_overlap("grams", "known") & (shared_pairs() < SHARED_PAIRS / 2)).orderBy("_h", "passage").limit(NEGATIVES)
     plain = others.select(F.lit(UNKNOWN).alias("family"), "passage", (F.pmod(F.xxhash64("passage"), F.lit(3)) == 0).cast("int").alias("part"))
     return varied.union(plain).coalesce(1)
 
@@ -163,11 +175,21 @@ def fit(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, list[tuple[str
 
 def logits(df: DataFrame, key: str, weights: DataFrame, intercepts: list[tuple[str, float]]) -> DataFrame:
     """key, logits: array of struct(family, z) for each row of df(key, grams)."""
-    wide = weights.groupBy("gram").agg(F.map_from_entries(F.collect_list(F.struct("family", "weight"))).alias("w"))
+    sums = gram_sums(df, key, weights, intercepts)
+    return df.select(key).join(sums, key, "left").select(key, add_up(intercepts).alias("logits"))
+
+
+def gram_sums(df: DataFrame, key: str, weights: DataFrame, intercepts: list[tuple[str, float]]) -> DataFrame:
+    """key, z_i of each class, speaks (a gram weighs more for some family than for unknown) for rows with any gram of the model."""
+    wide = weights.groupBy("gram").agg(*[F.sum(F.when(F.col("family") == f, F.col("weight")).otherwise(0.0)).alias(f"w_{i}") for i, (f, _) in enumerate(intercepts)])
+    none = next(i for i, (f, _) in enumerate(intercepts) if f == UNKNOWN)
+    wide = wide.withColumn("speaks", F.greatest(*[F.col(f"w_{i}") for i in range(len(intercepts)) if i != none]) > F.col(f"w_{none}"))
     hit = df.select(key, F.explode("grams").alias("gram")).join(F.broadcast(wide), "gram")
-    sums = hit.groupBy(key).agg(*[F.sum(F.coalesce(F.col("w")[f], F.lit(0.0))).alias(f"z_{i}") for i, (f, _) in enumerate(intercepts)])
-    z = F.array(*[F.struct(F.lit(f).alias("family"), (F.coalesce(F.col(f"z_{i}"), F.lit(0.0)) + F.lit(b)).alias("z")) for i, (f, b) in enumerate(intercepts)])
-    return df.select(key).join(sums, key, "left").select(key, z.alias("logits"))
+    return hit.groupBy(key).agg(*[F.sum(f"w_{i}").alias(f"z_{i}") for i in range(len(intercepts))], F.max("speaks").alias("speaks"))
+
+
+def add_up(intercepts: list[tuple[str, float]]) -> Column:
+    return F.array(*[F.struct(F.lit(f).alias("family"), (F.coalesce(F.col(f"z_{i}"), F.lit(0.0)) + F.lit(b)).alias("z")) for i, (f, b) in enumerate(intercepts)])
 
 
 def softmax(z: Column, temperature: float | Column) -> Column:
@@ -199,23 +221,25 @@ def scan(docs: DataFrame) -> DataFrame:
     weights, intercepts, rows = fit(spark, docs)
     temperature, least = calibrate(rows, weights, intercepts)
     rows.unpersist()
-    slim = docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    slim = slim.select("doc_id", text_digest().alias("key"), F.when(has_anchor(F.col("text")), F.filter(passages(F.col("text")), has_anchor)).otherwise(F.array().cast("array<string>")).alias("found"))
-    slim = staged(slim.withColumn("n_candidates", F.size("found").cast("long")), "anchored")
-    spread = slim.where("n_candidates > 0").select("key", F.explode("found").alias("passage")).withColumn("pid", F.md5("passage"))
-    distinct = features(staged(spread.groupBy("pid").agg(F.first("passage").alias("passage")), "passages"))
-    best = logits(distinct, "pid", weights, intercepts).select("pid", F.filter(softmax(F.col("logits"), temperature), lambda x: x["family"] != UNKNOWN)[0].alias("best"))
-    templates = features(spark.createDataFrame([(f, t) for f, texts in TEMPLATES.items() for t in texts], "family string, passage string"))
-    templates = templates.groupBy("family").agg(F.collect_list("pairs").alias("templates"))
-    named = best.where(F.col("best.p") >= least).select("pid", "best.p", "best.family").join(distinct.select("pid", "pairs"), "pid").join(F.broadcast(templates), "family")
-    common = F.array_max(F.transform("templates", lambda t: F.size(F.array_intersect("pairs", t)) / F.least(F.size(t), F.greatest(F.size("pairs"), F.lit(1)))))
+    texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).select(text_digest().alias("key"), F.explode(passages(F.col("text"))).alias("passage"))
+    texts = texts.where(F.trim("passage") != "").withColumn("pid", F.unhex(F.md5("passage")))
+    distinct = staged(texts.select("pid", "passage").dropDuplicates(["pid"]), "passages")
+    scored = staged(gram_sums(features(distinct), "pid", weights, intercepts).where("speaks").select("pid", F.filter(softmax(add_up(intercepts), temperature), lambda x: x["family"] != UNKNOWN)[0].alias("best")), "scored")
+    likely = scored.where(F.col("best.p") >= least).select("pid", "best.p", "best.family")
+    named = features(likely.join(distinct, "pid")).join(F.broadcast(template_pairs(spark)), "family")
+    common = shared_pairs()
     judged = staged(named.select("pid", "family", "p", (common >= SHARED_PAIRS).alias("confirmed")), "judged")
     if judged.count() <= BROADCAST_PASSAGES:
         judged = F.broadcast(judged)
-    # Texts that are copies of each other have equal passages, so verdicts go by text.
-    of_text = spread.select("key", "pid").distinct().join(judged, "pid").groupBy("key").agg(
-        F.max_by(F.struct("family", F.col("p").alias("probability"), "confirmed"), F.struct("confirmed", "p", "family")).alias("top"),
+    # Texts that are copies of each other have equal passages, so verdicts go by text. Repeats of a passage in a text count.
+    spread = texts.groupBy("key", "pid").agg(F.count("*").alias("times"))
+    keys = docs.select(F.col("doc_id").cast("long"), text_digest().alias("key"))
+    copies = keys.groupBy("key").agg(F.count("*").alias("copies"))
+    of_text = spread.join(scored.select("pid"), "pid").join(judged, "pid", "left").groupBy("key").agg(
+        F.sum("times").alias("n_candidates"),
+        F.max_by(F.struct("family", F.col("p").alias("probability"), "confirmed"), F.when(F.col("p").isNotNull(), F.struct("confirmed", "p", "family"))).alias("top"),
         F.array_join(F.sort_array(F.collect_set(F.when(F.col("confirmed"), F.col("family")))), ",").alias("families"),
     )
-    out = slim.join(of_text, "key", "left")
+    of_text = of_text.join(copies, "key").withColumn("n_candidates", F.expr("n_candidates div copies"))
+    out = keys.join(of_text, "key", "left").withColumn("n_candidates", F.coalesce("n_candidates", F.lit(0).cast("long")))
     return out.select("doc_id", "n_candidates", F.col("top.family").alias("family"), F.round(F.coalesce("top.probability", F.lit(0.0)), 6).alias("probability"), F.coalesce("top.confirmed", F.lit(False)).alias("confirmed"), F.coalesce("families", F.lit("")).alias("families"))

@@ -275,6 +275,13 @@ def test_licences(spark):
     assert license.scan(frame.limit(0)).count() == 0
 
 
+def test_notices_without_common_stems(spark):
+    docs = [(1, "Released under GPLv3"), (2, "Distributed under the GNU GPL v2 or later"), (3, "BSD-3-Clause"), (4, "Apache-2.0"), (5, "MPL 2.0"), (6, "zebra quagga okapi")]
+    got = {r.doc_id: r for r in license.scan(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert {i: got[i].family for i in got} == {1: "gpl", 2: "gpl", 3: "bsd", 4: "apache", 5: "mpl", 6: None}
+    assert {i: got[i].n_candidates for i in got} == {1: 1, 2: 1, 3: 1, 4: 1, 5: 1, 6: 0}
+
+
 def test_packing(spark):
     docs = documents(spark)
     got = packing.pack_documents(docs).collect()
