@@ -15,7 +15,7 @@ P(word | before) = P(class(word) | class(before)) * P(word | class(word)).
 Texts are scored in one pass: the COMMON most frequent words from a table of fixed size that every worker holds, the
 rest by a join on 64-bit word hashes. No word outside COMMON is frequent, so that join has no hot keys.
 
-Defined cases: null text is the end token alone; a null doc_id trains (its remainder isn't 0); repeated rows train and
+Defined cases: null text is the end token alone; a null doc_id trains (its remainder isn't 0) and is another row than one of doc_id 0; repeated rows train and
 are scored as often as they come; if nothing trains, all scores are those of unknown words; an empty table gives no
 rows; other columns are ignored.
 """
@@ -52,6 +52,13 @@ def word_hash(word: bytes) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
+def row_key(doc_id: int | None, text: bytes) -> int:
+    """63 bits that stand for a row; a null doc_id is none of the numbers."""
+    if doc_id is None:
+        return xxhash.xxh3_64_intdigest(b"\0" + text + b"\0null") >> 1
+    return xxhash.xxh3_64_intdigest(text, seed=doc_id & 0xFFFFFFFFFFFFFFFF) >> 1
+
+
 def _training(batch: pa.RecordBatch) -> Iterator[bytes]:
     for doc_id, text in zip(batch.column("doc_id").to_pylist(), byte_texts(batch.column("text")), strict=True):
         if not is_held_out(doc_id):
@@ -295,7 +302,7 @@ def score(docs: DataFrame, model: Model, table: dict, words: DataFrame) -> DataF
                 before = hist[np.append(index.get(END, unknown), ids[:-1])]
                 known = ids < unknown
                 k = ids[known]
-                key = xxhash.xxh3_64_intdigest(text, seed=(doc_id or 0) & 0xFFFFFFFFFFFFFFFF) >> 1
+                key = row_key(doc_id, text)
                 docs_.append((key, doc_id, len(words_), len(k), float(f["base"][k].sum()), float((f["log_class"][before[known], f["cls"][k]] + f["emit"][k]).sum())))
                 at = np.flatnonzero(~known)
                 rare += [(key, word_hash(w), h, n) for (w, h), n in Counter(zip([words_[i] for i in at.tolist()], before[at].tolist(), strict=True)).items()]
