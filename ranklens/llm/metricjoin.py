@@ -11,7 +11,7 @@ Equal vectors of a label are compared once. Pivots come from a bounded sample; t
 
 Defined cases: vectors that are null, empty, zero or hold null, NaN or infinite components, vectors of another length,
 null labels and null ids link with nothing (n_links 0, own component, kept); repeated rows are vectors that link with
-each other; several vectors under one id count as one node with all their links; an empty table gives no rows; other
+each other; several vectors under one id are rows of their own, each with its own count of links, and share a component; an empty table gives no rows; other
 columns are ignored.
 """
 
@@ -101,7 +101,7 @@ def link(vectors: DataFrame, threshold: float = 0.98, vec: str = "embedding") ->
     every = vectors.select(F.col("vec_id").cast("long"), F.when(fine, F.col("label").cast("string")).alias("label"), F.when(fine, values).alias("v"))
     rows = staged(every.withColumn("dim", F.coalesce(F.size("v"), F.lit(0))).withColumn("sig", F.sha2(F.concat_ws("|", "label", F.array_join("v", ",")), 256)), "vectors")
     distinct = rows.where("v is not null").groupBy("label", "dim", "sig").agg(F.min("vec_id").alias("rep"), F.count("*").alias("times"), F.first("v").alias("v"))
-    distinct = staged(distinct, "distinct")
+    distinct = staged(distinct.withColumn("uid", F.xxhash64("label", "dim", "sig")), "distinct")
     pivots: dict[tuple, np.ndarray] = {}
     for label, dim, n, sample in _sampled(distinct):  # SAMPLE vectors a label
         wanted = max(1, min(PIVOTS, math.ceil(n / CELL)))
@@ -121,44 +121,44 @@ def link(vectors: DataFrame, threshold: float = 0.98, vec: str = "embedding") ->
                 dists.append(d)
                 raw.append(x.tobytes())
             yield pa.RecordBatch.from_arrays(
-                [*[batch.column(c) for c in ("label", "dim", "rep", "times")], pa.array(cell, pa.int32()), pa.array(gap, pa.float64()), pa.array(dists, pa.list_(pa.float64())), pa.array(raw, pa.binary())],
-                ["label", "dim", "rep", "times", "cell", "own", "dists", "x"],
+                [*[batch.column(c) for c in ("label", "dim", "rep", "uid", "times")], pa.array(cell, pa.int32()), pa.array(gap, pa.float64()), pa.array(dists, pa.list_(pa.float64())), pa.array(raw, pa.binary())],
+                ["label", "dim", "rep", "uid", "times", "cell", "own", "dists", "x"],
             )
 
-    homes = staged(distinct.select("label", "dim", "rep", "times", "v").mapInArrow(home, "label string, dim int, rep long, times long, cell int, own double, dists array<double>, x binary"), "homes")
+    homes = staged(distinct.select("label", "dim", "rep", "uid", "times", "v").mapInArrow(home, "label string, dim int, rep long, uid long, times long, cell int, own double, dists array<double>, x binary"), "homes")
     cells = homes.groupBy("label", "dim", "cell").agg(F.min("own").alias("near"), F.max("own").alias("far"), F.count("*").alias("n"))
     cells = F.broadcast(staged(cells, "cells"))  # at most PIVOTS rows a label and dimension
-    tries = homes.select("label", "dim", "rep", "times", "x", F.col("cell").alias("home"), "own", F.posexplode("dists").alias("cell", "d"))
+    tries = homes.select("label", "dim", "rep", "uid", "times", "x", F.col("cell").alias("home"), "own", F.posexplode("dists").alias("cell", "d"))
     reach = (F.col("cell") == F.col("home")) | (
         (F.col("d") >= F.col("near") - radius) & (F.col("d") <= F.col("far") + radius) & (F.col("d") - F.col("own") <= 2 * radius)
     )
     members = tries.join(cells, ["label", "dim", "cell"]).where(reach)
     blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    lot = F.pmod(F.xxhash64("rep", F.lit(3)), blocks).cast("int")
+    lot = F.pmod(F.xxhash64("uid", F.lit(3)), blocks).cast("int")
     placed = members.withColumn("lot", lot).withColumn("at_home", F.col("cell") == F.col("home"))
     # Members meet every block of home vectors, a lot of members at a time.
-    as_member = placed.select("label", "dim", "cell", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("i"), F.lit(1).alias("kind"), "lot", "rep", "times", "x")
-    as_home = placed.where("at_home").select("label", "dim", "cell", F.col("lot").alias("i"), F.lit(0).alias("kind"), F.lit(0).alias("lot"), "rep", "times", "x")
+    as_member = placed.select("label", "dim", "cell", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("i"), F.lit(1).alias("kind"), "lot", "rep", "uid", "times", "x")
+    as_home = placed.where("at_home").select("label", "dim", "cell", F.col("lot").alias("i"), F.lit(0).alias("kind"), F.lit(0).alias("lot"), "rep", "uid", "times", "x")
     keys = ["label", "dim", "cell", "i"]
     units = as_home.union(as_member).repartition(*keys).sortWithinPartitions(*keys, "kind", "lot")
 
     def meet(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, ids, links, reps = None, [], None, None
-        for (*key, kind, _), rows_ in _groups(batches, [*keys, "kind", "lot"], ["rep", "times", "x"]):
+        own, ids, links, reps, uids = None, [], None, None, None
+        for (*key, kind, _), rows_ in _groups(batches, [*keys, "kind", "lot"], ["rep", "uid", "times", "x"]):
             if kind == 0:
                 if ids:
                     yield counted(ids, links)
-                own, reps = as_matrix([r[2] for r in rows_]), np.array([r[0] for r in rows_])
-                ids, links, unit = list(reps), np.zeros(len(rows_), np.int64), key
+                own, reps, uids = as_matrix([r[3] for r in rows_]), np.array([r[0] for r in rows_]), np.array([r[1] for r in rows_])
+                ids, links, unit = list(zip(reps.tolist(), uids.tolist(), strict=True)), np.zeros(len(rows_), np.int64), key
                 continue
             if own is None or key != unit:
                 continue
             for at in range(0, len(rows_), BLOCK):
                 part = rows_[at : at + BLOCK]
-                other, times = as_matrix([r[2] for r in part]), np.array([r[1] for r in part])
-                other_reps = np.array([r[0] for r in part])
+                other, times = as_matrix([r[3] for r in part]), np.array([r[2] for r in part])
+                other_reps, other_uids = np.array([r[0] for r in part]), np.array([r[1] for r in part])
                 near = own @ other.T >= threshold
-                np.logical_or(near, reps[:, None] == other_reps[None, :], out=near)
+                np.logical_or(near, uids[:, None] == other_uids[None, :], out=near)  # a vector and itself
                 links += near @ times
                 comp = block_components(near)
                 both = np.concatenate([reps, other_reps])
@@ -166,14 +166,14 @@ def link(vectors: DataFrame, threshold: float = 0.98, vec: str = "embedding") ->
                 np.minimum.at(least, comp, both)
                 root = least[comp]
                 edge = np.unique(np.stack([both, root], axis=1)[both != root], axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(edge[:, 0]), pa.array(edge[:, 1]), pa.nulls(len(edge), pa.int64())], ["a", "b", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(edge[:, 0]), pa.array(edge[:, 1]), pa.nulls(len(edge), pa.int64()), pa.nulls(len(edge), pa.int64())], ["a", "b", "uid", "n"])
         if ids:
             yield counted(ids, links)
 
     def counted(ids: list, links: np.ndarray) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.nulls(len(ids), pa.int64()), pa.array(links, pa.int64())], ["a", "b", "n"])
+        return pa.RecordBatch.from_arrays([pa.array([i for i, _ in ids], pa.int64()), pa.nulls(len(ids), pa.int64()), pa.array([u for _, u in ids], pa.int64()), pa.array(links, pa.int64())], ["a", "b", "uid", "n"])
 
-    found = staged(units.mapInArrow(meet, "a long, b long, n long"), "found")
+    found = staged(units.mapInArrow(meet, "a long, b long, uid long, n long"), "found")
     return _result(rows, distinct, found)
 
 
@@ -187,11 +187,11 @@ def _sampled(distinct: DataFrame) -> list:
 
 def _result(rows: DataFrame, distinct: DataFrame, found: DataFrame) -> DataFrame:
     """n_links of a row: the multiplicities of the vectors near its own, less itself."""
-    fine = rows.where("v is not null").join(distinct.select("label", "dim", "sig", "rep"), ["label", "dim", "sig"]).select("vec_id", "rep")
-    edges = found.where("n is null").select("a", "b").union(fine.where("vec_id <> rep").distinct())
+    fine = rows.where("v is not null").join(distinct.select("label", "dim", "sig", "rep", "uid"), ["label", "dim", "sig"]).select("vec_id", "rep", "uid")
+    edges = found.where("n is null").select("a", "b").union(fine.where("vec_id <> rep").select("vec_id", "rep").distinct())
     roots = components(edges)
-    counts = found.where("n is not null").groupBy(F.col("a").alias("rep")).agg(F.max("n").alias("n"))
-    linked = fine.join(counts, "rep").join(roots, fine["vec_id"] == roots["node"], "left")
+    counts = found.where("n is not null").select(F.col("a").alias("rep"), "uid", "n").dropDuplicates(["rep", "uid"])
+    linked = fine.join(counts, ["rep", "uid"]).join(roots, fine["vec_id"] == roots["node"], "left")
     component = F.coalesce("root", "vec_id")
     out = linked.select("vec_id", (F.col("n") - 1).alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept"))
     alone = rows.where("v is null").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
