@@ -14,6 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ranklens.llm.common import staged
+
 #: The rules of the registered query (verdict, host, path).
 RULES = [
     ("allow", "com", "/"),
@@ -68,9 +70,15 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     )
     met = tried.join(hashed.withColumnRenamed("_digest", "_full"), "_key").where(F.col("_digest") == F.col("_full"))
     won = met.groupBy("_url").agg(F.max_by(F.struct("rule", "_verdict"), F.struct(F.col("_host_len") + F.col("_path_len"), "_host_len", "rule")).alias("_won"))
+    won = staged(won, "won")
+    if won.count() <= BROADCAST_RULES:
+        won = F.broadcast(won)
     kept = [c for c in pages.columns if c not in {"host", "path", "rule", "verdict"}]
+    rows = pages.select(*kept, F.col(url).alias("_url"))
+    # Null urls fit no rule; kept out of the join, they can't gather in one task.
+    met = rows.where("_url is not null").join(won, "_url", "left")
+    none = rows.where("_url is null").withColumn("_won", F.lit(None).cast(won.schema["_won"].dataType))
     return (
-        pages.select(*kept, F.col(url).alias("_url"))
-        .join(won, "_url", "left")
+        met.unionByName(none)
         .select(*kept, url_host(F.col("_url")).alias("host"), url_path(F.col("_url")).alias("path"), F.col("_won.rule").alias("rule"), F.coalesce("_won._verdict", F.lit(default)).alias("verdict"))
     )
