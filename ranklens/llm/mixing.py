@@ -20,7 +20,7 @@ from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ranklens.llm.common import byte_texts, slices, staged, text_digest
@@ -33,15 +33,15 @@ RESERVE = 12
 WEIGHTS = (5, 2, 1)
 
 
-def sizes(docs: DataFrame) -> DataFrame:
-    """doc_id, source, key (of the row's content), size (words of the text)."""
+def sizes(docs: DataFrame, key: Column | None = None) -> DataFrame:
+    """doc_id, source, key (of the row's text, or as given), size (words of the text)."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             n = [len(t.split()) for t in byte_texts(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("source"), batch.column("key"), pa.array(n, pa.int64())], ["doc_id", "source", "key", "size"])
 
-    slim = docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), text_digest().alias("key"), "text")
+    slim = docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), (text_digest() if key is None else key).alias("key"), "text")
     return slim.mapInArrow(count, "doc_id long, source string, key binary, size long")
 
 
@@ -151,12 +151,12 @@ def balanced_sample(rows: DataFrame, seed: int = 7) -> DataFrame:
         rows, level = flown.where("prob not in (0, 1)").drop("block"), level + 1
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: Fraction = Fraction(1), cap: int = CAP, seed: int = 7) -> DataFrame:
+def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: Fraction = Fraction(1), cap: int = CAP, seed: int = 7, key: Column | None = None) -> DataFrame:
     """documents(doc_id, source, text) -> doc_id, source, key, size, source_size, target, copies, taken.
 
     One row a source comes to the driver, as its target does in any list of weights."""
     spark = docs.sparkSession
-    sized = staged(sizes(docs), "sizes")
+    sized = staged(sizes(docs, key), "sizes")
     totals = {r[0]: r[1] for r in sized.groupBy("source").agg(F.sum("size")).collect()}
     goal = targets(totals, weights, share, cap)
     plan = spark.createDataFrame(
@@ -169,17 +169,14 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: Fraction = F
     return chosen.withColumn("copies", copies).withColumn("taken", copies * F.col("size")).drop("whole", "prob")
 
 
+def row_digest(docs: DataFrame) -> Column:
+    """128 bits that stand for a whole row, all its columns."""
+    return F.concat(*[F.unhex(F.lpad(F.hex(F.xxhash64(F.lit(seed), *docs.columns)), 16, "0")) for seed in (1, 2)])
+
+
 def resample(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: each row of docs as often as the mix takes it, with the columns of docs. Rows equal in doc_id,
-    source and text share their copies, which are interchangeable."""
-    keys = ["_id", "_s", "_n", "_k"]
-    source = F.col("source").cast("string")
-    named = docs.withColumns({"_id": F.col("doc_id").cast("long"), "_s": F.coalesce(source, F.lit("")), "_n": source.isNull(), "_k": text_digest()})
-    taken = mix(docs, **options).groupBy(
-        F.col("doc_id").alias("_t_id"), F.coalesce("source", F.lit("")).alias("_t_s"), F.col("source").isNull().alias("_t_n"), F.col("key").alias("_t_k")
-    ).agg(F.sum("copies").cast("int").alias("_copies")).where("_copies > 0")
-    equal = F.lit(True)
-    for k in keys:
-        equal = equal & F.col(k).eqNullSafe(F.col(f"_t{k}"))
-    met = named.dropDuplicates(keys).join(taken, equal)
+    """The mix itself: each row of docs as often as the mix takes it, with the columns of docs. Rows equal in all columns
+    share their copies, which are interchangeable. Rows are shuffled once, by their digest."""
+    taken = mix(docs, key=row_digest(docs), **options).groupBy(F.col("key").alias("_k")).agg(F.sum("copies").cast("int").alias("_copies")).where("_copies > 0")
+    met = docs.withColumn("_k", row_digest(docs)).dropDuplicates(["_k"]).join(taken, "_k")
     return met.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("_copies"))).alias("_copy")).drop("_copy")
