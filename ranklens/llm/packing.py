@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from ranklens.llm.common import byte_texts, slices, staged
 from ranklens.llm.encoding import default_path, word_ids
 
-SALTS = 64
+#: Pieces of one length that a window holds, and the windows of all lengths beyond one each.
+PER_WINDOW, WINDOWS = 2_000, 100_000
 
 
 class Lengths:
@@ -133,9 +134,12 @@ def pack(pieces: DataFrame, capacity: int = 2048, by: tuple[str, ...] = ("doc_id
     pieces must be stored (staged or checkpointed): it is read twice, and ranks come from its rows.
     """
     spark = pieces.sparkSession
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64(*by), F.lit(SALTS)))
+    lengths = [tuple(r) for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()]  # at most capacity rows
+    per = max(PER_WINDOW, sum(n for _, n in lengths) // WINDOWS)
+    parts = spark.createDataFrame([(length, -(-n // per)) for length, n in lengths], "length long, _parts long")
+    salted = pieces.join(F.broadcast(parts), "length").withColumn("_salt", F.pmod(F.xxhash64(*by), F.col("_parts"))).drop("_parts")
     sizes = salted.groupBy("length", "_salt").agg(F.count("*").alias("n"))
-    counted = [tuple(r) for r in sizes.collect()]  # at most capacity * SALTS rows
+    counted = [tuple(r) for r in sizes.collect()]  # at most capacity + WINDOWS rows
     total: dict[int, int] = {}
     before = []
     for length, salt, n in sorted(counted):
