@@ -1,21 +1,29 @@
 """Ids of a whole text from a public tokenizer file, as little-endian unsigned 32-bit bytes.
 
 The tokenizer drops white space and never merges across it, so a text's ids are those of its words one after another.
-It also lower-cases, and splits letters from the marks after them; so a word of letters and closing marks has the ids
-of its lower-case letters and then those of the marks. Each Python worker keeps the ids of the words it has met lately,
-within a fixed number of words; a word's ids depend on nothing else, so results don't depend on what is kept.
+It also lower-cases, and splits runs of letters, single digits and runs of marks from each other; so a word's ids are
+those of such pieces, of which a corpus has far fewer than words. Each Python worker keeps the ids of the words and
+pieces it has met lately, within a fixed number of them; ids depend on nothing else, so results don't depend on what is
+kept.
 """
 
 from __future__ import annotations
 
 import os
-import unicodedata
+import re
+from array import array
 
 import numpy as np
 
-KEPT_WORDS = 250_000
+KEPT_WORDS = 400_000
 KEPT_LENGTH = 64
-CLOSING = b".,;:!?|"
+#: Runs of ASCII and Latin letters (U+0130 grows when lower-cased), runs of ASCII marks, single digits, each where the
+#: tokenizer cuts too: not before an apostrophe or a character that may join it. What is left of a word stays whole.
+_LETTERS = rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf]|\xc4[\x80-\xaf\xb1-\xbf]|[\xc5-\xc8][\x80-\xbf]|\xc9[\x80-\x8f])++"
+_PIECES = re.compile(rb"(?:" + _LETTERS + rb"|[^\sa-z0-9'\x80-\xff]++|[0-9])(?!['\x80-\xff])|\S+")
+_ONLY_LETTERS = re.compile(_LETTERS)
+#: Leads of combining marks, which letters may join, and the start of the tokenizer's special tokens.
+_UNSAFE = re.compile(rb"[\xcc\xcd]|<\|")
 
 
 def default_path(name: str = "word_bpe_49k.json") -> str:
@@ -40,11 +48,6 @@ def _byte_letters() -> list[str]:
 _STAND_INS = dict(enumerate(_byte_letters()))
 
 
-def _letters(core: str) -> bool:
-    """Letters only, also after the tokenizer's normalisation (which may leave a mark behind a lower-case letter)."""
-    return "".join(c.lower() for c in unicodedata.normalize("NFC", core)).isalpha()
-
-
 class WordIds(dict):
     """word bytes -> id bytes, filled on first use. The last KEPT_WORDS words met and those met again since the ones
     before them are kept: two generations."""
@@ -63,20 +66,20 @@ class WordIds(dict):
 
     def _one(self, letters: bytes) -> bytes:
         """Ids of lower-case letters, which are one piece to the splitter: straight from the vocabulary's merges."""
-        return np.array([t.id for t in self.model.tokenize(letters.decode("latin-1").translate(_STAND_INS))], "<u4").tobytes()
+        text = letters.decode() if letters.isascii() else letters.decode("latin-1").translate(_STAND_INS)
+        return array("I", [t.id for t in self.model.tokenize(text)]).tobytes()
 
     def _parts(self, word: bytes) -> bytes:
+        low = word.lower()
         if word.isalpha():  # ASCII letters
-            low = word.lower()
             return self._one(low) if low == word else self[low]
-        core = word.rstrip(CLOSING)
-        text = core.decode("utf-8", "replace")
-        if core and len(core) < len(word) and (core.isalpha() or _letters(text)):
-            return self[core] + self[word[len(core) :]]
-        if core == word and text.isalpha() and max(text) < "\u0250":  # Latin letters
-            low = "".join(c.lower() for c in unicodedata.normalize("NFC", text))
-            if low.isalpha():
-                return self._one(low.encode())
+        if _UNSAFE.search(word):
+            return self._encode(word)
+        pieces = _PIECES.findall(low)
+        if len(pieces) > 1:
+            return b"".join(map(self.__getitem__, pieces))
+        if _ONLY_LETTERS.fullmatch(low):
+            return self._one(low.decode().lower().encode())
         return self._encode(word)
 
     def __missing__(self, word: bytes) -> bytes:
