@@ -30,6 +30,8 @@ from ranklens.llm.common import staged
 
 #: Bytes read of a file at a time; deflate widens them 1032-fold at most.
 PIECE = 1 << 16
+#: Compressed bytes that a reading task takes, and the tasks of which there are at most so many.
+READ_BYTES, MOST_TASKS = 1 << 22, 100_000
 #: Payload digests of copies up to this many are broadcast; beyond it the join shuffles.
 BROADCAST_DIGESTS = 500_000
 
@@ -153,7 +155,8 @@ def normalise(files: DataFrame, source: str, folder: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(KINDS)], NAMES)
 
     KINDS, NAMES = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string()], ["file", "offset", "length", "page_id", "record_type"]
-    one_each = files.repartition("file")
+    # A number of its own: adaptive execution would join these few short rows into one task.
+    one_each = files.repartition(2 * max(1, files.count()), "file")
     return one_each.mapInArrow(rewrite, "file string, offset long, length long, page_id long, record_type string")
 
 
@@ -182,7 +185,10 @@ def read_records(index: DataFrame, folder: str) -> DataFrame:
 
     KINDS = [pa.int64(), pa.string(), pa.binary(), pa.int64(), pa.string(), pa.string(), pa.int64()]
     NAMES = ["page_id", "url", "payload", "payload_bytes", "payload_digest", "record_type", "refers_to"]
-    return index.select("file", "offset", "length").mapInArrow(read, "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    whole = index.agg(F.coalesce(F.sum("length"), F.lit(0))).first()[0]
+    tasks = max(1, -(-whole // max(READ_BYTES, whole // MOST_TASKS)))
+    runs = index.select("file", "offset", "length").repartitionByRange(tasks, "file", "offset").sortWithinPartitions("file", "offset")
+    return runs.mapInArrow(read, "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def with_revisits(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
