@@ -19,15 +19,17 @@ from ranklens.sources.session import cut
 EXPAND_BUDGET = 20_000_000
 
 
-def need(m: Column, coverage: float | str, rate: float = 1.0, p_seen: float = 1.0) -> Column:
-    """How many of m entities a filter has to hit."""
+def need(m: Column, coverage: float | str | Column, rate: float = 1.0, p_seen: float = 1.0, of: int = 10) -> Column:
+    """How many of m entities a filter has to hit; the share may be a column of list_id."""
+    if isinstance(coverage, Column):
+        return F.greatest(F.lit(1), F.ceil(F.round(m * coverage, 9)))
     if coverage == "all":
         return m
     if coverage == "none":
         return F.lit(1)
     if coverage == "majority":
         return F.floor(m / 2) + 1
-    share = coverage_for(rate) if coverage == "schedule" else coverage_theory(p_seen) if coverage == "theory" else float(coverage)
+    share = coverage_for(rate) if coverage == "schedule" else coverage_theory(p_seen, of) if coverage == "theory" else float(coverage)
     return F.greatest(F.lit(1), F.ceil(F.round(m * F.lit(share), 9)))
 
 
@@ -38,7 +40,7 @@ def long_form(support: DataFrame, profile: RelationProfile) -> DataFrame:
     return slim.unpivot(["list_id", "m", "epos", "tid"], list(profile.predicates), "attr", "val").where("val is not null")
 
 
-def atomic_filters(support: DataFrame, profile: RelationProfile, coverage: float | str = "all", **how) -> DataFrame:
+def atomic_filters(support: DataFrame, profile: RelationProfile, coverage: float | str | Column = "all", **how) -> DataFrame:
     """list_id, m, atom_id, attr, val, covered, rows. Uncovering atoms go right after their one aggregate."""
     found = long_form(support, profile).groupBy("list_id", "attr", "val").agg(F.max("m").alias("m"), F.count_distinct("epos").alias("covered"), F.count("*").alias("rows"))
     kept = found.where(F.col("covered") >= need(F.col("m"), coverage, **how))
@@ -75,8 +77,8 @@ def expand_rows(rows: DataFrame, max_size: int) -> DataFrame:
     return out.select("list_id", "m", "epos", "tid", F.explode(every).alias("atom_ids"))
 
 
-def mine_filters(support: DataFrame, profile: RelationProfile, coverage: float | str = "all", max_size: int = 3, plan: str = "auto", prune: str = "prefix", include_empty: bool = False, max_filters: int | None = None, **how) -> DataFrame:
-    """list_id, filter_id, atom_ids, size, covered, rows, sig1, sig2, filter (text): all covering conjunctions up to max_size.
+def mine_filters(support: DataFrame, profile: RelationProfile, coverage: float | str | Column = "all", max_size: int = 3, plan: str = "auto", prune: str = "prefix", include_empty: bool = False, max_filters: int | None = None, **how) -> DataFrame:
+    """list_id, filter_id, atom_ids, size, covered, rows, sig1, sig2, filter (text), atoms, anchor (its rarest atom on the support): all covering conjunctions up to max_size.
 
     plan 'expand': subsets of each row's surviving atoms, one shuffle. 'levels': one atom more a level, only from
     survivors. 'bitmap': tuples as bitmaps, intersected with bit operations."""
@@ -99,9 +101,11 @@ def mine_filters(support: DataFrame, profile: RelationProfile, coverage: float |
         none = support.groupBy("list_id").agg(F.max("m").alias("m"), F.count_distinct("epos").alias("covered"), F.count("*").alias("rows"), F.bit_xor(F.xxhash64(profile.tid)).alias("sig1"), F.bit_xor(F.xxhash64(profile.tid, F.lit(17))).alias("sig2"))
         found = found.unionByName(none.withColumn("atom_ids", F.array().cast("array<int>")).withColumn("size", F.lit(0)))
     text = F.concat_ws(" = ", "attr", F.concat(F.lit("'"), F.replace(F.col("val"), F.lit("'"), F.lit("''")), F.lit("'")))
-    names = atoms.groupBy("list_id").agg(F.map_from_entries(F.collect_list(F.struct("atom_id", F.struct("attr", "val", text.alias("text"))))).alias("names"))
+    names = atoms.groupBy("list_id").agg(F.map_from_entries(F.collect_list(F.struct("atom_id", F.struct("rows", "attr", "val", text.alias("text"))))).alias("names"))
     named = found.join(F.broadcast(names), "list_id", "left").withColumn("_a", F.transform("atom_ids", lambda i: F.col("names")[i]))
     named = named.withColumn("filter", F.array_join(F.transform("_a", lambda a: a["text"]), " AND "))
+    rarest = F.array_min(F.transform("_a", lambda a: F.struct(a["rows"], a["attr"], a["val"])))
+    named = named.withColumn("anchor", F.when(F.size("_a") > 0, F.struct(rarest["attr"].alias("attr"), rarest["val"].alias("val"))))
     named = named.withColumn("atoms", F.transform("_a", lambda a: F.struct(a["attr"].alias("attr"), a["val"].alias("val")))).drop("_a", "names")
     order = Window.partitionBy("list_id").orderBy("size", "filter")
     numbered = named.withColumn("filter_id", F.row_number().over(order) - 1)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -11,6 +10,7 @@ from pyspark.sql import functions as F
 from ranklens.operators.filters import filter_rows
 from ranklens.sources.ranked import Criterion, entities, summary
 from ranklens.sources.relations import RelationProfile
+from ranklens.sources.session import literal
 
 REL_TOL = 1e-9
 #: Search order: (criterion type, techniques from cheap to costly).
@@ -30,6 +30,25 @@ def criteria(measures: tuple[str, ...], kinds: tuple[str, ...] = ("max", "avg",
     return out
 
 
+def kind_of(c: Criterion) -> str:
+    return c.agg + c.op
+
+
+def may_match(c: Criterion, row, stats: dict) -> bool:
+    """The cheap rejects for one criterion and one list's summary (lo, hi, distinct_scores), on column statistics: the
+    range and enough values for max, min and none; the range for avg; for sums over columns without negative values that
+    no score is below the least one (pairs: sum or product of the least ones). ndv may be approximate, so it has slack."""
+    slack = REL_TOL * max(1.0, abs(row["lo"]), abs(row["hi"]))
+    s, t = stats.get(c.a), stats.get(c.b)
+    if c.agg in ("max", "min", "none", "avg") and not c.b and s is not None:
+        inside = row["lo"] >= s["min_value"] - slack and row["hi"] <= s["max_value"] + slack
+        return inside and (c.agg == "avg" or row["distinct_scores"] <= 1.2 * s["ndv"] + 1)
+    if c.agg == "sum" and c.op != "-" and s is not None and s["min_value"] >= 0 and (t is None or t["min_value"] >= 0):
+        least = s["min_value"] if t is None else s["min_value"] + t["min_value"] if c.op == "+" else s["min_value"] * t["min_value"]
+        return row["lo"] >= least - slack
+    return True
+
+
 def near(a: Column, b: Column) -> Column:
     return F.abs(a - b) <= F.lit(REL_TOL) * F.greatest(F.lit(1.0), F.abs(a), F.abs(b))
 
@@ -59,6 +78,11 @@ def match_top_entries(top: DataFrame, ranked: DataFrame, match_on: str = "entity
     return met.groupBy("list_id", "measure").agg(F.count_distinct(what).alias("overlap")).where(F.col("overlap") >= min_overlap)
 
 
+def by_overlap(matched: DataFrame) -> DataFrame:
+    """Adds place: columns by falling overlap within a list, the order in which they are tried."""
+    return matched.withColumn("place", F.row_number().over(Window.partitionBy("list_id").orderBy(F.desc("overlap"), "measure")))
+
+
 def histogram_draws(hist: DataFrame, n_draws: int = 1000, seed: int | None = None) -> DataFrame:
     """measure, value: draws from each histogram by inverting its cumulative shares; without a seed at the midpoints of
     n_draws quantiles. Draws meet cells by a range join whose sides are fixed in size (draws x cells a measure)."""
@@ -95,10 +119,14 @@ def propose_columns(catalog: dict[str, DataFrame], ranked: DataFrame, agg: str =
     fit = admissible(catalog["column_stats"], ranked, agg).where("admissible").select("list_id", "measure")
     if agg not in ("max", "none"):
         return fit.withColumn("technique", F.lit("support"))
+    # Top entries and draws are the largest values; lists that rise are left to the support.
+    falls = summary(ranked).where("descending").select("list_id")
+    rising = fit.join(F.broadcast(falls), "list_id", "left_anti").withColumn("technique", F.lit("support"))
+    ranked = ranked.join(F.broadcast(falls), "list_id", "left_semi")
     top = match_top_entries(catalog["top_entries"], ranked).join(fit, ["list_id", "measure"], "left_semi").select("list_id", "measure", F.lit("top").alias("technique"))
     rest = ranked.join(top, "list_id", "left_anti")
     hist = rank_by_histogram(catalog["histogram"], rest).where("kept").join(fit, ["list_id", "measure"], "left_semi")
-    return top.union(hist.select("list_id", "measure", F.lit("histogram")))
+    return top.union(hist.select("list_id", "measure", F.lit("histogram"))).union(rising)
 
 
 def group_values(support: DataFrame, profile: RelationProfile, groups: DataFrame, filters: DataFrame, crits: list[Criterion]) -> DataFrame:
@@ -150,8 +178,22 @@ def group_values(support: DataFrame, profile: RelationProfile, groups: DataFrame
     return result
 
 
+def _row_distance(support: DataFrame, profile: RelationProfile, groups: DataFrame, filters: DataFrame, ranked: DataFrame, crits: list[Criterion], total: DataFrame) -> DataFrame:
+    """list_id, group_id, crit_id, distance of criteria without aggregate: the group's first rows against the list, rank by rank."""
+    met = _first_rows(support, profile, groups, filters, ranked, crits).join(F.broadcast(ranked), ["list_id", "rank"])
+    dist = met.groupBy("list_id", "group_id", "crit_id").agg(F.sum(F.abs(F.col("value") - F.col("score")) - F.abs("score")).alias("d"))
+    return dist.join(F.broadcast(total), "list_id").select("list_id", "group_id", "crit_id", (F.col("all") + F.col("d")).alias("distance"))
+
+
 def _row_matches(support: DataFrame, profile: RelationProfile, groups: DataFrame, filters: DataFrame, ranked: DataFrame, crits: list[Criterion]) -> DataFrame:
     """Criteria without aggregate: the group's first k rows are the list's rows."""
+    placed = _first_rows(support, profile, groups, filters, ranked, crits)
+    hit = placed.join(F.broadcast(ranked), ["list_id", "rank"]).groupBy("list_id", "group_id", "crit_id").agg(F.count_if((F.col("got") == F.col("entity")) & near(F.col("value"), F.col("score"))).alias("hits"), F.max("k").alias("k"))
+    return hit.where("hits = k").select("list_id", "group_id", "crit_id")
+
+
+def _first_rows(support: DataFrame, profile: RelationProfile, groups: DataFrame, filters: DataFrame, ranked: DataFrame, crits: list[Criterion]) -> DataFrame:
+    """list_id, group_id, crit_id, rank, got, value, k: the first k rows of each group by each criterion without aggregate."""
     plain = [(i, c) for i, c in enumerate(crits) if c.agg == "none"]
     reps = groups.select("list_id", "group_id", F.col("rep_filter").alias("filter_id"))
     rows = filter_rows(support, profile, filters.join(reps, ["list_id", "filter_id"]).withColumn("filter_id", F.col("group_id"))).withColumnRenamed("filter_id", "group_id")
@@ -160,9 +202,7 @@ def _row_matches(support: DataFrame, profile: RelationProfile, groups: DataFrame
     each = rows.join(slim, ["list_id", "tid"]).select("list_id", "group_id", "got", F.explode("vs").alias("v")).select("list_id", "group_id", "got", "v.*").where("value is not null")
     each = each.join(F.broadcast(summary(ranked).select("list_id", "k", "descending")), "list_id")
     first = F.when(F.col("descending"), -F.col("value")).otherwise(F.col("value"))
-    placed = each.withColumn("rank", F.row_number().over(Window.partitionBy("list_id", "group_id", "crit_id").orderBy(first, "got"))).where("rank <= k")
-    hit = placed.join(F.broadcast(ranked), ["list_id", "rank"]).groupBy("list_id", "group_id", "crit_id").agg(F.count_if((F.col("got") == F.col("entity")) & near(F.col("value"), F.col("score"))).alias("hits"), F.max("k").alias("k"))
-    return hit.where("hits = k").select("list_id", "group_id", "crit_id")
+    return each.withColumn("rank", F.row_number().over(Window.partitionBy("list_id", "group_id", "crit_id").orderBy(first, "got"))).where("rank <= k")
 
 
 def verify_on_support(support: DataFrame, profile: RelationProfile, groups: DataFrame, filters: DataFrame, ranked: DataFrame, crits: list[Criterion]) -> DataFrame:
@@ -187,13 +227,19 @@ def score_on_support(support: DataFrame, profile: RelationProfile, groups: DataF
     Entities without a row cost their whole score. With counts (total, seen, unseen), sums are scaled up."""
     from ranklens.operators.uncertainty import scale_factor
 
+    total = ranked.groupBy("list_id").agg(F.sum(F.abs("score")).alias("all"))
+    if any(c.agg == "none" for c in crits):
+        grouped, plain = [c for c in crits if c.agg != "none"], _row_distance(support, profile, groups, filters, ranked, crits, total)
+        if not grouped:
+            return plain
+        rest = score_on_support(support, profile, groups, filters, ranked, grouped, counts, variation)
+        return rest.withColumn("crit_id", F.element_at(F.array(*[F.lit(crits.index(c)) for c in grouped]), F.col("crit_id") + 1)).union(plain)
     values = group_values(support, profile, groups, filters, crits)
     if counts is not None:
         sums = [i for i, c in enumerate(crits) if c.agg in ("sum", "count")]
         factor = F.when(F.col("crit_id").isin(sums), F.coalesce(scale_factor(variation), F.lit(1.0))).otherwise(1.0) if sums else F.lit(1.0)
         values = values.join(F.broadcast(counts), ["list_id", "epos"]).withColumn("value", F.col("value") * factor)
     want = entities(ranked).join(ranked, ["list_id", "entity"]).groupBy("list_id", "epos").agg(F.max("score").alias("score"))
-    total = ranked.groupBy("list_id").agg(F.sum(F.abs("score")).alias("all"))
     met = values.join(F.broadcast(want), ["list_id", "epos"])
     dist = met.groupBy("list_id", "group_id", "crit_id").agg(F.sum(F.coalesce(F.abs(F.col("value") - F.col("score")) - F.abs("score"), F.lit(0.0))).alias("d"))
     return dist.join(F.broadcast(total), "list_id").select("list_id", "group_id", "crit_id", (F.col("all") + F.col("d")).alias("distance"))
@@ -214,9 +260,4 @@ def pair_sums_by_join(sums: DataFrame, ranked_scores: DataFrame) -> DataFrame:
 
 
 def criteria_frame(spark: SparkSession, crits: list[Criterion]) -> DataFrame:
-    return spark.createDataFrame([(i, c.agg, c.a, c.b, c.op, c.text) for i, c in enumerate(crits)], "crit_id int, agg string, a string, b string, op string, criterion string")
-
-
-def expected_draw_error(k: int, n_draws: int) -> float:
-    """Order of the gap that sampling alone leaves between the top k of n draws and of the column."""
-    return math.sqrt(k / n_draws)
+    return literal(spark, [(i, c.agg, c.a, c.b, c.op, c.text) for i, c in enumerate(crits)], "crit_id int, agg string, a string, b string, op string, criterion string")

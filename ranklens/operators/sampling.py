@@ -6,15 +6,23 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def lot(key: str, seed: int) -> Column:
+def lot(key: str, seed: int | Column) -> Column:
     """A number from md5 that both this engine and plain SQL get."""
-    return F.conv(F.substring(F.md5(F.concat_ws("|", F.col(key), F.lit(str(seed)))), 1, 8), 16, 10).cast("long")
+    return F.conv(F.substring(F.md5(F.concat_ws("|", F.col(key), seed.cast("string") if isinstance(seed, Column) else F.lit(str(seed)))), 1, 8), 16, 10).cast("long")
 
 
-def sample_support(support: DataFrame, rate: float, scheme: str = "per_entity", seed: int = 42, key: str = "tkey") -> DataFrame:
+def by_list(given: dict) -> Column:
+    """A value for each list, looked up by list_id."""
+    return F.element_at(F.create_map(*[F.lit(x) for pair in given.items() for x in pair]), F.col("list_id"))
+
+
+def sample_support(support: DataFrame, rate: float | dict[str, float], scheme: str = "per_entity", seed: int | dict[str, int] = 42, key: str = "tkey") -> DataFrame:
     """Rows of support: 'per_entity' the first ceil(rate * n) of each entity in a seeded order (an exact-size draw, so
-    hypergeometric); 'entities' all rows of that share of entities; 'tuples' each row with probability rate."""
-    if rate >= 1:
+    hypergeometric); 'entities' all rows of that share of entities; 'tuples' each row with probability rate. Rates and
+    seeds may differ by list ('per_entity')."""
+    if isinstance(rate, dict):
+        rate, seed = by_list(rate), by_list(seed) if isinstance(seed, dict) else seed
+    elif rate >= 1:
         return support
     if scheme == "tuples":
         return support.sample(rate, seed)

@@ -10,24 +10,25 @@ from ranklens.sources.ranked import entities
 from ranklens.sources.relations import RelationProfile
 
 
-def fetch_support(base: DataFrame, ranked: DataFrame, profile: RelationProfile, strategy: str = "join") -> DataFrame:
+#: Entities up to this many become a literal IN list.
+IN_LIST = 1000
+
+
+def fetch_support(base: DataFrame, ranked: DataFrame, profile: RelationProfile, strategy: str = "auto") -> DataFrame:
     """Rows of base whose entity is listed, with list_id and epos; a row serves each list that names its entity.
 
-    Lists are short by definition, so their entities are broadcast. 'inlist' turns them into a literal IN, which
-    reaches Parquet and prunes row groups of a base that lies by entity."""
+    Lists are short by definition, so their entities are broadcast. 'inlist' (with 'auto', where all lists together
+    name at most IN_LIST) turns them into a literal IN, which reaches Parquet and prunes row groups of a base that lies
+    by entity; 'join' doesn't."""
     ents = entities(ranked)
-    if strategy == "inlist":
-        names = [r[0] for r in ents.select("entity").distinct().collect()]
-        base = base.where(F.col(profile.entity).isin(names))
+    if strategy != "join":
+        names = [r[0] for r in ranked.select("entity").distinct().limit(IN_LIST + 1).collect()] if strategy == "auto" else [r[0] for r in ranked.select("entity").distinct().collect()]
+        if strategy == "inlist" or len(names) <= IN_LIST:
+            base = base.where(F.col(profile.entity).isin(sorted(names)))
     listed = F.broadcast(ents.withColumnRenamed("entity", "_entity"))
     return base.join(listed, F.col(profile.entity) == F.col("_entity")).drop("_entity")
 
 
-def semi_support(base: DataFrame, ranked: DataFrame, entity: str) -> DataFrame:
-    """Rows of base whose entity is in any list, once each."""
-    return base.join(F.broadcast(ranked.select(F.col("entity").alias(entity)).distinct()), entity, "left_semi")
-
-
 def pin(df: DataFrame, level: StorageLevel = StorageLevel.MEMORY_AND_DISK) -> DataFrame:
     """Column-wise copy in memory (and on disk what doesn't fit)."""
     return df.persist(level)

@@ -108,6 +108,8 @@ def suitability(cands: DataFrame, order: str = "suitability", scope: str = "list
     most = F.max("distance").over(Window.partitionBy(*by))
     out = cands.withColumn("nd", F.when(most > 0, F.col("distance") / most).otherwise(0.0))
     out = out.withColumn("suitability", (1 - F.col("risk")) * (1 - F.col("nd")))
-    first = {"suitability": [F.desc("suitability")], "risk": [F.asc("risk")], "distance": [F.asc("nd")], "random": [F.md5("sql")]}[order]
-    rank = Window.partitionBy("list_id").orderBy(*first, "distance", "size", "sql")
+    # Rounded, so that sums in another order of rows can't part what is equal.
+    by = lambda c: F.round(c, 9)
+    first = {"suitability": [by("suitability").desc()], "risk": [by("risk").asc()], "distance": [by("nd").asc()], "random": [F.md5("sql")]}[order]
+    rank = Window.partitionBy("list_id").orderBy(*first, F.round("distance", 4), "size", "sql")
     return out.withColumn("position", F.row_number().over(rank))

@@ -3,15 +3,21 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 from ranklens.operators.ranking import near
 from ranklens.sources.ranked import Criterion, Spec, run_spec, summary
 from ranklens.sources.relations import RelationProfile
 
 SEP = "\u001f"
+#: Filters up to this many are tested by the scan as conditions; more by a join.
+AS_COLUMNS = 48
 
 
 def run_one(base: DataFrame, entity: str, spec: Spec, ranked: DataFrame, k: int) -> bool:
@@ -21,82 +27,142 @@ def run_one(base: DataFrame, entity: str, spec: Spec, ranked: DataFrame, k: int)
     return len(got) == len(want) and all(str(a) == b and abs(x - y) <= 1e-9 * max(1.0, abs(x), abs(y)) for (a, x), (b, y) in zip(got, want, strict=True))
 
 
-def matched_rows(base: DataFrame, profile: RelationProfile, cands: DataFrame, columns: list[str]) -> DataFrame:
-    """Base rows with the filters they satisfy: _fid, entity and columns. One scan, for all filters at once.
+def keyed(cands: DataFrame) -> DataFrame:
+    """Candidates with _fid, a number for each distinct filter."""
+    return cands.withColumn("_fid", F.xxhash64(F.array_sort(F.transform("atoms", lambda a: F.concat(a["attr"], F.lit(SEP), a["val"])))))
 
-    A row is tried only for filters whose rarest atom it has (an equi-join with a broadcast table of candidates, of
-    which there are at most a batch); the rest of the atoms is tested in place."""
-    rows = base.select(F.col(profile.entity).cast("string").alias("entity"), *columns, F.array(*[F.concat(F.lit(c + SEP), F.col(c).cast("string")) for c in profile.predicates]).alias("_have"))
-    filters = cands.select("_fid", F.transform("atoms", lambda a: F.concat(a["attr"], F.lit(SEP), a["val"])).alias("_want")).dropDuplicates(["_fid"])
-    anchored = filters.withColumn("_anchor", F.array_max("_want"))
-    tried = rows.withColumn("_anchor", F.explode("_have")).join(F.broadcast(anchored.where("_anchor is not null")), "_anchor")
-    hit = tried.where(F.size(F.array_except("_want", "_have")) == 0).select("_fid", "entity", *columns)
-    free = rows.join(F.broadcast(filters.where(F.size("_want") == 0).select("_fid"))).select("_fid", "entity", *columns)
-    return hit.union(free)
+
+@dataclass
+class Wanted:
+    """What a batch of candidates needs of the base, gathered in one small job."""
+
+    crits: list[tuple[int, Criterion]]
+    filters: dict[int, tuple[tuple[str, str], ...]]  # atoms by _fid
+    anchors: dict[str, set[str]]
+
+    @property
+    def measures(self) -> list[str]:
+        return sorted({x for _, c in self.crits for x in (c.a, c.b) if x})
+
+    @property
+    def tested(self) -> list[str]:
+        """Columns of atoms that are not their filter's only one."""
+        return sorted({attr for atoms in self.filters.values() if len(atoms) > 1 for attr, _ in atoms})
+
+
+def wanted(named: DataFrame, crits: list[Criterion]) -> Wanted:
+    """Criteria, filters and anchors of a batch of keyed candidates: at most a row for each candidate of it."""
+    rows = named.select("crit_id", "_fid", "atoms", "anchor").dropDuplicates(["crit_id", "_fid"]).collect()
+    anchors: dict[str, set[str]] = {}
+    for r in rows:
+        if r["anchor"] is not None:
+            anchors.setdefault(r["anchor"]["attr"], set()).add(r["anchor"]["val"])
+    return Wanted([(i, crits[i]) for i in sorted({r["crit_id"] for r in rows})], {r["_fid"]: tuple(map(tuple, r["atoms"])) for r in rows}, anchors)
+
+
+def matched_rows(base: DataFrame, profile: RelationProfile, named: DataFrame, want: Wanted) -> DataFrame:
+    """Base rows with the filters they satisfy: _fid, entity and the wanted measures. One scan, for all filters at once.
+
+    Up to AS_COLUMNS filters are conditions in the scan itself. Of more, a row is tried only for those whose rarest atom
+    on the support it has: the anchors are pushed to the scan as IN lists and meet the filters by an equi-join with a
+    broadcast batch; the other atoms are tested in place."""
+    kept = ["entity", *want.measures]
+    text = lambda c: F.col(c) if base.schema[c].dataType.simpleString() == "string" else F.col(c).cast("string")
+    entity = F.col(profile.entity).cast("string").alias("entity")
+    if len(want.filters) <= AS_COLUMNS:
+        holds = {fid: reduce(lambda x, y: x & y, [text(c) == F.lit(v) for c, v in atoms], F.lit(True)) for fid, atoms in want.filters.items()}
+        rows = base.where(reduce(lambda x, y: x | y, holds.values()))
+        hit = F.filter(F.array(*[F.when(cond, F.lit(fid)) for fid, cond in holds.items()]), lambda x: x.isNotNull())
+        return rows.select(F.explode(hit).alias("_fid"), entity, *want.measures)
+    filters = named.select("_fid", "anchor", "atoms").dropDuplicates(["_fid"])
+    atom = lambda c: F.concat(F.lit(c + SEP), text(c))
+    joined = lambda a: F.concat(a["attr"], F.lit(SEP), a["val"])
+    hit = [text(c).isin(sorted(vals)) for c, vals in want.anchors.items()]
+    anchors = F.filter(F.array(*[F.when(h, atom(c)) for h, c in zip(hit, want.anchors, strict=True)]), lambda x: x.isNotNull())
+    rows = base.where(reduce(lambda x, y: x | y, hit)).select(entity, *want.measures, F.array(*[atom(c) for c in want.tested]).alias("_have"), F.explode(anchors).alias("_anchor"))
+    by_anchor = filters.where("anchor is not null").select("_fid", joined(F.col("anchor")).alias("_anchor"), F.transform("atoms", joined).alias("_want"))
+    met = rows.join(F.broadcast(by_anchor), "_anchor")
+    out = met.where((F.size("_want") == 1) | F.forall("_want", lambda w: F.array_contains("_have", w))).select("_fid", *kept)
+    if any(not atoms for atoms in want.filters.values()):
+        out = out.union(base.select(entity, *want.measures).join(F.broadcast(filters.where("anchor is null").select("_fid"))).select("_fid", *kept))
+    return out
 
 
 def results(base: DataFrame, profile: RelationProfile, cands: DataFrame, ranked: DataFrame, crits: list[Criterion]) -> DataFrame:
     """list_id, qid, rank, got, value: the first k rows of each candidate on base."""
-    fid = F.xxhash64(F.array_sort(F.transform("atoms", lambda a: F.concat(a["attr"], F.lit(SEP), a["val"]))))
-    named = cands.select("list_id", "qid", "atoms", "crit_id").withColumn("_fid", fid)
-    used = sorted({r[0] for r in named.select("crit_id").distinct().collect()})
-    mine = [(i, crits[i]) for i in used]
-    measures = sorted({x for _, c in mine for x in (c.a, c.b) if x})
-    rows = matched_rows(base, profile, named, measures)
+    named = keyed(cands).select("list_id", "qid", "atoms", "anchor", "crit_id", "_fid")
+    want = wanted(named, crits)
+    if not want.crits:
+        return base.sparkSession.createDataFrame([], "list_id string, qid int, rank int, got string, value double")
+    rows = matched_rows(base, profile, named, want)
     found = []
-    grouped = [(i, c) for i, c in mine if c.agg != "none"]
+    grouped = [(i, c) for i, c in want.crits if c.agg != "none"]
     if grouped:
         pairs = F.array(*[F.struct(F.lit(i).alias("crit_id"), F.col(f"c{i}").alias("value")) for i, _ in grouped])
         per = rows.groupBy("_fid", "entity").agg(*[c.aggregate().alias(f"c{i}") for i, c in grouped])
         found.append(per.select("_fid", "entity", F.explode(pairs).alias("v")))
-    plain = [(i, c) for i, c in mine if c.agg == "none"]
+    plain = [(i, c) for i, c in want.crits if c.agg == "none"]
     if plain:
         pairs = F.array(*[F.struct(F.lit(i).alias("crit_id"), c.row_value().cast("double").alias("value")) for i, c in plain])
         found.append(rows.select("_fid", "entity", F.explode(pairs).alias("v")))
-    if not found:
-        return base.sparkSession.createDataFrame([], "list_id string, qid int, rank int, got string, value double")
     every = found[0] if len(found) == 1 else found[0].union(found[1])
-    keyed = F.broadcast(named.select("list_id", "qid", "_fid", F.col("crit_id").alias("_c")).join(summary(ranked).select("list_id", "k", "descending"), "list_id"))
-    met = every.select("_fid", "entity", "v.crit_id", "v.value").where("value is not null").join(keyed, "_fid").where("crit_id = _c")
+    asked = F.broadcast(named.select("list_id", "qid", "_fid", F.col("crit_id").alias("_c")).join(F.broadcast(summary(ranked).select("list_id", "k", "descending")), "list_id"))
+    met = every.select("_fid", "entity", "v.crit_id", "v.value").where("value is not null").join(asked, "_fid").where("crit_id = _c")
     first = F.when(F.col("descending"), -F.col("value")).otherwise(F.col("value"))
     placed = met.withColumn("rank", F.row_number().over(Window.partitionBy("list_id", "qid").orderBy(first, "entity")))
     return placed.where("rank <= k").select("list_id", "qid", "rank", F.col("entity").alias("got"), "value")
 
 
-def verdicts(found: DataFrame, cands: DataFrame, ranked: DataFrame, tie_mode: str = "entity") -> DataFrame:
-    """list_id, qid, valid, j_entity, j_value, l1: each result against its list."""
+def verdicts(found: DataFrame, cands: DataFrame, ranked: DataFrame, tie_mode: str = "entity", limits: dict[str, float] | None = None) -> DataFrame:
+    """list_id, qid, valid, j_entity, j_value, l1, l2, footrule: each result against its list.
+
+    l1 and l2 compare scores rank by rank; footrule gives an entity that a side lacks the rank k + 1. With limits, a
+    result is valid as accept() says; else it must equal the list."""
     want = ranked.groupBy("list_id").agg(F.collect_set("entity").alias("es"), F.collect_set(F.round("score", 6)).alias("vs"), F.count("*").alias("k"))
     same = near(F.col("value"), F.col("score")) & ((F.col("got") == F.col("entity")) if tie_mode == "entity" else F.lit(True))
-    met = found.join(F.broadcast(ranked), ["list_id", "rank"])
-    per = met.groupBy("list_id", "qid").agg(F.count_if(same).alias("hits"), F.collect_set("got").alias("ges"), F.collect_set(F.round("value", 6)).alias("gvs"), F.sum(F.abs(F.col("value") - F.col("score"))).alias("l1"))
+    places = ranked.groupBy("list_id", F.col("entity").alias("got")).agg(F.min("rank").alias("wanted_rank"))
+    met = found.join(F.broadcast(ranked), ["list_id", "rank"]).join(F.broadcast(places), ["list_id", "got"], "left")
+    gap, own = F.col("value") - F.col("score"), F.col("wanted_rank")
+    per = met.groupBy("list_id", "qid").agg(
+        F.count_if(same).alias("hits"), F.collect_set("got").alias("ges"), F.collect_set(F.round("value", 6)).alias("gvs"), F.sum(F.abs(gap)).alias("l1"), F.sqrt(F.sum(gap * gap)).alias("l2"),
+        F.sum(F.when(own.isNotNull(), F.abs(F.col("rank") - own))).alias("_moved"), F.sum(F.when(own.isNull(), F.col("rank"))).alias("_new"), F.count_if(own.isNull()).alias("_news"),
+        F.sum(own).alias("_kept"), F.count(own).alias("_keeps"),
+    )
     out = cands.select("list_id", "qid").join(per, ["list_id", "qid"], "left").join(F.broadcast(want), "list_id")
     jac = lambda a, b: F.coalesce(F.size(F.array_intersect(a, b)) / F.size(F.array_union(a, b)), F.lit(0.0))
+    last, none = F.col("k") + 1, F.lit(0)
+    lost = last * (F.col("k") - F.coalesce("_keeps", none)) - (F.col("k") * last / 2 - F.coalesce("_kept", none))
+    footrule = F.coalesce("_moved", none) + last * F.coalesce("_news", none) - F.coalesce("_new", none) + lost
     ok = F.coalesce(F.col("hits") == F.col("k"), F.lit(False))
     if tie_mode == "set":
         ok = ok & F.coalesce(F.size(F.array_intersect("ges", "es")) == F.size("es"), F.lit(False))
-    return out.select("list_id", "qid", ok.alias("valid"), jac("ges", "es").alias("j_entity"), jac("gvs", "vs").alias("j_value"), "l1")
+    scored = out.select("list_id", "qid", ok.alias("valid"), jac("ges", "es").alias("j_entity"), jac("gvs", "vs").alias("j_value"), "l1", "l2", footrule.cast("double").alias("footrule"))
+    return scored.withColumn("valid", F.coalesce(accept(scored, **limits), F.lit(False))) if limits else scored
 
 
-def run_batch(base: DataFrame, profile: RelationProfile, cands: DataFrame, ranked: DataFrame, crits: list[Criterion], tie_mode: str = "entity") -> DataFrame:
-    return verdicts(results(base, profile, cands, ranked, crits), cands, ranked, tie_mode)
+def run_batch(base: DataFrame, profile: RelationProfile, cands: DataFrame, ranked: DataFrame, crits: list[Criterion], tie_mode: str = "entity", limits: dict[str, float] | None = None) -> DataFrame:
+    return verdicts(results(base, profile, cands, ranked, crits), cands, ranked, tie_mode, limits)
 
 
 def intruders(base: DataFrame, profile: RelationProfile, cands: DataFrame, ranked: DataFrame, crits: list[Criterion]) -> DataFrame:
-    """list_id, qid, intruders: entities outside the list that beat its last score. On full support a candidate that
-    matches there is valid just if it has none."""
-    fid = F.xxhash64(F.array_sort(F.transform("atoms", lambda a: F.concat(a["attr"], F.lit(SEP), a["val"]))))
-    named = cands.select("list_id", "qid", "atoms", "crit_id").withColumn("_fid", fid)
-    mine = [(i, crits[i]) for i in sorted({r[0] for r in named.select("crit_id").distinct().collect()})]
-    measures = sorted({x for _, c in mine for x in (c.a, c.b) if x})
-    rows = matched_rows(base, profile, named, measures)
-    per = rows.groupBy("_fid", "entity").agg(*[(F.max(c.row_value()).cast("double") if c.agg == "none" else c.aggregate()).alias(f"c{i}") for i, c in mine])
-    pairs = F.array(*[F.struct(F.lit(i).alias("crit_id"), F.col(f"c{i}").alias("value")) for i, _ in mine])
+    """list_id, qid, intruders: entities outside the list that come before its last row, in the list's direction. On full
+    support a candidate that matches there is valid just if it has none."""
+    named = keyed(cands).select("list_id", "qid", "atoms", "anchor", "crit_id", "_fid")
+    want = wanted(named, crits)
+    if not want.crits:
+        return cands.select("list_id", "qid", F.lit(0).cast("long").alias("intruders"))
+    rows = matched_rows(base, profile, named, want)
+    both = lambda c: (F.max(c.row_value()).cast("double"), F.min(c.row_value()).cast("double")) if c.agg == "none" else (c.aggregate(), c.aggregate())
+    per = rows.groupBy("_fid", "entity").agg(*[x.alias(f"{side}{i}") for i, c in want.crits for side, x in zip("hl", both(c), strict=True)])
+    pairs = F.array(*[F.struct(F.lit(i).alias("crit_id"), F.col(f"h{i}").alias("high"), F.col(f"l{i}").alias("low")) for i, _ in want.crits])
     every = per.select("_fid", "entity", F.explode(pairs).alias("v")).select("_fid", "entity", "v.*")
-    last = ranked.groupBy("list_id").agg(F.min("score").alias("kth"), F.max_by("entity", F.struct(-F.col("score"), "entity")).alias("last_entity"))
-    keyed = named.select("list_id", "qid", "_fid", F.col("crit_id").alias("_c")).join(F.broadcast(last), "list_id")
-    met = every.join(F.broadcast(keyed), "_fid").where("crit_id = _c").where((F.col("value") > F.col("kth")) | ((F.col("value") == F.col("kth")) & (F.col("entity") < F.col("last_entity"))))
+    last = ranked.groupBy("list_id").agg(F.max_by("score", "rank").alias("kth"), F.max_by("entity", "rank").alias("last_entity"))
+    asked = named.select("list_id", "qid", "_fid", F.col("crit_id").alias("_c")).join(F.broadcast(last), "list_id").join(F.broadcast(summary(ranked).select("list_id", "descending")), "list_id")
+    value = F.when(F.col("descending"), F.col("high")).otherwise(F.col("low"))
+    ahead = F.when(F.col("descending"), value > F.col("kth")).otherwise(value < F.col("kth")) | ((value == F.col("kth")) & (F.col("entity") < F.col("last_entity")))
+    met = every.join(F.broadcast(asked), "_fid").where("crit_id = _c").where(ahead)
     out = met.join(F.broadcast(ranked.select("list_id", "entity")), ["list_id", "entity"], "left_anti").groupBy("list_id", "qid").agg(F.count("*").alias("intruders"))
-    return cands.select("list_id", "qid").join(out, ["list_id", "qid"], "left").withColumn("intruders", F.coalesce("intruders", F.lit(0)))
+    return cands.select("list_id", "qid").join(out, ["list_id", "qid"], "left").withColumn("intruders", F.coalesce("intruders", F.lit(0).cast("long")))
 
 
 def accept(scores: DataFrame, **limits: float) -> Column:
@@ -176,3 +242,23 @@ def smart(ordered: list[dict], execute, tau_entity: float = 0.5, tau_value: floa
             break
         waiting = later
     return trace
+
+
+TRACE = "list_id string, step int, pass int, qid int, action string, valid boolean"
+
+
+def replay(judged: DataFrame, tau_entity: float = 0.5, tau_value: float = 0.5, mode: str | int = "first") -> DataFrame:
+    """TRACE of result-driven validation over candidates whose verdicts are known (list_id, qid, position, atoms, crit_id,
+    valid, j_entity, j_value): what it would execute and put off. A list is one task's; its candidates are as many as
+    one batch of a list."""
+
+    def one(rows: pa.Table) -> pa.Table:
+        line = rows.sort_by("position").to_pylist()
+        known = {r["qid"]: (r["valid"], r["j_entity"], r["j_value"]) for r in line}
+        ordered = [{"qid": r["qid"], "atoms": [(a["attr"], a["val"]) for a in r["atoms"]], "crit_id": r["crit_id"]} for r in line]
+        trace = smart(ordered, lambda qids: {q: known[q] for q in qids}, tau_entity, tau_value, mode)
+        out = [(line[0]["list_id"], *r) for r in trace.rows]
+        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+
+    schema = to_arrow_schema(StructType.fromDDL(TRACE))
+    return judged.select("list_id", "qid", "position", "atoms", "crit_id", "valid", "j_entity", "j_value").groupBy("list_id").applyInArrow(one, TRACE)

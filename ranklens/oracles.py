@@ -96,7 +96,27 @@ class Sql:
             group = "" if c.agg == "none" else f" GROUP BY BM.filter, base.{e}"
             made.append(f"SELECT BM.filter, '{c.text}' AS criterion, base.{e} AS got, {agg_sql(c)} AS v FROM BM SEMI JOIN (SELECT * FROM {source} WHERE criterion = '{c.text}') q ON BM.filter = q.filter JOIN base ON BM.tkey = base.tkey{group}")
         self.parts["RS"] = f"RS AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY filter, criterion ORDER BY v DESC, got) AS rank FROM ({' UNION ALL '.join(made)})) WHERE rank <= {k})"
-        self.parts["VD"] = f"VD AS (SELECT {source}.filter, {source}.criterion, coalesce(h.hits, 0) = (SELECT count(*) FROM L) AS valid, coalesce(h.ge, 0) AS ge, coalesce(h.gn, 0) AS gn, h.l1 FROM {source} LEFT JOIN (SELECT RS.filter, RS.criterion, count(*) FILTER (WHERE got = entity AND {NEAR.format('v', 'score')}) AS hits, count(DISTINCT got) FILTER (WHERE got IN (SELECT entity FROM L)) AS ge, count(DISTINCT got) AS gn, sum(abs(v - score)) AS l1 FROM RS JOIN L USING (rank) GROUP BY 1, 2) h ON h.filter = {source}.filter AND h.criterion = {source}.criterion)"
+        self.parts["VD"] = f"VD AS (SELECT {source}.filter, {source}.criterion, coalesce(h.hits, 0) = (SELECT count(*) FROM L) AS valid, coalesce(h.ge, 0) AS ge, coalesce(h.gn, 0) AS gn, coalesce(h.vi, 0) AS vi, coalesce(h.vn, 0) AS vn, h.l1 FROM {source} LEFT JOIN (SELECT RS.filter, RS.criterion, count(*) FILTER (WHERE got = entity AND {NEAR.format('v', 'score')}) AS hits, count(DISTINCT got) FILTER (WHERE got IN (SELECT entity FROM L)) AS ge, count(DISTINCT got) AS gn, count(DISTINCT round(v, 6)) FILTER (WHERE round(v, 6) IN (SELECT round(score, 6) FROM L)) AS vi, count(DISTINCT round(v, 6)) AS vn, sum(abs(v - score)) AS l1 FROM RS JOIN L USING (rank) GROUP BY 1, 2) h ON h.filter = {source}.filter AND h.criterion = {source}.criterion)"
+        return self
+
+    def judged(self, k: int) -> Sql:
+        """JD: VD with the Jaccard index of entities and of values."""
+        self.parts["JD"] = f"JD AS (SELECT VD.*, ge / (gn + {k} - ge) AS je, coalesce(vi / nullif(vn + (SELECT count(DISTINCT round(score, 6)) FROM L) - vi, 0), 0) AS jv FROM VD)"
+        return self
+
+    def smart(self, passes: int = 6) -> Sql:
+        """SM: pass, position, executed of result-driven validation over P(position, atoms, criterion, valid, je, jv), by
+        passes unrolled: a pass executes all up to its first match, then what shares an atom with it and, once its
+        values show its criterion, that criterion only; it ends at the first valid query."""
+        made = []
+        for n in range(1, passes + 1):
+            line = "P" if n == 1 else f"(SELECT W{n - 1}.* FROM W{n - 1}, V{n - 1} WHERE v IS NULL AND position NOT IN (SELECT position FROM X{n - 1}))"
+            self.parts[f"W{n}"] = f"W{n} AS MATERIALIZED (SELECT * FROM {line})"
+            self.parts[f"F{n}"] = f"F{n} AS (SELECT position AS fp, atoms AS fa, criterion AS fc, jv > 0.5 AS ff FROM W{n} WHERE je >= 0.5 ORDER BY position LIMIT 1)"
+            self.parts[f"X{n}"] = f"X{n} AS MATERIALIZED (SELECT W{n}.* FROM W{n} LEFT JOIN F{n} ON true WHERE fp IS NULL OR position <= fp OR (list_has_any(atoms, fa) AND NOT (ff AND criterion <> fc)))"
+            self.parts[f"V{n}"] = f"V{n} AS MATERIALIZED (SELECT min(position) AS v FROM X{n} WHERE valid)"
+            made.append(f"SELECT {n} AS pass, position, position IN (SELECT position FROM X{n}) AS executed, valid FROM W{n}, V{n} WHERE v IS NULL OR position <= v")
+        self.parts["SM"] = "SM AS (" + " UNION ALL ".join(made) + ")"
         return self
 
     def select(self, text: str, **more: str) -> str:

@@ -13,10 +13,10 @@ from ranklens.operators import filters as flt
 from ranklens.operators import support as sup
 from ranklens.oracles import BASE, Sql, agg_sql, spec_sql, workload
 from ranklens.plans.candidates import assemble
-from ranklens.plans.discover import Config, discover
+from ranklens.plans.discover import Config, discover, search
 from ranklens.plans.workloads import EVENT_WORKLOADS, WORKLOADS
 from ranklens.sources.ranked import Criterion, Spec, from_rows, make_list
-from ranklens.sources.relations import EVENTS, SALES, events_wide, sales_wide
+from ranklens.sources.relations import EVENTS, SALES, events_wide, sales_base, sales_wide
 from ranklens.sources.session import cut
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -35,7 +35,7 @@ def register(name: str, sql: str | None = None):
 
 
 def base_of(spark, sf_dir, name):
-    return (events_wide(spark, sf_dir), EVENTS, EVENT_WORKLOADS[name]) if name in EVENT_WORKLOADS else (sales_wide(spark, sf_dir), SALES, WORKLOADS[name])
+    return (events_wide(spark, sf_dir), EVENTS, EVENT_WORKLOADS[name]) if name in EVENT_WORKLOADS else (sales_base(spark, sf_dir), SALES, WORKLOADS[name])
 
 
 def setting(spark, sf_dir, name, k):
@@ -80,12 +80,12 @@ _ASC = Spec(WORKLOADS["WL2"].where, Criterion("min", "o_totalprice"), descending
 
 @register("ranked_list_asc", Sql(_ASC, 10).select("SELECT rank::INT AS rank, entity, round(score, 4) AS score FROM L"))
 def _(spark, d):
-    return make_list(sales_wide(spark, d), "c_name", _ASC, 10).select("rank", "entity", r4("score"))
+    return make_list(sales_base(spark, d), "c_name", _ASC, 10).select("rank", "entity", r4("score"))
 
 
 @register("query_selectivity", "WITH " + BASE + " " + " UNION ALL ".join(f"SELECT '{n}' AS workload, round(avg(({' AND '.join(f'{a} = ' + chr(39) + v + chr(39) for a, v in s.where)})::INT), 6) AS selectivity FROM base" for n, s in WORKLOADS.items()))
 def _(spark, d):
-    base = sales_wide(spark, d)
+    base = sales_base(spark, d)
     one = base.agg(*[F.avg(s.condition().cast("double")).alias(n) for n, s in WORKLOADS.items()]).withColumn("_", F.lit(1))
     return one.unpivot(["_"], list(WORKLOADS), "workload", "selectivity").select("workload", F.round("selectivity", 6).alias("selectivity"))
 
@@ -153,7 +153,7 @@ def _(spark, d):
 
 
 def _many_lists(spark, d, ks=(5, 10, 20)):
-    base = sales_wide(spark, d)
+    base = sales_base(spark, d)
     lists = None
     for k in ks:
         one = make_list(base, "c_name", WORKLOADS["WL1"], k, f"k{k:03d}")
@@ -184,27 +184,27 @@ _HIST = "HG AS MATERIALIZED (SELECT measure, cell, mn + cell * w AS lo, mn + (ce
 
 @register("top_entries", f"WITH {BASE}, {_LONG}, {_TOP} SELECT measure, pos::INT AS pos, entity, value FROM TE WHERE pos <= 100")
 def _(spark, d):
-    return catalog.top_entries(sales_wide(spark, d), SALES, 100)
+    return catalog.top_entries(sales_base(spark, d), SALES, 100)
 
 
 @register("histogram_cells", f"WITH {BASE}, {_LONG}, {_HIST.format(c=100)} SELECT measure, cell::INT AS cell, freq::BIGINT AS freq FROM HG")
 def _(spark, d):
-    return catalog.histograms(sales_wide(spark, d), SALES, 100).select("measure", "cell", "freq")
+    return catalog.histograms(sales_base(spark, d), SALES, 100).select("measure", "cell", "freq")
 
 
 @register("column_stats", f"WITH {BASE}, {_LONG} SELECT measure, min(value) AS min_value, max(value) AS max_value, count(DISTINCT value)::BIGINT AS ndv FROM ML GROUP BY 1")
 def _(spark, d):
-    return catalog.column_stats(sales_wide(spark, d), SALES, approx=False)
+    return catalog.column_stats(sales_base(spark, d), SALES, approx=False)
 
 
 @register("predicate_cardinality", "WITH " + BASE + " " + " UNION ALL ".join(f"SELECT '{c}' AS attr, count(DISTINCT {c})::BIGINT AS ndv FROM base" for c in SALES.predicates))
 def _(spark, d):
-    return catalog.predicate_cardinality(sales_wide(spark, d), SALES)
+    return catalog.predicate_cardinality(sales_base(spark, d), SALES)
 
 
 @register("approx_ndv")
 def _(spark, d):
-    return catalog.predicate_cardinality(sales_wide(spark, d), SALES, approx=True)
+    return catalog.predicate_cardinality(sales_base(spark, d), SALES, approx=True)
 
 
 # --- ranking
@@ -271,13 +271,11 @@ for _kind, (_wl, _c) in CRITERIA_RUNS.items():
 
 @register("criteria_fallback", workload("WL7", 10).mined(sizes=2).matched(ranking.criteria(SALES.measures, ("max", "sum"))).select("SELECT filter, criterion FROM CM"))
 def _(spark, d):
-    from ranklens.plans.discover import proposed_matches
-
     base, profile, ranked, support = setting(spark, d, "WL7", 10)
     mined = cut(flt.mine_filters(support, profile, max_size=2, plan="expand"))
     groups = cut(flt.group_footprints(mined))
     crits = ranking.criteria(profile.measures, ("max", "sum"))
-    got = proposed_matches(support, profile, groups, mined, ranked, crits, catalog.build(base, profile)).distinct()
+    got = search(support, profile, groups, mined, ranked, crits, catalog.build(base, profile))
     return assemble(mined, groups, got, crits, profile.entity).select("filter", "criterion")
 
 
@@ -295,9 +293,8 @@ def _(spark, d):
 def _discover_query(name, k, kinds, config=None, stats=False):
     def f(spark, d):
         base, profile, spec = base_of(spark, d, name)
-        base = base if name in EVENT_WORKLOADS else cut(base)
         ranked = make_list(base, profile.entity, spec, k, name)
-        found = discover(base, ranked, profile, config or Config(kinds=kinds, plan="expand"), catalog.build(base, profile) if stats else None).found
+        found = discover(base, ranked, profile, config or Config(kinds=kinds), catalog.build(base, profile) if stats else None).found
         return found.select("filter", "criterion", "size")
 
     return f
@@ -315,17 +312,16 @@ for _name, _wl, _k, _kinds in [
 ]:
     register(_name, _discover_sql(_wl, _k, _kinds))(_discover_query(_wl, _k, _kinds))
 register("discover_with_catalog", _discover_sql("WL1", 10, ("max", "sum")))(_discover_query("WL1", 10, ("max", "sum"), stats=True))
-register("discover_intruder", _discover_sql("WL1", 5, ("max",)))(_discover_query("WL1", 5, ("max",), Config(kinds=("max",), plan="expand", strategy="intruder")))
-register("discover_ungrouped", _discover_sql("WL1", 10, ("max",)))(_discover_query("WL1", 10, ("max",), Config(kinds=("max",), plan="expand", group_footprints=False)))
+register("discover_intruder", _discover_sql("WL1", 5, ("max",)))(_discover_query("WL1", 5, ("max",), Config(kinds=("max",), strategy="intruder")))
+register("discover_ungrouped", _discover_sql("WL1", 10, ("max",)))(_discover_query("WL1", 10, ("max",), Config(kinds=("max",), group_footprints=False)))
 
 
 # --- validation
 
 def _found(spark, d, name="WL1", k=5, kinds=("max",), **more):
     base, profile, spec = base_of(spark, d, name)
-    base = cut(base)
     ranked = make_list(base, profile.entity, spec, k, name)
-    return base, profile, ranked, discover(base, ranked, profile, Config(kinds=kinds, plan="expand", **more))
+    return base, profile, ranked, discover(base, ranked, profile, Config(kinds=kinds, **more))
 
 
 def _checked(name="WL1", k=5, kinds=("max",)):
@@ -386,7 +382,7 @@ _FEW = SALES.only(("p_type", "c_r_name", "l_returnflag"))
 
 @register("exhaustive_queries", Sql(WORKLOADS["WL2"], 5, _FEW).support("(SELECT *, 0 AS epos, 1 AS m FROM base)").mined("1", 2).select("SELECT filter, 'max(o_totalprice)' AS criterion, size FROM (SELECT filter, any_value(size) AS size, count(*) FILTER (WHERE got = entity AND v = score) AS hits FROM (SELECT FR.filter, any_value(FR.size) AS size, c_name AS got, max(o_totalprice)::DOUBLE AS v, row_number() OVER (PARTITION BY FR.filter ORDER BY max(o_totalprice) DESC, c_name) AS rank FROM FR JOIN base USING (tkey) GROUP BY FR.filter, c_name) JOIN L USING (rank) GROUP BY filter) WHERE hits = 5"))
 def _(spark, d):
-    base = cut(sales_wide(spark, d))
+    base = sales_base(spark, d)
     ranked = make_list(base, "c_name", WORKLOADS["WL2"], 5)
     return baselines.enumerate_all(base, ranked, _FEW, [Criterion("max", "o_totalprice"), Criterion("sum", "l_quantity")], 2).select("filter", "criterion", "size")
 
@@ -514,17 +510,17 @@ def _hit(seed, rate):
 
 @register("variation_update", Sql().select(_COUNTED.format(f"(SELECT * REPLACE (CASE WHEN {_hit(2, 0.1)} THEN 'CHANGED' ELSE p_type END AS p_type) FROM base)")))
 def _(spark, d):
-    return _counted(variation.update(sales_wide(spark, d), "p_type", 0.1))
+    return _counted(variation.update(sales_base(spark, d), "p_type", 0.1))
 
 
 @register("variation_delete", Sql().select(_COUNTED.format(f"(SELECT * FROM base WHERE NOT {_hit(1, 0.1)})")))
 def _(spark, d):
-    return _counted(variation.delete(sales_wide(spark, d), 0.1))
+    return _counted(variation.delete(sales_base(spark, d), 0.1))
 
 
 @register("variation_insert", Sql().select(_COUNTED.format(f"(SELECT p_type, l_extendedprice FROM base UNION ALL SELECT p_type, (l_extendedprice * 2)::DECIMAL(12,2) FROM base WHERE {_hit(3, 0.05)})")))
 def _(spark, d):
-    return _counted(variation.insert(sales_wide(spark, d), 0.05, SALES))
+    return _counted(variation.insert(sales_base(spark, d), 0.05, SALES))
 
 
 @register("amplified_rows", workload("WL2", 5).select("SELECT tkey, greatest(0, round(sqrt(-2 * ln((" + _LOT.format("tkey", 11) + " + 0.5) / 4294967296.0)) * cos(2 * pi() * ((" + _LOT.format("tkey", 12) + " + 0.5) / 4294967296.0)) * 5 + 20))::BIGINT + 1 AS copies FROM S"))
@@ -550,7 +546,7 @@ def _(spark, d):
 
 def _state_lists(spark, d):
     """The same query on the base and on a state without a tenth of its rows."""
-    base = cut(sales_wide(spark, d))
+    base = sales_base(spark, d)
     one = make_list(base, "c_name", WORKLOADS["WL1"], 20, "WL1").withColumnRenamed("list_id", "id")
     two = make_list(variation.delete(base, 0.1), "c_name", WORKLOADS["WL1"], 20, "WL1").withColumnRenamed("list_id", "id")
     return one, two
@@ -577,7 +573,7 @@ def _(spark, d):
 @register("discovery_rate", "SELECT 1.0::DOUBLE AS discovery_rate, 3::BIGINT AS lists")
 def _(spark, d):
     base, lists = _many_lists(spark, d)
-    got = discover(cut(base), lists, SALES, Config(kinds=("max",), plan="expand"))
+    got = discover(base, lists, SALES, Config(kinds=("max",), plan="expand"))
     return measures.discovery_rate(got.verdicts, lists)
 
 
@@ -587,22 +583,16 @@ def _(spark, d):
     return measures.false_pos_neg(got.candidates.select("list_id", "sql"), got.found.select("list_id", "sql")).drop("list_id")
 
 
-_FACTORS = [("max", 1, 5, 20.6, 24.6), ("max", 2, 5, 33.1, 69.8), ("max", 3, 5, 59.4, 121.0), ("sum", 2, 5, 100.9, 1379.0), ("sum", 3, 5, 199.0, 2510.6), ("sum", 2, 10, 47.4, 958.4), ("sum", 3, 10, 133.8, 982.4)]
-
-
-@register("improvement_factors", "SELECT kind, size, percent, round(ranked / smart, 1) AS factor FROM (VALUES " + ", ".join(f"('{a}', {b}, {c}, {x}::DOUBLE, {y}::DOUBLE)" for a, b, c, x, y in _FACTORS) + ") t(kind, size, percent, smart, ranked)")
-def _(spark, d):
-    return spark.createDataFrame(_FACTORS, "kind string, size int, percent int, smart double, ranked double").select("kind", "size", "percent", F.round(F.col("ranked") / F.col("smart"), 1).alias("factor"))
 
 
 def queries() -> dict[str, Query]:
-    from ranklens import registry_ops  # noqa: F401
+    from ranklens import registry_ops, registry_study  # noqa: F401
 
     return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    from ranklens import registry_ops  # noqa: F401
+    from ranklens import registry_ops, registry_study  # noqa: F401
 
     return dict(ORACLES)
 

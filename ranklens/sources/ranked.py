@@ -8,6 +8,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ranklens.sources.session import literal
+
 LIST_SCHEMA = "list_id string, rank int, entity string, score double"
 
 
@@ -75,7 +77,7 @@ def make_list(base: DataFrame, entity: str, spec: Spec, k: int, list_id: str = "
 
 
 def from_rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
-    return spark.createDataFrame([(str(a), int(b), str(c), float(d)) for a, b, c, d in rows], LIST_SCHEMA)
+    return literal(spark, [(str(a), int(b), str(c), float(d)) for a, b, c, d in rows], LIST_SCHEMA)
 
 
 def read_list(spark: SparkSession, path: str, fmt: str = "csv") -> DataFrame:

@@ -8,6 +8,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ranklens.sources.session import shared_folder
+
 
 @dataclass(frozen=True)
 class RelationProfile:
@@ -96,6 +98,23 @@ def events_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+_BASES: dict[tuple[str, str], str] = {}
+
+
+def sales_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """sales_wide joined once for an application and stored by entity: what every discovery over it scans.
+
+    Row groups' least and greatest entities stand in for an index, so that a list's support reads few of them, and
+    columns and atoms of lists and candidates reach the scan."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _BASES:
+        path = shared_folder(spark, "sales")
+        wide = sales_wide(spark, sf_dir)
+        wide.repartitionByRange(SALES.entity).sortWithinPartitions(SALES.entity).write.option("parquet.block.size", 32 << 20).parquet(path)
+        _BASES[key] = path
+    return spark.read.parquet(_BASES[key])
+
+
 def write_clustered(base: DataFrame, entity: str, path: str, files: int = 8) -> DataFrame:
     """base by entity in Parquet: row groups' least and greatest entities stand in for an index."""
     base.repartitionByRange(files, entity).sortWithinPartitions(entity).write.mode("overwrite").parquet(path)

@@ -7,7 +7,10 @@ import tempfile
 import uuid
 import zipfile
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 _SHIPPED: set[str] = set()
 
@@ -43,6 +46,13 @@ def shared_folder(spark: SparkSession, name: str) -> str:
     return f"{shared_root(spark).rstrip('/')}/ranklens/{name}-{uuid.uuid4().hex}"
 
 
+def literal(spark: SparkSession, rows: list[tuple], ddl: str) -> DataFrame:
+    """Few rows that the driver has, as a local relation: the optimizer sees them, and no job reads them."""
+    schema = to_arrow_schema(StructType.fromDDL(ddl))
+    columns = list(zip(*rows, strict=True)) if rows else [()] * len(schema)
+    return spark.createDataFrame(pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema))
+
+
 def cut(df: DataFrame) -> DataFrame:
     """df materialised in the shared folder, with its lineage cut."""
     shared_root(df.sparkSession)
