@@ -19,7 +19,7 @@ from ranklens.sources.session import literal, shared_folder
 
 #: Amplification (mean and deviation of added rows for each row), list length, rates.
 GROWTH, K, RATES = (4.0, 1.0), 10, (0.05, 0.10, 0.20, 0.30, 1.0)
-STUDY = SALES.only(("c_mktsegment", "c_r_name", "p_type", "p_brand", "l_returnflag", "o_year"), ("l_quantity", "l_extendedprice", "o_totalprice"))
+STUDY = SALES.only(("c_mktsegment", "c_r_name", "p_type", "p_brand", "l_returnflag", "o_year"), ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "p_size"))
 _MEDIUM, _AMERICA, _RETURNED, _SMALL, _BUILDING = ("p_type", "MEDIUM"), ("c_r_name", "AMERICA"), ("l_returnflag", "R"), ("p_type", "SMALL"), ("c_mktsegment", "BUILDING")
 _MAX, _PAIR = Criterion("max", "o_totalprice"), Criterion("sum", "l_quantity", "l_extendedprice", "+")
 #: Hidden queries by criterion type and filter size.

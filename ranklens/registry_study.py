@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ranklens.operators import ranking
 from ranklens.operators.uncertainty import coverage_for
-from ranklens.oracles import BASE, MONEY, Sql, agg_sql
+from ranklens.oracles import BASE, MONEY, Sql
 from ranklens.plans.study import GROWTH, QUERIES, RATES, STUDY, K, run_study
 from ranklens.registry import register
 from ranklens.sources.session import literal
@@ -42,10 +42,19 @@ def case_sql(kind: str, size: int, rate: float, seed: int = 42) -> str:
     sql.parts["PT"] = "PT AS (SELECT filter, exp(sum(-ln(ndv))) AS p FROM (SELECT filter, unnest(atoms, recursive := true) FROM FL) JOIN ND USING (attr) GROUP BY 1)"
     sql.parts["RK"] = "RK AS MATERIALIZED (SELECT PT.filter, 1 - coalesce(product(1 - pow(1 - p, unseen)) FILTER (WHERE f.epos IS NULL), 1) AS risk FROM PT CROSS JOIN CN LEFT JOIN (SELECT DISTINCT filter, epos FROM FR) f ON f.filter = PT.filter AND f.epos = CN.epos GROUP BY 1)"
     crits = ranking.criteria(STUDY.measures, (kind,))
+    # One aggregate of all measures for each filter and entity; pairs are put together from it.
+    one = "max" if kind == "max" else "sum"
+    parts = ", ".join(f"{one}({m}) AS a_{m}" for m in STUDY.measures)
+    value = lambda c: f"(a_{c.a}{' + a_' + c.b if c.b else ''})::DOUBLE"
     factor = "1.0" if kind == "max" else "factor"
-    made = [f"SELECT filter, '{c.text}' AS criterion, (SELECT sum(abs(score)) FROM L) + sum(abs(v * {factor} - score) - abs(score)) AS dist FROM (SELECT f.filter, f.epos, {agg_sql(c)} AS v FROM FR f SEMI JOIN FL ON f.filter = FL.filter JOIN SP s ON s.tkey = f.tkey GROUP BY 1, 2) JOIN E USING (epos) JOIN L USING (entity) JOIN CN USING (epos) GROUP BY 1" for c in crits]
+    sql.parts["SA"] = f"SA AS MATERIALIZED (SELECT f.filter, f.epos, {parts} FROM FR f SEMI JOIN FL ON f.filter = FL.filter JOIN SP s ON s.tkey = f.tkey GROUP BY 1, 2)"
+    made = [f"SELECT filter, '{c.text}' AS criterion, (SELECT sum(abs(score)) FROM L) + sum(abs({value(c)} * {factor} - score) - abs(score)) AS dist FROM SA JOIN E USING (epos) JOIN L USING (entity) JOIN CN USING (epos) GROUP BY 1" for c in crits]
     sql.parts["CA"] = "CA AS MATERIALIZED (SELECT * FROM (" + " UNION ALL ".join(made) + ")" + (" WHERE round(dist, 4) = 0" if rate >= 1 else "") + ")"
     sql.validated(crits, "CA", K).judged(K)
+    sql.parts["BG"] = f"BG AS MATERIALIZED (SELECT BM.filter, base.c_name AS got, {parts} FROM BM JOIN base ON BM.tkey = base.tkey GROUP BY 1, 2)"
+    made = [f"SELECT BG.filter, '{c.text}' AS criterion, got, {value(c)} AS v FROM BG SEMI JOIN (SELECT * FROM CA WHERE criterion = '{c.text}') q ON BG.filter = q.filter" for c in crits]
+    sql.parts["RS"] = f"RS AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY filter, criterion ORDER BY v DESC, got) AS rank FROM ({' UNION ALL '.join(made)})) WHERE rank <= {K})"
+    sql.parts |= {n: sql.parts.pop(n) for n in ("RS", "VD", "JD")}  # after what they read
     text = f"'SELECT c_name, ' || criterion || ' AS score FROM base WHERE ' || filter || ' GROUP BY c_name ORDER BY score DESC, c_name LIMIT {K}'"
     sql.parts["P"] = (
         f"P AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY round((1 - risk) * (1 - nd), 9) DESC, round(dist, 4), size, {text}) AS position FROM "
@@ -79,19 +88,19 @@ for _name, _kind in {"study_max": "max", "study_sum_add": "sum+"}.items():
     register(_name, study_sql(_kind))(lambda spark, d, kind=_kind: kept_study(spark, d, kind))
 
 
-@register("study_discovery_rate", f"SELECT kind, size, percent, avg(found)::DOUBLE AS discovery_rate FROM ({study_sql('sum+')}) GROUP BY ALL")
+@register("study_discovery_rate", f"SELECT kind, size, percent, avg(found)::DOUBLE AS discovery_rate FROM ({study_sql('sum+', rates=(0.05, 0.3))}) GROUP BY ALL")
 def _(spark, d):
-    return kept_study(spark, d, "sum+").groupBy("kind", "size", "percent").agg(F.avg("found").alias("discovery_rate"))
+    return kept_study(spark, d, "sum+").where("percent in (5, 30)").groupBy("kind", "size", "percent").agg(F.avg("found").alias("discovery_rate"))
 
 
-@register("study_filters", f"SELECT size, percent, filters FROM ({study_sql('max')})")
+@register("study_filters", f"SELECT size, percent, filters FROM ({study_sql('max', sizes=(1, 3))})")
 def _(spark, d):
-    return kept_study(spark, d, "max").select("size", "percent", "filters")
+    return kept_study(spark, d, "max").where("size <> 2").select("size", "percent", "filters")
 
 
-@register("improvement_factors", f"SELECT kind, size, percent, round(ranked / smart, 4) AS ranked_by_smart, round(unordered / smart, 4) AS unordered_by_smart FROM ({study_sql('sum+')}) WHERE smart > 0")
+@register("improvement_factors", f"SELECT kind, size, percent, round(ranked / smart, 4) AS ranked_by_smart, round(unordered / smart, 4) AS unordered_by_smart FROM ({study_sql('sum+', rates=(0.1,))}) WHERE smart > 0")
 def _(spark, d):
-    got = kept_study(spark, d, "sum+").where("smart > 0")
+    got = kept_study(spark, d, "sum+").where("smart > 0 and percent = 10")
     return got.select("kind", "size", "percent", F.round(F.col("ranked") / F.col("smart"), 4).alias("ranked_by_smart"), F.round(F.col("unordered") / F.col("smart"), 4).alias("unordered_by_smart"))
 
 
