@@ -104,19 +104,20 @@ class Sql:
         self.parts["JD"] = f"JD AS (SELECT VD.*, ge / (gn + {k} - ge) AS je, coalesce(vi / nullif(vn + (SELECT count(DISTINCT round(score, 6)) FROM L) - vi, 0), 0) AS jv FROM VD)"
         return self
 
-    def smart(self, passes: int = 6) -> Sql:
+    def smart(self, tau: float = 0.5, passes: int = 6, name: str = "SM") -> Sql:
         """SM: pass, position, executed of result-driven validation over P(position, atoms, criterion, valid, je, jv), by
         passes unrolled: a pass executes all up to its first match, then what shares an atom with it and, once its
         values show its criterion, that criterion only; it ends at the first valid query."""
         made = []
         for n in range(1, passes + 1):
-            line = "P" if n == 1 else f"(SELECT W{n - 1}.* FROM W{n - 1}, V{n - 1} WHERE v IS NULL AND position NOT IN (SELECT position FROM X{n - 1}))"
-            self.parts[f"W{n}"] = f"W{n} AS MATERIALIZED (SELECT * FROM {line})"
-            self.parts[f"F{n}"] = f"F{n} AS (SELECT position AS fp, atoms AS fa, criterion AS fc, jv > 0.5 AS ff FROM W{n} WHERE je >= 0.5 ORDER BY position LIMIT 1)"
-            self.parts[f"X{n}"] = f"X{n} AS MATERIALIZED (SELECT W{n}.* FROM W{n} LEFT JOIN F{n} ON true WHERE fp IS NULL OR position <= fp OR (list_has_any(atoms, fa) AND NOT (ff AND criterion <> fc)))"
-            self.parts[f"V{n}"] = f"V{n} AS MATERIALIZED (SELECT min(position) AS v FROM X{n} WHERE valid)"
-            made.append(f"SELECT {n} AS pass, position, position IN (SELECT position FROM X{n}) AS executed, valid FROM W{n}, V{n} WHERE v IS NULL OR position <= v")
-        self.parts["SM"] = "SM AS (" + " UNION ALL ".join(made) + ")"
+            w, f, x, v = (f"{name}_{c}{n}" for c in "WFXV")
+            line = "P" if n == 1 else f"(SELECT w.* FROM {name}_W{n - 1} w, {name}_V{n - 1} WHERE v IS NULL AND position NOT IN (SELECT position FROM {name}_X{n - 1}))"
+            self.parts[w] = f"{w} AS MATERIALIZED (SELECT * FROM {line})"
+            self.parts[f] = f"{f} AS (SELECT position AS fp, atoms AS fa, criterion AS fc, jv > {tau} AS ff FROM {w} WHERE je >= {tau} ORDER BY position LIMIT 1)"
+            self.parts[x] = f"{x} AS MATERIALIZED (SELECT w.* FROM {w} w LEFT JOIN {f} ON true WHERE fp IS NULL OR position <= fp OR (list_has_any(atoms, fa) AND NOT (ff AND criterion <> fc)))"
+            self.parts[v] = f"{v} AS MATERIALIZED (SELECT min(position) AS v FROM {x} WHERE valid)"
+            made.append(f"SELECT {n} AS pass, position, position IN (SELECT position FROM {x}) AS executed, valid FROM {w}, {v} WHERE v IS NULL OR position <= v")
+        self.parts[name] = f"{name} AS (" + " UNION ALL ".join(made) + ")"
         return self
 
     def select(self, text: str, **more: str) -> str:

@@ -18,7 +18,7 @@ from ranklens.sources.relations import SALES, RelationProfile, sales_base
 from ranklens.sources.session import literal, shared_folder
 
 #: Amplification (mean and deviation of added rows for each row), list length, rates.
-GROWTH, K, RATES = (4.0, 1.0), 10, (0.05, 0.10, 0.20, 0.30, 1.0)
+GROWTH, K, RATES, TAU_LOW = (4.0, 1.0), 10, (0.05, 0.10, 0.20, 0.30, 1.0), 0.05
 STUDY = SALES.only(("c_mktsegment", "c_r_name", "p_type", "p_brand", "l_returnflag", "o_year"), ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "p_size"))
 _MEDIUM, _AMERICA, _RETURNED, _SMALL, _BUILDING = ("p_type", "MEDIUM"), ("c_r_name", "AMERICA"), ("l_returnflag", "R"), ("p_type", "SMALL"), ("c_mktsegment", "BUILDING")
 _MAX, _PAIR = Criterion("max", "o_totalprice"), Criterion("sum", "l_quantity", "l_extendedprice", "+")
@@ -71,17 +71,19 @@ def run_cases(base: DataFrame, profile: RelationProfile, cases: list[Case], k: i
 
 
 def executions(found: Discovery, cases: list[Case]) -> DataFrame:
-    """kind, size, percent, seed, filters, candidates, valid, found, smart, ranked, unordered (expected, exactly)."""
+    """kind, size, percent, seed, filters, candidates, valid, found, smart (first match at half of the entities),
+    smart_any (at TAU_LOW, one shared entity of ten), ranked, unordered (expected, exactly)."""
     spark = found.candidates.sparkSession
     judged = found.candidates.join(found.verdicts.select("list_id", "qid", "valid", "j_entity", "j_value"), ["list_id", "qid"])
     per = judged.groupBy("list_id").agg(F.count("*").alias("candidates"), F.count_if("valid").alias("valid"))
-    smart = validate.replay(judged).where("action = 'execute'").groupBy("list_id").agg(F.count("*").alias("smart"))
+    runs = lambda tau, name: validate.replay(judged, tau, tau).where("action = 'execute'").groupBy("list_id").agg(F.count("*").alias(name))
+    smart = runs(0.5, "smart").join(runs(TAU_LOW, "smart_any"), "list_id")
     filters = found.filters.groupBy("list_id").agg(F.count("*").alias("filters"))
     named = literal(spark, [(c.list_id, c.kind, c.size, round(c.rate * 100), c.seed) for c in cases], "list_id string, kind string, size int, percent int, seed int")
     zero = lambda c: F.coalesce(c, F.lit(0).cast("long")).alias(c)
     met = named.join(filters, "list_id", "left").join(per, "list_id", "left").join(smart, "list_id", "left").join(validate.first_valid(judged).select("list_id", F.col("executions").alias("ranked")), "list_id", "left")
     return met.select(
-        "kind", "size", "percent", "seed", zero("filters"), zero("candidates"), zero("valid"), F.coalesce(F.col("valid") > 0, F.lit(False)).cast("int").alias("found"), zero("smart"), zero("ranked"),
+        "kind", "size", "percent", "seed", zero("filters"), zero("candidates"), zero("valid"), F.coalesce(F.col("valid") > 0, F.lit(False)).cast("int").alias("found"), zero("smart"), zero("smart_any"), zero("ranked"),
         F.round((F.coalesce("candidates", F.lit(0)) + 1) / (F.coalesce("valid", F.lit(0)) + 1), 4).alias("unordered"),
     )
 

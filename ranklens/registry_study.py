@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ranklens.operators import ranking
 from ranklens.operators.uncertainty import coverage_for
 from ranklens.oracles import BASE, MONEY, Sql
-from ranklens.plans.study import GROWTH, QUERIES, RATES, STUDY, K, run_study
+from ranklens.plans.study import GROWTH, QUERIES, RATES, STUDY, TAU_LOW, K, run_study
 from ranklens.registry import register
 from ranklens.sources.session import literal
 
@@ -60,10 +60,10 @@ def case_sql(kind: str, size: int, rate: float, seed: int = 42) -> str:
         f"P AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY round((1 - risk) * (1 - nd), 9) DESC, round(dist, 4), size, {text}) AS position FROM "
         "(SELECT JD.*, FL.size, FL.atoms, risk, dist, CASE WHEN max(dist) OVER () > 0 THEN dist / max(dist) OVER () ELSE 0 END AS nd FROM JD JOIN CA USING (filter, criterion) JOIN FL USING (filter) JOIN RK USING (filter)))"
     )
-    sql.smart()
+    sql.smart().smart(TAU_LOW, 10, "SO")
     return sql.select(
         f"SELECT '{kind}' AS kind, {size} AS size, {round(rate * 100)} AS percent, {seed} AS seed, (SELECT count(*) FROM FL)::BIGINT AS filters, count(*)::BIGINT AS candidates, count(*) FILTER (WHERE valid)::BIGINT AS valid, "
-        "(count(*) FILTER (WHERE valid) > 0)::INT AS found, (SELECT count(*) FROM SM WHERE executed)::BIGINT AS smart, coalesce(min(position) FILTER (WHERE valid), count(*))::BIGINT AS ranked, "
+        "(count(*) FILTER (WHERE valid) > 0)::INT AS found, (CASE WHEN count(*) FILTER (WHERE valid) = 0 THEN count(*) ELSE (SELECT count(*) FROM SM WHERE executed) END)::BIGINT AS smart, (CASE WHEN count(*) FILTER (WHERE valid) = 0 THEN count(*) ELSE (SELECT count(*) FROM SO WHERE executed) END)::BIGINT AS smart_any, coalesce(min(position) FILTER (WHERE valid), count(*))::BIGINT AS ranked, "
         "round((count(*) + 1) / (count(*) FILTER (WHERE valid) + 1), 4) AS unordered FROM P"
     )
 
@@ -98,10 +98,10 @@ def _(spark, d):
     return kept_study(spark, d, "max").where("size <> 2").select("size", "percent", "filters")
 
 
-@register("improvement_factors", f"SELECT kind, size, percent, round(ranked / smart, 4) AS ranked_by_smart, round(unordered / smart, 4) AS unordered_by_smart FROM ({study_sql('sum+', rates=(0.1,))}) WHERE smart > 0")
+@register("improvement_factors", f"SELECT kind, size, percent, round(ranked / smart_any, 4) AS ranked_by_smart_any, round(unordered / smart, 4) AS unordered_by_smart FROM ({study_sql('sum+', rates=(0.1,))}) WHERE smart > 0")
 def _(spark, d):
     got = kept_study(spark, d, "sum+").where("smart > 0 and percent = 10")
-    return got.select("kind", "size", "percent", F.round(F.col("ranked") / F.col("smart"), 4).alias("ranked_by_smart"), F.round(F.col("unordered") / F.col("smart"), 4).alias("unordered_by_smart"))
+    return got.select("kind", "size", "percent", F.round(F.col("ranked") / F.col("smart_any"), 4).alias("ranked_by_smart_any"), F.round(F.col("unordered") / F.col("smart"), 4).alias("unordered_by_smart"))
 
 
 _SEEDS = dict(sizes=(2,), rates=(0.05,), seeds=(1, 2, 3, 4, 5))
