@@ -34,3 +34,18 @@ def register(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION jaccard_of(a ARRAY<STRING>, b ARRAY<STRING>) RETURNS DOUBLE RETURN try_divide(size(array_intersect(a, b)), size(array_union(a, b)))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION miss_chance(p DOUBLE, unseen BIGINT) RETURNS DOUBLE RETURN exp(unseen * ln(1 - p))")
     spark.udtf.register("subsets_of", SubsetsOf)
+
+
+@F.pandas_udf(T.LongType())
+def inversions(a: pd.Series, b: pd.Series) -> int:
+    """Pairs of rows that a and b order differently (strictly), counted for each value of a against the smaller ones:
+    a sorted list of b and a binary search a row."""
+    from bisect import bisect_right, insort
+
+    rows = pd.DataFrame({"a": a, "b": b}).dropna().sort_values("a")
+    seen, total = [], 0
+    for _, same in rows.groupby("a", sort=True):
+        total += sum(len(seen) - bisect_right(seen, x) for x in same["b"])
+        for x in same["b"]:
+            insort(seen, x)
+    return total

@@ -43,6 +43,7 @@ class Sql:
 
     def __init__(self, spec: Spec | None = None, k: int = 5, profile: RelationProfile = SALES, base: str = BASE):
         self.profile, self.base, self.parts = profile, base, {"base": base}
+        self.way = "ASC" if spec is not None and not spec.descending else "DESC"
         if spec is not None:
             self.parts["L"] = f"L AS MATERIALIZED ({spec_sql(spec, k, profile.entity)})"
             self.parts["E"] = "E AS MATERIALIZED (SELECT entity, row_number() OVER (ORDER BY min(rank)) - 1 AS epos, count(*) OVER () AS m FROM L GROUP BY entity)"
@@ -75,7 +76,7 @@ class Sql:
         for c in crits:
             if c.agg == "none":
                 made.append(
-                    f"SELECT filter, '{c.text}' AS criterion FROM (SELECT filter, r, g, v FROM (SELECT f.filter, s.{self.profile.entity} AS g, ({c.a})::DOUBLE AS v, row_number() OVER (PARTITION BY f.filter ORDER BY {c.a} DESC, s.{self.profile.entity}) AS r FROM FR f SEMI JOIN FL ON f.filter = FL.filter JOIN S s ON s.tkey = f.tkey)) "
+                    f"SELECT filter, '{c.text}' AS criterion FROM (SELECT filter, r, g, v FROM (SELECT f.filter, s.{self.profile.entity} AS g, ({c.a})::DOUBLE AS v, row_number() OVER (PARTITION BY f.filter ORDER BY {c.a} {self.way}, s.{self.profile.entity}) AS r FROM FR f SEMI JOIN FL ON f.filter = FL.filter JOIN S s ON s.tkey = f.tkey)) "
                     f"JOIN L ON L.rank = r WHERE g = entity AND {NEAR.format('v', 'score')} GROUP BY filter HAVING count(*) = (SELECT count(*) FROM L)"
                 )
             else:
@@ -95,7 +96,7 @@ class Sql:
         for c in crits:
             group = "" if c.agg == "none" else f" GROUP BY BM.filter, base.{e}"
             made.append(f"SELECT BM.filter, '{c.text}' AS criterion, base.{e} AS got, {agg_sql(c)} AS v FROM BM SEMI JOIN (SELECT * FROM {source} WHERE criterion = '{c.text}') q ON BM.filter = q.filter JOIN base ON BM.tkey = base.tkey{group}")
-        self.parts["RS"] = f"RS AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY filter, criterion ORDER BY v DESC, got) AS rank FROM ({' UNION ALL '.join(made)})) WHERE rank <= {k})"
+        self.parts["RS"] = f"RS AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY filter, criterion ORDER BY v {self.way}, got) AS rank FROM ({' UNION ALL '.join(made)})) WHERE rank <= {k})"
         self.parts["VD"] = f"VD AS (SELECT {source}.filter, {source}.criterion, coalesce(h.hits, 0) = (SELECT count(*) FROM L) AS valid, coalesce(h.ge, 0) AS ge, coalesce(h.gn, 0) AS gn, coalesce(h.vi, 0) AS vi, coalesce(h.vn, 0) AS vn, h.l1 FROM {source} LEFT JOIN (SELECT RS.filter, RS.criterion, count(*) FILTER (WHERE got = entity AND {NEAR.format('v', 'score')}) AS hits, count(DISTINCT got) FILTER (WHERE got IN (SELECT entity FROM L)) AS ge, count(DISTINCT got) AS gn, count(DISTINCT round(v, 6)) FILTER (WHERE round(v, 6) IN (SELECT round(score, 6) FROM L)) AS vi, count(DISTINCT round(v, 6)) AS vn, sum(abs(v - score)) AS l1 FROM RS JOIN L USING (rank) GROUP BY 1, 2) h ON h.filter = {source}.filter AND h.criterion = {source}.criterion)"
         return self
 

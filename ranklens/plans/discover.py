@@ -114,7 +114,11 @@ def find_candidates(base: DataFrame, ranked: DataFrame, profile: RelationProfile
         if found is not None:
             matches = local.matches_of(found).withColumn("distance", F.lit(0.0))
         elif partial:
-            seen = cut(uncertainty.entity_counts(counts, support))
+            if config.variation == "modified" and "_changed" in support.columns:  # changed rows are at hand, but can't be trusted
+                seen = support.groupBy("list_id", "epos").agg(F.count("*").alias("total"), F.count("*").alias("seen"), F.count_if("_changed").alias("unseen"))
+            else:
+                seen = uncertainty.entity_counts(counts, support)
+            seen = cut(seen)
             matches = ranking.score_on_support(support, profile, groups, mined, ranked, crits, seen, config.variation)
             whole = [i for i, r in rates.items() if r >= 1]
             if whole and not (config.approximate or config.accept):  # a full support gives exact matches only

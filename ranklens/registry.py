@@ -1,9 +1,11 @@
-"""Registered queries: every method, variant, baseline, measure and operator on the given tables, each with the SQL that
-gives the same rows where SQL can."""
+"""Registered queries of the methods, variants, baselines and measures on the given tables, each with the SQL that gives
+the same rows where SQL can. registry_ops, registry_study and registry_more add the operators around them, the sampling
+study, and the workloads of full supports, other directions, partial matches and changed states."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,9 +17,9 @@ from ranklens.oracles import BASE, Sql, agg_sql, spec_sql, workload
 from ranklens.plans.candidates import assemble
 from ranklens.plans.discover import Config, discover, search
 from ranklens.plans.workloads import EVENT_WORKLOADS, WORKLOADS
-from ranklens.sources.ranked import Criterion, Spec, from_rows, make_list
+from ranklens.sources.ranked import Criterion, Spec, make_list
 from ranklens.sources.relations import EVENTS, SALES, events_wide, sales_base, sales_wide
-from ranklens.sources.session import cut
+from ranklens.sources.session import cut, literal
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -248,7 +250,7 @@ def _hist(distance):
 
 
 register("histogram_rank", _plus(workload("WL1", 10), _LONG, _HIST.format(c=1000), _DRAW).select("SELECT measure, round(d, 3) AS distance, row_number() OVER (ORDER BY d, measure)::INT AS place, row_number() OVER (ORDER BY d, measure) <= greatest(1, ceil(count(*) OVER () * 0.3)) AS kept FROM (SELECT measure, sum(abs(value - score)) AS d FROM (SELECT measure, value, row_number() OVER (PARTITION BY measure ORDER BY value DESC) AS r FROM DR) JOIN (SELECT score, row_number() OVER (ORDER BY score DESC) AS r FROM L) USING (r) GROUP BY 1)"))(_hist("l1"))
-register("histogram_emd")(_hist("emd"))
+register("histogram_emd", _plus(workload("WL1", 10), _LONG, _HIST.format(c=1000), _DRAW).select("SELECT measure, round(d, 3) AS distance, row_number() OVER (ORDER BY d, measure)::INT AS place, row_number() OVER (ORDER BY d, measure) <= greatest(1, ceil(count(*) OVER () * 0.3)) AS kept FROM (SELECT measure, avg(abs(value - score)) AS d FROM (SELECT measure, value, floor((row_number() OVER (PARTITION BY measure ORDER BY value DESC) - 1) * (SELECT count(*) FROM L) / count(*) OVER (PARTITION BY measure)) + 1 AS r FROM DR) JOIN (SELECT score, row_number() OVER (ORDER BY score DESC) AS r FROM L) USING (r) GROUP BY 1)"))(_hist("emd"))
 
 CRITERIA_RUNS = {"max": ("WL1", "max"), "avg": ("WL5", "avg"), "sum": ("WL7", "sum"), "sum_add": ("WL4", "sum+"), "sum_mul": ("WL6", "sum*"), "none": ("WL8", "none")}
 
@@ -370,11 +372,18 @@ def _(spark, d):
     return validate.first_valid(line).select(F.col("executions").cast("long").alias("executions"))
 
 
-@register("smart_trace")
+def _trace_sql() -> str:
+    sql = _checked().judged(5)
+    sql.parts["P"] = "P AS MATERIALIZED (SELECT JD.*, FL.size, FL.atoms, row_number() OVER (ORDER BY size, 'SELECT c_name, ' || criterion || ' AS score FROM base WHERE ' || filter || ' GROUP BY c_name ORDER BY score DESC, c_name LIMIT 5') AS position FROM JD JOIN FL USING (filter))"
+    return sql.smart().select("SELECT row_number() OVER (ORDER BY pass, position)::INT AS step, pass, filter, criterion, executed FROM SM JOIN P USING (position)")
+
+
+@register("smart_trace", _trace_sql())
 def _(spark, d):
-    base, profile, ranked, got = _found(spark, d, strategy="smart", mode="first")
+    got = _found(spark, d, strategy="smart", mode="first")[3]
     rows = [(i, *row) for i, t in got.traces.items() for row in t.rows]
-    return spark.createDataFrame(rows, "list_id string, step int, pass int, qid int, action string, valid boolean")
+    steps = literal(spark, rows, "list_id string, step int, pass int, qid int, action string, valid boolean")
+    return steps.join(got.candidates.select("list_id", "qid", "filter", "criterion"), ["list_id", "qid"]).select("step", "pass", "filter", "criterion", (F.col("action") == "execute").alias("executed"))
 
 
 _FEW = SALES.only(("p_type", "c_r_name", "l_returnflag"))
@@ -490,11 +499,11 @@ def _(spark, d):
     return g.select("n", "k", F.round(p, 8).alias("pmf"))
 
 
-@register("coverage_schedule", "SELECT * FROM (VALUES (5, 5), (10, 6), (20, 7), (30, 8), (100, 10)) t(percent, entities)")
+@register("coverage_schedule", " UNION ALL ".join(f"SELECT {k} AS m, percent, greatest(1, ceil(round({k} * share, 9)))::INT AS entities FROM (VALUES (5, 0.5), (10, 0.6), (20, 0.7), (30, 0.8), (100, 1.0)) t(percent, share)" for k in (5, 10, 20)))
 def _(spark, d):
-    rows = spark.createDataFrame([(5,), (10,), (20,), (30,), (100,)], "percent int").collect()
-    out = [(r[0], spark.range(1).select(flt.need(F.lit(10), "schedule", r[0] / 100).cast("int")).first()[0]) for r in rows]
-    return spark.createDataFrame(out, "percent int, entities int")
+    sizes = _many_lists(spark, d)[1].groupBy("list_id").agg(F.count_distinct("entity").cast("int").alias("m"))
+    each = [sizes.select("m", F.lit(p).alias("percent"), flt.need(F.col("m"), "schedule", p / 100).cast("int").alias("entities")) for p in (5, 10, 20, 30, 100)]
+    return reduce(DataFrame.unionByName, each)
 
 
 _COUNTED = "SELECT p_type, count(*)::BIGINT AS n, sum(l_extendedprice)::DOUBLE AS total FROM {0} GROUP BY 1"
@@ -532,18 +541,6 @@ def _(spark, d):
 
 # --- measures on lists
 
-_PAIRS = [("x", 1, "a", 3.0), ("x", 2, "b", 2.0), ("x", 3, "c", 1.0)], [("x", 1, "b", 2.5), ("x", 2, "a", 2.0), ("x", 3, "d", 1.0)]
-
-
-def _two(spark):
-    return tuple(from_rows(spark, rows).withColumnRenamed("list_id", "id") for rows in _PAIRS)
-
-
-@register("jaccard_lists", "SELECT 'x' AS id, 0.5::DOUBLE AS jaccard")
-def _(spark, d):
-    return similarity.jaccard(*_two(spark))
-
-
 def _state_lists(spark, d):
     """The same query on the base and on a state without a tenth of its rows."""
     base = sales_base(spark, d)
@@ -555,6 +552,13 @@ def _state_lists(spark, d):
 _STATES = _plus(workload("WL1", 20), f"del AS (SELECT * FROM base WHERE NOT {_hit(1, 0.1)})", f"M AS ({spec_sql(WORKLOADS['WL1'], 20, 'c_name', 'del')})", "U AS (SELECT coalesce(L.entity, M.entity) AS entity, L.rank AS rw, M.rank AS rg, L.score AS sw, M.score AS sg FROM L FULL JOIN M ON L.entity = M.entity)")
 
 
+@register("jaccard_lists", _STATES.select("SELECT round(count(*) FILTER (WHERE rw IS NOT NULL AND rg IS NOT NULL) / count(*), 6) AS entities, round((SELECT count(DISTINCT L.score) FROM L JOIN M ON L.score = M.score) / (SELECT count(*) FROM (SELECT score FROM L UNION SELECT score FROM M)), 6) AS scores FROM U"))
+def _(spark, d):
+    one, two = _state_lists(spark, d)
+    by = lambda column: similarity.jaccard(one, two, column).select("id", F.round("jaccard", 6).alias("scores" if column == "score" else "entities"))
+    return by("entity").join(by("score"), "id").select("entities", "scores")
+
+
 @register("footrule_lists", _STATES.select("SELECT sum(abs(coalesce(rw, 21) - coalesce(rg, 21)))::BIGINT AS footrule FROM U"))
 def _(spark, d):
     return similarity.footrule(*_state_lists(spark, d)).select(F.col("footrule").cast("long").alias("footrule"))
@@ -570,29 +574,42 @@ def _(spark, d):
     return similarity.l1_l2(*_state_lists(spark, d)).select(r4("l1"), r4("l2"))
 
 
-@register("discovery_rate", "SELECT 1.0::DOUBLE AS discovery_rate, 3::BIGINT AS lists")
+_KS = (5, 10, 20)
+
+
+@register("discovery_rate", "SELECT avg(found)::DOUBLE AS discovery_rate, count(*)::BIGINT AS lists FROM (" + " UNION ALL ".join("SELECT * FROM (" + _checked("WL1", k).select("SELECT (count(*) FILTER (WHERE valid) > 0)::INT AS found FROM VD") + ")" for k in _KS) + ")")
 def _(spark, d):
-    base, lists = _many_lists(spark, d)
-    got = discover(base, lists, SALES, Config(kinds=("max",), plan="expand"))
+    base, lists = _many_lists(spark, d, _KS)
+    got = discover(base, lists, SALES, Config(kinds=("max",)))
     return measures.discovery_rate(got.verdicts, lists)
 
 
-@register("false_pos_neg", _checked().select("SELECT count(*) FILTER (WHERE NOT valid)::BIGINT AS false_positives, 0::BIGINT AS false_negatives FROM VD"))
-def _(spark, d):
-    got = _found(spark, d)[3]
-    return measures.false_pos_neg(got.candidates.select("list_id", "sql"), got.found.select("list_id", "sql")).drop("list_id")
+def _all_checked(name="WL1", k=5, kinds=("max",)):
+    """Verdicts of every covering filter with every criterion, and the candidates among them."""
+    sql = workload(name, k)
+    crits = ranking.criteria(sql.profile.measures, kinds)
+    sql.mined(sizes=2).matched(crits)
+    sql.parts["CA"] = "CA AS MATERIALIZED (SELECT filter, unnest([" + ", ".join(f"'{c.text}'" for c in crits) + "]) AS criterion FROM FL)"
+    return sql.validated(crits, "CA", k)
 
 
+@register("false_pos_neg", _all_checked().select("SELECT (SELECT count(*) FROM CM ANTI JOIN (SELECT * FROM VD WHERE valid) v ON v.filter = CM.filter AND v.criterion = CM.criterion)::BIGINT AS false_positives, (SELECT count(*) FROM (SELECT * FROM VD WHERE valid) v ANTI JOIN CM ON v.filter = CM.filter AND v.criterion = CM.criterion)::BIGINT AS false_negatives"))
+def _(spark, d):
+    base, profile, spec = base_of(spark, d, "WL1")
+    ranked = make_list(base, profile.entity, spec, 5, "WL1")
+    exact = discover(base, ranked, profile, Config(kinds=("max",), max_size=2))
+    every = discover(base, ranked, profile, Config(kinds=("max",), max_size=2, plan="expand", approximate=True))
+    return measures.false_pos_neg(exact.candidates.select("list_id", "sql"), every.found.select("list_id", "sql")).drop("list_id")
 
 
 def queries() -> dict[str, Query]:
-    from ranklens import registry_ops, registry_study  # noqa: F401
+    from ranklens import registry_more, registry_ops, registry_study  # noqa: F401
 
     return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    from ranklens import registry_ops, registry_study  # noqa: F401
+    from ranklens import registry_more, registry_ops, registry_study  # noqa: F401
 
     return dict(ORACLES)
 

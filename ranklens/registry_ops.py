@@ -13,9 +13,9 @@ from ranklens.operators import ranking, variation
 from ranklens.operators.measures import filters_by_size
 from ranklens.oracles import BASE, Sql, workload
 from ranklens.plans.workloads import WORKLOADS
-from ranklens.registry import _HIST, _LONG, _checked, _found, _many_lists, _plus, register, setting
+from ranklens.registry import _HIST, _LONG, _STATES, _checked, _found, _many_lists, _plus, _state_lists, register, setting
 from ranklens.sources.ranked import make_list
-from ranklens.sources.relations import SALES, load, sales_wide
+from ranklens.sources.relations import SALES, load, sales_base
 from ranklens.sources.session import cut
 from ranklens.streaming import stream
 
@@ -34,7 +34,7 @@ def _(spark, d):
 
 @register("op_atoms_filter", Sql().select("SELECT count(*)::BIGINT AS n, sum(l_quantity)::DOUBLE AS total FROM base WHERE p_type = 'MEDIUM' AND c_r_name = 'AMERICA'"))
 def _(spark, d):
-    return sales_wide(spark, d).where(flt.to_column([("p_type", "MEDIUM"), ("c_r_name", "AMERICA")])).agg(F.count("*").alias("n"), F.sum("l_quantity").cast("double").alias("total"))
+    return sales_base(spark, d).where(flt.to_column([("p_type", "MEDIUM"), ("c_r_name", "AMERICA")])).agg(F.count("*").alias("n"), F.sum("l_quantity").cast("double").alias("total"))
 
 
 @register("op_filters_misc", "SELECT p_brand, count(*)::BIGINT AS n FROM part WHERE (p_brand IN ('Brand#1', 'Brand#4', 'Brand#12') OR regexp_matches(p_type, '^S')) AND p_size BETWEEN 5 AND 20 AND p_name IS NOT NULL AND p_type IS NOT DISTINCT FROM p_type GROUP BY 1")
@@ -63,10 +63,11 @@ def _(spark, d):
     return flt.expand_rows(rows, 2).groupBy(F.size("atom_ids").alias("size")).agg(F.count("*").alias("n"))
 
 
-@register("op_udtf_subsets", "SELECT * FROM (VALUES ('a', 1), ('b', 1), ('c', 1), ('a,b', 2), ('a,c', 2), ('b,c', 2)) t(subset, size)")
+@register("op_udtf_subsets", "SELECT subset, size, count(*)::BIGINT AS n FROM (SELECT unnest([s, m, s || ',' || m]) AS subset, unnest([1, 1, 2]) AS size FROM (SELECT least(o_orderstatus, o_orderpriority) AS s, greatest(o_orderstatus, o_orderpriority) AS m FROM orders)) GROUP BY ALL")
 def _(spark, d):
     udfs.register(spark)
-    return spark.sql("SELECT subset, size FROM subsets_of('a,b,c', 2)")
+    load(spark, d, "orders", ["o_orderstatus", "o_orderpriority"]).createOrReplaceTempView("ranklens_atoms")
+    return spark.sql("SELECT subset, size, count(*) AS n FROM ranklens_atoms, LATERAL subsets_of(least(o_orderstatus, o_orderpriority) || ',' || greatest(o_orderstatus, o_orderpriority), 2) GROUP BY ALL")
 
 
 @register("op_uncovered_entities", workload("WL1", 10).mined("ceil(round(max(m) * 0.6, 9))", 1).select("SELECT FL.filter, count(*)::BIGINT AS uncovered FROM FL CROSS JOIN E ANTI JOIN (SELECT DISTINCT filter, epos FROM FR) c ON c.filter = FL.filter AND c.epos = E.epos GROUP BY 1"))
@@ -84,7 +85,7 @@ def _(spark, d):
 def _(spark, d):
     from ranklens.operators import catalog
 
-    hist = cut(catalog.histograms(sales_wide(spark, d), SALES, 50))
+    hist = cut(catalog.histograms(sales_base(spark, d), SALES, 50))
     drawn = ranking.histogram_draws(hist, 100)
     met = drawn.join(F.broadcast(hist), "measure").where("value > lo and value <= hi or (value = lo and lo = hi)")
     return met.groupBy("measure").agg(F.count("*").alias("draws"), F.count_distinct("cell").alias("cells"))
@@ -110,9 +111,10 @@ def _(spark, d):
 @register("op_exists_intruder", workload("WL1", 5).select("SELECT EXISTS (SELECT 1 FROM base WHERE p_type = 'MEDIUM' AND o_totalprice > (SELECT min(score) FROM L) AND c_name NOT IN (SELECT entity FROM L)) AS found"))
 def _(spark, d):
     base, _, ranked, _ = setting(spark, d, "WL1", 5)
-    kth = ranked.agg(F.min("score")).first()[0]
-    rows = base.where((F.col("p_type") == "MEDIUM") & (F.col("o_totalprice").cast("double") > kth)).join(F.broadcast(ranked.select(F.col("entity").alias("c_name"))), "c_name", "left_anti")
-    return spark.createDataFrame([(not rows.select("c_name").isEmpty(),)], "found boolean")
+    kth = ranked.agg(F.min("score").alias("kth"))
+    rows = base.where(F.col("p_type") == "MEDIUM").join(F.broadcast(kth), F.col("o_totalprice").cast("double") > F.col("kth"))
+    rows = rows.join(F.broadcast(ranked.select(F.col("entity").alias("c_name"))), "c_name", "left_anti")
+    return rows.limit(1).agg((F.count("*") > 0).alias("found"))
 
 
 @register("op_bitmap_coverage", workload("WL1", 10).select("SELECT attr, val, count(DISTINCT epos)::INT AS covered FROM LG GROUP BY 1, 2"))
@@ -141,7 +143,7 @@ def _(spark, d):
 
 @register("rollup_sales", Sql().select("SELECT coalesce(c_r_name, 'ALL') AS region, coalesce(p_type, 'ALL') AS type, grouping(c_r_name, p_type)::INT AS level, count(*)::BIGINT AS n FROM base GROUP BY ROLLUP (c_r_name, p_type)"))
 def _(spark, d):
-    got = sales_wide(spark, d).rollup("c_r_name", "p_type").agg(F.grouping_id().cast("int").alias("level"), F.count("*").alias("n"))
+    got = sales_base(spark, d).rollup("c_r_name", "p_type").agg(F.grouping_id().cast("int").alias("level"), F.count("*").alias("n"))
     return got.select(F.coalesce("c_r_name", F.lit("ALL")).alias("region"), F.coalesce("p_type", F.lit("ALL")).alias("type"), "level", "n")
 
 
@@ -171,7 +173,7 @@ def _(spark, d):
 @register("op_score_gaps", workload("WL1", 20).select("SELECT rank::INT AS rank, round(score - lead(score) OVER (ORDER BY rank), 4) AS gap, first_value(entity) OVER (ORDER BY rank) AS leader FROM L"))
 def _(spark, d):
     w = Window.partitionBy("list_id").orderBy("rank")
-    ranked = make_list(sales_wide(spark, d), "c_name", WORKLOADS["WL1"], 20)
+    ranked = make_list(sales_base(spark, d), "c_name", WORKLOADS["WL1"], 20)
     return ranked.select("rank", F.round(F.col("score") - F.lead("score").over(w), 4).alias("gap"), F.first_value("entity").over(w).alias("leader"))
 
 
@@ -180,7 +182,7 @@ def _(spark, d):
     from ranklens.operators import catalog
 
     w = Window.partitionBy("measure").orderBy("cell").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return catalog.histograms(sales_wide(spark, d), SALES, 20).select("measure", "cell", F.sum("freq").over(w).alias("upto"))
+    return catalog.histograms(sales_base(spark, d), SALES, 20).select("measure", "cell", F.sum("freq").over(w).alias("upto"))
 
 
 @register("op_moving_sum", "SELECT event_id, round(sum(value::DECIMAL(12,2)) OVER (PARTITION BY user_id ORDER BY epoch(ts) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW)::DOUBLE, 4) AS day_total FROM events")
@@ -190,17 +192,15 @@ def _(spark, d):
     return e.select("event_id", F.round(F.sum(F.col("value").cast("decimal(12,2)")).over(w).cast("double"), 4).alias("day_total"))
 
 
-@register("op_result_equal", "SELECT 0::BIGINT AS missing, 0::BIGINT AS extra")
+@register("op_result_equal", _STATES.select("SELECT (SELECT count(*) FROM (SELECT rank, entity, score FROM L EXCEPT ALL SELECT rank, entity, score FROM M))::BIGINT AS missing, (SELECT count(*) FROM (SELECT rank, entity, score FROM M EXCEPT ALL SELECT rank, entity, score FROM L))::BIGINT AS extra"))
 def _(spark, d):
-    base = sales_wide(spark, d)
-    one = make_list(base, "c_name", WORKLOADS["WL1"], 10)
-    two = make_list(base, "c_name", WORKLOADS["WL1"], 10)
+    one, two = _state_lists(spark, d)
     return one.exceptAll(two).agg(F.count("*").alias("missing")).crossJoin(two.exceptAll(one).agg(F.count("*").alias("extra")))
 
 
 @register("op_distinct_filters", Sql().select("SELECT DISTINCT p_type, c_r_name FROM base INTERSECT SELECT DISTINCT p_type, s_r_name FROM base"))
 def _(spark, d):
-    b = sales_wide(spark, d)
+    b = sales_base(spark, d)
     return b.select("p_type", "c_r_name").intersect(b.select("p_type", F.col("s_r_name").alias("c_r_name")))
 
 
@@ -223,10 +223,11 @@ def _(spark, d):
     return load(spark, d, "events", ["props"]).groupBy(F.from_json("props", "k int")["k"].alias("k")).agg(F.count("*").alias("n"))
 
 
-@register("op_sql_udf", "SELECT round(1.0::DOUBLE / 3, 6) AS j, round(exp(10 * ln(1 - 1.0::DOUBLE / 30)), 6) AS miss")
+@register("op_sql_udf", "SELECT p_type, round((p_type = p_brand)::INT / 2.0 + (p_type = p_name)::INT / 2.0, 6) AS j, round(exp(max(p_size) * ln(1 - 1.0::DOUBLE / (1 + count(*)))), 6) AS miss FROM part GROUP BY ALL")
 def _(spark, d):
     udfs.register(spark)
-    return spark.sql("SELECT round(jaccard_of(array('a', 'b'), array('b', 'c')), 6) AS j, round(miss_chance(1D / 30, 10), 6) AS miss")
+    load(spark, d, "part", ["p_type", "p_brand", "p_name", "p_size"]).createOrReplaceTempView("ranklens_part")
+    return spark.sql("SELECT p_type, j, round(miss_chance(1D / (1 + n), most), 6) AS miss FROM (SELECT p_type, round(jaccard_of(array(p_type, p_type), array(p_brand, p_name)), 6) AS j, count(*) AS n, max(p_size) AS most FROM ranklens_part GROUP BY ALL)")
 
 
 # --- other relations
@@ -291,4 +292,4 @@ def _(spark, d):
 
     path = shared_folder(spark, "stream")
     stream.catalog_stream(_open_stream(spark, d), f"{path}/state", f"{path}/checkpoint")
-    return stream.catalog_state(spark, f"{path}/state", 0)
+    return stream.catalog_state(spark, f"{path}/state")

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ranklens.sources.session import shared_folder
+
 EVENT_SCHEMA = T.StructType(
     [
         T.StructField("event_id", T.LongType()),
@@ -27,13 +29,22 @@ def read_events(spark: SparkSession, path: str, files_per_batch: int | None = No
 
 
 def run(stream: DataFrame, name: str, checkpoint: str | None = None, mode: str = "append") -> DataFrame:
-    """Runs a stream over all that is there now into a table in memory; with a checkpoint folder a later run goes on."""
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = writer.start()
+    """Runs a stream over all that is there now into Parquet states in the shared folder, and reads the last; nothing
+    comes to the driver. A state of mode 'complete' is the whole result, of mode 'append' what its batch adds to the ones
+    before. With a checkpoint folder a later run goes on."""
+    spark = stream.sparkSession
+    path = shared_folder(spark, name)
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+
+    writer = stream.writeStream.foreachBatch(write).outputMode(mode).trigger(availableNow=True)
+    query = writer.option("checkpointLocation", checkpoint or f"{path}-checkpoint").start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    last = query.lastProgress["batchId"] if query.lastProgress else 0
+    if mode == "complete":
+        return catalog_state(spark, path)
+    return spark.read.parquet(*[f"{path}/{n}" for n in range(last + 1)])
 
 
 def leaderboard(events: DataFrame, kind: str = "tumbling", size: str = "1 day", slide: str = "6 hours", gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
@@ -61,7 +72,14 @@ def catalog_stream(events: DataFrame, path: str, checkpoint: str, top_n: int = 1
     query.awaitTermination()
 
 
-def catalog_state(spark: SparkSession, path: str, number: int) -> DataFrame:
+def catalog_state(spark: SparkSession, path: str, number: int | None = None) -> DataFrame:
+    """A state by its batch's number; without one the last that was written whole."""
+    if number is None:
+        folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        found = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        states = [s.getPath() for s in found.listStatus(folder)]
+        done = [int(s.getName()) for s in states if found.exists(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(s, "_SUCCESS"))]
+        number = max(done)
     return spark.read.parquet(f"{path}/{number}")
 
 
