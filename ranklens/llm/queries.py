@@ -119,4 +119,4 @@ SELECT vec_id, coalesce(n.n, 0) AS n_links, root AS component_id, vec_id = root
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_url_filter": URL_SQL, "op7_warc": WARC_SQL, "op10_metric_join": METRIC_SQL}
+    return {"op2_ngram_jaccard": JACCARD_SQL, "op5_url_filter": URL_SQL, "op7_warc": WARC_SQL, "op10_metric_join": METRIC_SQL}

@@ -330,7 +330,7 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
         best = edges.groupBy("rep").agg(F.max_by(F.struct("leader", "leader_comp", "comp"), F.struct("n", -F.col("leader"))).alias("e")).select("rep", "e.*")
         best = staged(best, "edges")
         if best.isEmpty():
-            return links
+            break  # the exhaustive join still takes the groups that are open
         found = _verified(staged(_allowed(best, sets, num, den), "allowed"), sets, num, den)
         links = found if links is None else links.union(found)
         done = best.select("leader", "rep")
@@ -350,7 +350,8 @@ def class_links(candidates: DataFrame, sets: DataFrame, num: int, den: int) -> D
     pairs = staged(_by_unit(units, ["token", "i", "j"], ["rep", "comp", "probe", "stored", "n", "bits"], lambda rows: unit_pairs(rows, num, den)), "pairs").distinct()
     of = rows.select("rep", "comp").distinct()
     edges = pairs.select(F.col("a").alias("leader"), F.col("b").alias("rep")).join(of, "rep").join(of.select(F.col("rep").alias("leader"), F.col("comp").alias("leader_comp")), "leader")
-    return links.union(_verified(staged(edges, "edges"), sets, num, den))
+    last = _verified(staged(edges, "edges"), sets, num, den)
+    return last if links is None else links.union(last)
 
 
 def shingle_components(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100) -> DataFrame:
