@@ -17,7 +17,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: that of the least doc_id, and one row of it."""
+    """One document of each group of near copies: that of the least doc_id, and one row of it. Rows under one doc_id are
+    one document, so of several texts under it the row of least digest stays; rows without an id all stay."""
     found = staged(triejoin.shingle_components(docs, 5, 80, 100), "components")
     drop = few(found.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct())
     again = found.where("doc_id is not null").groupBy(F.col("doc_id").alias("_id")).agg(F.count("*").alias("n")).where("n > 1").select("_id")
@@ -26,7 +27,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     again = staged(again, "again")
     if again.isEmpty():
         return kept
-    once = kept.join(few(again), ids, "left_semi").dropDuplicates(["doc_id"])
+    row = F.struct(*[F.col(c) for c in docs.columns])
+    once = kept.join(few(again), ids, "left_semi").groupBy("doc_id").agg(F.min_by(row, mixing.row_digest(docs)).alias("_row")).select("_row.*")
     return kept.join(few(again), ids, "left_anti").unionByName(once)
 
 
