@@ -8,8 +8,9 @@ temperature that minimises their log loss, and the least probability a family ne
 held-out unknown passages gets one. A family counts as confirmed when the passage also shares enough word pairs with a
 template of that family.
 
-The classifier is fitted on a bounded set: the templates below with words left out, and NEGATIVES passages of the
-corpus (those of least hash that share a word with a template and few word pairs) as unknown ones.
+The classifier is fitted on a bounded set: the templates below with words left out, and as unknown ones passages out of
+the DRAWN passages of the corpus of least hash: NEGATIVES that share a word with a template and few word pairs, and the
+HARD ones that a first fit without them takes for notices most firmly, though they too share few word pairs.
 
 Defined cases: null and empty texts have no passages (no family, probability 0); passages repeat freely, in a text and
 between texts; repeated rows are judged alike, each in a row of its own; an empty table gives no rows; other columns
@@ -26,9 +27,9 @@ from pyspark.sql import functions as F
 from ranklens.llm.common import staged, text_digest
 
 UNKNOWN = "unknown"
-NEGATIVES = 400
+NEGATIVES, HARD = 400, 400
 #: Passages of least hash among which the unknown ones are looked for.
-DRAWN = 8_000
+DRAWN = 20_000
 SHARED_PAIRS = 0.5
 #: Distinct passages with a verdict up to this many are broadcast back to the texts; beyond it the join shuffles.
 BROADCAST_PASSAGES = 200_000
@@ -141,8 +142,8 @@ def shared_pairs() -> Column:
     return F.array_max(F.transform("templates", lambda t: F.size(F.array_intersect("pairs", t)) / F.greatest(F.least(F.size(t), F.size("pairs")), F.lit(1))))
 
 
-def training_rows(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """family, passage, part (0 fits, 1 calibrates)."""
+def training_rows(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """family, passage, part (0 fits, 1 calibrates); and the passages drawn from the corpus (_h, passage)."""
     rows = [(family, text) for family, texts in TEMPLATES.items() for text in texts] + [(UNKNOWN, d) for d in DECOYS]
     known = spark.createDataFrame(rows, "family string, text string").withColumn("words", F.split("text", " "))
     # Each variant leaves out words that a hash picks; the first keeps all.
@@ -153,15 +154,35 @@ def training_rows(spark: SparkSession, docs: DataFrame) -> DataFrame:
     drawn = drawn.select(F.xxhash64("passage").alias("_h"), "passage").orderBy("_h", "passage").limit(DRAWN).dropDuplicates(["passage"])
     held = spark.createDataFrame([(t,) for texts in TEMPLATES.values() for t in texts], "passage string").union(spark.createDataFrame([(d,) for d in DECOYS], "passage string"))
     words = features(held).select(F.explode("grams").alias("g")).agg(F.collect_set("g").alias("known"))
+    drawn = staged(drawn, "drawn")
     near = features(drawn).crossJoin(F.broadcast(words)).crossJoin(F.broadcast(template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))))
     others = near.where(F.arrays_overlap("grams", "known") & (shared_pairs() < SHARED_PAIRS / 2)).orderBy("_h", "passage").limit(NEGATIVES)
     plain = others.select(F.lit(UNKNOWN).alias("family"), "passage", (F.pmod(F.xxhash64("passage"), F.lit(3)) == 0).cast("int").alias("part"))
-    return varied.union(plain).coalesce(1)
+    return varied.union(plain).coalesce(1), drawn
 
 
-def fit(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, list[tuple[str, float]]]:
-    """weights(gram, family, weight) and the families' intercepts."""
-    rows = features(training_rows(spark, docs)).cache()
+def hard_rows(spark: SparkSession, drawn: DataFrame, weights: DataFrame, intercepts: list[tuple[str, float]]) -> DataFrame:
+    """As training rows: the drawn passages that the first model takes for a notice most firmly, though they share few word
+    pairs with any template (such as prose in which a notice's word is an everyday one)."""
+    made = features(drawn).withColumn("pid", F.col("_h"))
+    scored = gram_sums(made, "pid", weights, intercepts).where("speaks").select("pid", F.filter(softmax(add_up(intercepts), 1.0), lambda x: x["family"] != UNKNOWN)[0]["p"].alias("p"))
+    pairs = template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))
+    taken = scored.join(made, "pid").crossJoin(F.broadcast(pairs)).where(shared_pairs() < SHARED_PAIRS / 2).orderBy(F.desc("p"), "pid").limit(HARD)
+    return taken.select(F.lit(UNKNOWN).alias("family"), "passage", (F.pmod(F.xxhash64("passage"), F.lit(3)) == 0).cast("int").alias("part"))
+
+
+def fit(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, list[tuple[str, float]], DataFrame]:
+    """weights(gram, family, weight), the families' intercepts and the training rows: fitted once, and again with the
+    passages added that the first model is wrong about."""
+    plain, drawn = training_rows(spark, docs)
+    plain = staged(plain, "plain")
+    weights, intercepts, _ = _fit(spark, plain)
+    every = plain.unionByName(staged(hard_rows(spark, drawn, weights, intercepts), "hard")).coalesce(1)
+    return _fit(spark, every)
+
+
+def _fit(spark: SparkSession, rows: DataFrame) -> tuple[DataFrame, list[tuple[str, float]], DataFrame]:
+    rows = features(rows).cache()
     families = sorted([*TEMPLATES, UNKNOWN])
     number = F.element_at(F.create_map(*[x for i, f in enumerate(families) for x in (F.lit(f), F.lit(float(i)))]), F.col("family"))
     counter = CountVectorizer(inputCol="grams", outputCol="features", binary=True, minDF=2, vocabSize=20_000).fit(rows)
