@@ -9,7 +9,7 @@ from ranklens.operators import baselines, catalog, measures, ranking, sampling,
 from ranklens.operators import filters as flt
 from ranklens.operators import support as sup
 from ranklens.plans.candidates import spec_of, to_df
-from ranklens.plans.discover import Config, discover, explain_sql, write_report
+from ranklens.plans.discover import Config, discover, explain_sql, search, write_report
 from ranklens.plans.workloads import WORKLOADS, templates
 from ranklens.sources.ranked import Criterion, Spec, from_rows, make_list, read_list, run_spec
 from ranklens.sources.relations import SALES, RelationProfile, infer_profile, sales_wide, write_clustered
@@ -251,3 +251,25 @@ def test_late_rows_and_restart(spark, tmp_path):
         board.awaitTermination()
     got = {(str(r.start)[:10], r.n) for r in spark.read.parquet(f"{tmp_path}/out").collect()}
     assert ("2024-01-01", 2) in got and ("2024-01-01", 3) not in got
+
+
+def test_small_lists_are_solved_alike_by_both_plans(spark, sales):
+    few = SALES.only(("p_type", "c_r_name", "l_returnflag", "o_year"), ("l_quantity", "o_totalprice"))
+    lists = make_list(sales, "c_name", WORKLOADS["WL1"], 5, "a").union(make_list(sales, "c_name", Spec((("p_type", "SMALL"),), Criterion("none", "l_quantity")), 5, "b"))
+    kinds = ("max", "avg", "sum", "sum+", "sum*", "none", "min", "count")
+    found = [discover(sales, lists, few, Config(kinds=kinds, plan=plan)) for plan in ("local", "expand")]
+    of = lambda x: sorted((r.list_id, r.filter, r.criterion, r.qid) for r in x.candidates.collect())
+    mined = lambda x: sorted((r.list_id, r.filter_id, r.filter, r.covered, r.rows, r.size) for r in x.filters.collect())
+    assert of(found[0]) == of(found[1]) and mined(found[0]) == mined(found[1]) and len(of(found[0])) > 0
+
+
+def test_search_leaves_out_columns_that_nothing_proposes(spark, sales):
+    few = SALES.only(("p_type", "c_r_name"), ("l_quantity", "o_totalprice", "l_discount"))
+    ranked, stats, leaves = make_list(sales, "c_name", WORKLOADS["WL2"], 5), catalog.build(sales, few), []
+    support = sup.fetch_support(sales, ranked, few).cache()
+    mined = flt.mine_filters(support, few, max_size=2, plan="expand").cache()
+    crits = ranking.criteria(few.measures, ("max", "sum"))
+    got = search(support, few, flt.group_footprints(mined), mined, ranked, crits, stats, stop=True, leaves=leaves)
+    assert {crits[r.crit_id].text for r in got.collect()} == {"max(o_totalprice)"}
+    # Scores of some hundred thousands rule out the other columns, and a solved list reaches no later type.
+    assert [(kind, texts) for kind, _, texts, _ in leaves] == [("max", ["max(o_totalprice)"])]
