@@ -105,8 +105,9 @@ def suitability(cands: DataFrame, order: str = "suitability", scope: str = "list
     """Adds nd (distance over the largest), suitability and position (1 first) to rows (list_id, qid, risk, distance,
     size, sql)."""
     by = ["list_id"] if scope == "list" else ["list_id", "group_id"]
-    most = F.max("distance").over(Window.partitionBy(*by))
-    out = cands.withColumn("nd", F.when(most > 0, F.col("distance") / most).otherwise(0.0))
+    far = F.round("distance", 6)  # what sums of doubles leave beside an exact match is no distance
+    most = F.max(far).over(Window.partitionBy(*by))
+    out = cands.withColumn("nd", F.when(most > 0, far / most).otherwise(0.0))
     out = out.withColumn("suitability", (1 - F.col("risk")) * (1 - F.col("nd")))
     # Rounded, so that sums in another order of rows can't part what is equal.
     by = lambda c: F.round(c, 9)

@@ -58,7 +58,7 @@ def case_sql(kind: str, size: int, rate: float, seed: int = 42) -> str:
     text = f"'SELECT c_name, ' || criterion || ' AS score FROM base WHERE ' || filter || ' GROUP BY c_name ORDER BY score DESC, c_name LIMIT {K}'"
     sql.parts["P"] = (
         f"P AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY round((1 - risk) * (1 - nd), 9) DESC, round(dist, 4), size, {text}) AS position FROM "
-        "(SELECT JD.*, FL.size, FL.atoms, risk, dist, CASE WHEN max(dist) OVER () > 0 THEN dist / max(dist) OVER () ELSE 0 END AS nd FROM JD JOIN CA USING (filter, criterion) JOIN FL USING (filter) JOIN RK USING (filter)))"
+        "(SELECT JD.*, FL.size, FL.atoms, risk, dist, CASE WHEN max(round(dist, 6)) OVER () > 0 THEN round(dist, 6) / max(round(dist, 6)) OVER () ELSE 0 END AS nd FROM JD JOIN CA USING (filter, criterion) JOIN FL USING (filter) JOIN RK USING (filter)))"
     )
     sql.smart().smart(TAU_LOW, 10, "SO")
     return sql.select(
