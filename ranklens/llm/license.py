@@ -121,8 +121,14 @@ def passages(text: Column) -> Column:
 
 
 def grams(words: Column, n: int) -> Column:
-    """The word n-grams of an array of words, joined by a space."""
-    return F.when(F.size(words) >= n, F.transform(F.sequence(F.lit(1), F.size(words) - n + 1), lambda i: F.array_join(F.slice(words, i, n), " "))).otherwise(F.array().cast("array<string>"))
+    """The word n-grams of an array of words, joined by a space. No lambda holds the array itself: the optimizer may put
+    its whole expression in its place, in filters that it infers below joins and explodes, and would have it worked out
+    again for each gram."""
+    whole = words
+    for k in range(1, n):
+        places = F.size(words) - k
+        whole = F.zip_with(F.slice(whole, 1, places), F.slice(words, k + 1, places), lambda a, b: F.concat(a, F.lit(" "), b))
+    return F.when(F.size(words) >= n, whole).otherwise(F.array().cast("array<string>"))
 
 
 def features(df: DataFrame, passage: str = "passage") -> DataFrame:
