@@ -161,7 +161,7 @@ def training_rows(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, Data
     held = spark.createDataFrame([(t,) for texts in TEMPLATES.values() for t in texts], "passage string").union(spark.createDataFrame([(d,) for d in DECOYS], "passage string"))
     words = features(held).select(F.explode("grams").alias("g")).agg(F.collect_set("g").alias("known"))
     drawn = staged(drawn, "drawn")
-    near = features(drawn).crossJoin(F.broadcast(words)).crossJoin(F.broadcast(template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))))
+    near = staged(features(drawn), "drawn_features").crossJoin(F.broadcast(words)).crossJoin(F.broadcast(template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))))
     others = near.where(F.arrays_overlap("grams", "known") & (shared_pairs() < SHARED_PAIRS / 2)).orderBy("_h", "passage").limit(NEGATIVES)
     plain = others.select(F.lit(UNKNOWN).alias("family"), "passage", (F.pmod(F.xxhash64("passage"), F.lit(3)) == 0).cast("int").alias("part"))
     return varied.union(plain).coalesce(1), drawn
