@@ -171,14 +171,14 @@ def hard_rows(spark: SparkSession, drawn: DataFrame, weights: DataFrame, interce
     """As training rows: the drawn passages that the first model takes for a notice most firmly, though they share few word
     pairs with any template (such as prose in which a notice's word is an everyday one)."""
     made = features(drawn).withColumn("pid", F.col("_h"))
-    scored = gram_sums(made, "pid", weights, intercepts).where("speaks").select("pid", F.filter(softmax(add_up(intercepts), 1.0), lambda x: x["family"] != UNKNOWN)[0]["p"].alias("p"))
+    scored = gram_sums(made, "pid", weights).where("speaks").select("pid", best_family(intercepts, 1.0)["p"].alias("p"))
     pairs = template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))
     taken = scored.join(made, "pid").crossJoin(F.broadcast(pairs)).where(shared_pairs() < SHARED_PAIRS / 2).orderBy(F.desc("p"), "pid").limit(HARD)
     return taken.select(F.lit(UNKNOWN).alias("family"), "passage", (F.pmod(F.xxhash64("passage"), F.lit(3)) == 0).cast("int").alias("part"))
 
 
 def fit(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, list[tuple[str, float]], DataFrame]:
-    """weights(gram, family, weight), the families' intercepts and the training rows: fitted once, and again with the
+    """weights(gram, z_i of each class, speaks), the classes' intercepts and the training rows: fitted once, and again with the
     passages added that the first model is wrong about."""
     plain, drawn = training_rows(spark, docs)
     plain = staged(plain, "plain")
@@ -194,50 +194,53 @@ def _fit(spark: SparkSession, rows: DataFrame) -> tuple[DataFrame, list[tuple[st
     counter = CountVectorizer(inputCol="grams", outputCol="features", binary=True, minDF=2, vocabSize=20_000).fit(rows)
     fitted = LogisticRegression(family="multinomial", regParam=1e-3, maxIter=60).fit(counter.transform(rows.where("part = 0")).withColumn("label", number))
     matrix = fitted.coefficientMatrix.toArray()
-    weights = [(g, families[k], float(matrix[k, j])) for j, g in enumerate(counter.vocabulary) for k in range(len(families)) if abs(matrix[k, j]) > 1e-6]
+    none = families.index(UNKNOWN)
+    kept = [(g, w) for g, w in zip(counter.vocabulary, matrix.T.tolist(), strict=True) if max(map(abs, w)) > 1e-6]
+    weights = [(g, *w, max(w[:none] + w[none + 1 :]) > w[none]) for g, w in kept]
     intercepts = list(zip(families, map(float, fitted.interceptVector), strict=True))
-    table = spark.createDataFrame(weights, "gram string, family string, weight double")
+    classes = ", ".join(f"z_{i} double" for i in range(len(families)))
+    table = staged(spark.createDataFrame(weights, f"gram string, {classes}, speaks boolean").coalesce(1), "weights")
     return table, intercepts, rows
 
 
-def logits(df: DataFrame, key: str, weights: DataFrame, intercepts: list[tuple[str, float]]) -> DataFrame:
-    """key, logits: array of struct(family, z) for each row of df(key, grams)."""
-    sums = gram_sums(df, key, weights, intercepts)
-    return df.select(key).join(sums, key, "left").select(key, add_up(intercepts).alias("logits"))
-
-
-def gram_sums(df: DataFrame, key: str, weights: DataFrame, intercepts: list[tuple[str, float]]) -> DataFrame:
+def gram_sums(df: DataFrame, key: str, weights: DataFrame) -> DataFrame:
     """key, z_i of each class, speaks (a gram weighs more for some family than for unknown) for rows with any gram of the model."""
-    wide = weights.groupBy("gram").agg(*[F.sum(F.when(F.col("family") == f, F.col("weight")).otherwise(0.0)).alias(f"w_{i}") for i, (f, _) in enumerate(intercepts)])
-    none = next(i for i, (f, _) in enumerate(intercepts) if f == UNKNOWN)
-    wide = wide.withColumn("speaks", F.greatest(*[F.col(f"w_{i}") for i in range(len(intercepts)) if i != none]) > F.col(f"w_{none}"))
-    hit = df.select(key, F.explode("grams").alias("gram")).join(F.broadcast(wide), "gram")
-    return hit.groupBy(key).agg(*[F.sum(f"w_{i}").alias(f"z_{i}") for i in range(len(intercepts))], F.max("speaks").alias("speaks"))
+    classes = [c for c in weights.columns if c.startswith("z_")]
+    hit = df.select(key, F.explode("grams").alias("gram")).join(F.broadcast(weights), "gram")
+    return hit.groupBy(key).agg(*[F.sum(z).alias(z) for z in classes], F.max("speaks").alias("speaks"))
 
 
-def add_up(intercepts: list[tuple[str, float]]) -> Column:
-    return F.array(*[F.struct(F.lit(f).alias("family"), (F.coalesce(F.col(f"z_{i}"), F.lit(0.0)) + F.lit(b)).alias("z")) for i, (f, b) in enumerate(intercepts)])
+def logits(intercepts: list[tuple[str, float]]) -> list[Column]:
+    return [F.coalesce(F.col(f"z_{i}"), F.lit(0.0)) + F.lit(b) for i, (_, b) in enumerate(intercepts)]
 
 
-def softmax(z: Column, temperature: float | Column) -> Column:
-    """struct(p, family) for each class, largest first."""
+def share(z: Column, intercepts: list[tuple[str, float]], temperature: float | Column) -> Column:
+    """Probability of the class with logit z. Plain columns, as a lambda over classes would work the others out for each."""
     t = temperature if isinstance(temperature, Column) else F.lit(temperature)
-    top = F.array_max(F.transform(z, lambda x: x["z"]))
-    raised = F.transform(z, lambda x: F.struct(F.exp((x["z"] - top) / t).alias("p"), x["family"].alias("family")))
-    total = F.aggregate(raised, F.lit(0.0), lambda a, x: a + x["p"])
-    return F.sort_array(F.transform(raised, lambda x: F.struct((x["p"] / total).alias("p"), x["family"].alias("family"))), asc=False)
+    every = logits(intercepts)
+    top = F.greatest(*every)
+    return F.exp((z - top) / t) / sum((F.exp((x - top) / t) for x in every), F.lit(0.0))
+
+
+def best_family(intercepts: list[tuple[str, float]], temperature: float) -> Column:
+    """struct(p, family) of the likeliest class beside unknown."""
+    named = [F.struct(z.alias("z"), F.lit(f).alias("family")) for z, (f, _) in zip(logits(intercepts), intercepts, strict=True) if f != UNKNOWN]
+    best = F.greatest(*named)
+    return F.struct(share(best["z"], intercepts, temperature).alias("p"), best["family"].alias("family"))
 
 
 def calibrate(rows: DataFrame, weights: DataFrame, intercepts: list[tuple[str, float]], false_share: float = 0.005) -> tuple[float, float]:
     """Temperature and least family probability, from the held-out rows."""
     held = rows.where("part = 1").withColumn("id", F.monotonically_increasing_id()).cache()
-    z = logits(held, "id", weights, intercepts).join(held.select("id", "family"), "id")
+    z = held.select("id", "family").join(gram_sums(held, "id", weights), "id", "left").cache()
+    own = F.coalesce(*[F.when(F.col("family") == f, x) for x, (f, _) in zip(logits(intercepts), intercepts, strict=True)])
     temps = [0.5, 0.7, 1.0, 1.5, 2.0, 3.0, 5.0]
-    tried = z.select("family", "logits", F.explode(F.array(*map(F.lit, temps))).alias("t"))
-    own = F.filter(softmax(F.col("logits"), F.col("t")), lambda x: x["family"] == F.col("family"))[0]["p"]
-    temperature = tried.groupBy("t").agg(F.avg(-F.log(F.greatest(own, F.lit(1e-12)))).alias("loss")).orderBy("loss", "t").first()[0]
-    top = F.filter(softmax(F.col("logits"), temperature), lambda x: x["family"] != UNKNOWN)[0]["p"]
+    tried = z.crossJoin(F.broadcast(held.sparkSession.createDataFrame([(t,) for t in temps], "t double")))
+    loss = F.avg(-F.log(F.greatest(share(own, intercepts, F.col("t")), F.lit(1e-12))))
+    temperature = tried.groupBy("t").agg(loss.alias("loss")).orderBy("loss", "t").first()[0]
+    top = best_family(intercepts, temperature)["p"]
     least = z.where(F.col("family") == UNKNOWN).agg(F.percentile(top, F.lit(1 - false_share))).first()[0]
+    z.unpersist()
     held.unpersist()
     return float(temperature), max(0.5, float(least or 0.5))
 
@@ -251,7 +254,7 @@ def scan(docs: DataFrame) -> DataFrame:
     texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).select(text_digest().alias("key"), F.explode(passages(F.col("text"))).alias("passage"))
     texts = texts.where(F.trim("passage") != "").withColumn("pid", F.unhex(F.md5("passage")))
     distinct = staged(texts.select("pid", "passage").dropDuplicates(["pid"]), "passages")
-    scored = staged(gram_sums(features(distinct), "pid", weights, intercepts).where("speaks").select("pid", F.filter(softmax(add_up(intercepts), temperature), lambda x: x["family"] != UNKNOWN)[0].alias("best")), "scored")
+    scored = staged(gram_sums(features(distinct), "pid", weights).where("speaks").select("pid", best_family(intercepts, temperature).alias("best")), "scored")
     likely = scored.where(F.col("best.p") >= least).select("pid", "best.p", "best.family")
     named = features(likely.join(distinct, "pid")).join(F.broadcast(template_pairs(spark)), "family")
     common = shared_pairs()
