@@ -159,7 +159,7 @@ def training_rows(spark: SparkSession, docs: DataFrame) -> tuple[DataFrame, Data
     drawn = docs.select(F.explode(passages(F.coalesce(F.col("text"), F.lit("")))).alias("passage")).where(F.length("passage").between(20, 400))
     drawn = drawn.select(F.xxhash64("passage").alias("_h"), "passage").orderBy("_h", "passage").limit(DRAWN).dropDuplicates(["passage"])
     held = spark.createDataFrame([(t,) for texts in TEMPLATES.values() for t in texts], "passage string").union(spark.createDataFrame([(d,) for d in DECOYS], "passage string"))
-    words = features(held).select(F.explode("grams").alias("g")).agg(F.collect_set("g").alias("known"))
+    words = features(held).select(F.explode_outer("grams").alias("g")).agg(F.collect_set("g").alias("known"))
     drawn = staged(drawn, "drawn")
     near = staged(features(drawn), "drawn_features").crossJoin(F.broadcast(words)).crossJoin(F.broadcast(template_pairs(spark).agg(F.flatten(F.collect_list("templates")).alias("templates"))))
     others = near.where(F.arrays_overlap("grams", "known") & (shared_pairs() < SHARED_PAIRS / 2)).orderBy("_h", "passage").limit(NEGATIVES)
@@ -206,7 +206,8 @@ def _fit(spark: SparkSession, rows: DataFrame) -> tuple[DataFrame, list[tuple[st
 def gram_sums(df: DataFrame, key: str, weights: DataFrame) -> DataFrame:
     """key, z_i of each class, speaks (a gram weighs more for some family than for unknown) for rows with any gram of the model."""
     classes = [c for c in weights.columns if c.startswith("z_")]
-    hit = df.select(key, F.explode("grams").alias("gram")).join(F.broadcast(weights), "gram")
+    # An inner explode would have the optimizer filter by the size of the grams first, and work them out again for it.
+    hit = df.select(key, F.explode_outer("grams").alias("gram")).join(F.broadcast(weights), "gram")
     return hit.groupBy(key).agg(*[F.sum(z).alias(z) for z in classes], F.max("speaks").alias("speaks"))
 
 
