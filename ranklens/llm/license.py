@@ -19,6 +19,9 @@ are ignored.
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.ml.classification import LogisticRegression
 from pyspark.ml.feature import CountVectorizer
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -131,8 +134,12 @@ def grams(words: Column, n: int) -> Column:
     return F.when(F.size(words) >= n, whole).otherwise(F.array().cast("array<string>"))
 
 
+def words_of(passage: Column) -> Column:
+    return F.filter(F.split(normal(passage), " "), lambda w: w != "")
+
+
 def features(df: DataFrame, passage: str = "passage") -> DataFrame:
-    words = df.withColumn("_words", F.filter(F.split(normal(F.col(passage)), " "), lambda w: w != ""))
+    words = df.withColumn("_words", words_of(F.col(passage)))
     pairs = words.withColumn("pairs", F.array_distinct(grams(F.col("_words"), 2)))
     return pairs.withColumn("grams", F.array_distinct(F.concat("_words", "pairs", grams(F.col("_words"), 3)))).drop("_words")
 
@@ -211,6 +218,16 @@ def gram_sums(df: DataFrame, key: str, weights: DataFrame) -> DataFrame:
     return hit.groupBy(key).agg(*[F.sum(z).alias(z) for z in classes], F.max("speaks").alias("speaks"))
 
 
+def speaks(passage: Column, weights: DataFrame) -> Column:
+    """Whether the passage holds a gram that speaks for a family: a condition on the row alone, so that no other passage is
+    shuffled. Its list is part of the model, of at most 20,000 grams. The words are bound by a transform over one element,
+    which works them out once."""
+    listed = [r.gram for r in weights.where("speaks").select("gram").collect()]
+    by_size = [[g for g in listed if g.count(" ") == n - 1] for n in (1, 2, 3)]
+    found = [lambda w, n=n, some=some: F.exists(w if n == 1 else grams(w, n), lambda g: g.isin(some)) for n, some in enumerate(by_size, 1) if some]
+    return F.coalesce(F.transform(F.array(words_of(passage)), lambda w: reduce(or_, [f(w) for f in found]))[0], F.lit(False)) if found else F.lit(False)
+
+
 def logits(intercepts: list[tuple[str, float]]) -> list[Column]:
     return [F.coalesce(F.col(f"z_{i}"), F.lit(0.0)) + F.lit(b) for i, (_, b) in enumerate(intercepts)]
 
@@ -252,10 +269,10 @@ def scan(docs: DataFrame) -> DataFrame:
     weights, intercepts, rows = fit(spark, docs)
     temperature, least = calibrate(rows, weights, intercepts)
     rows.unpersist()
-    texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).select(text_digest().alias("key"), F.explode(passages(F.col("text"))).alias("passage"))
-    texts = texts.where(F.trim("passage") != "").withColumn("pid", F.unhex(F.md5("passage")))
-    distinct = staged(texts.select("pid", "passage").dropDuplicates(["pid"]), "passages")
-    scored = staged(gram_sums(features(distinct), "pid", weights).where("speaks").select("pid", best_family(intercepts, temperature).alias("best")), "scored")
+    texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).select(text_digest().alias("key"), F.explode_outer(passages(F.col("text"))).alias("passage"))
+    texts = staged(texts.where(speaks(F.col("passage"), weights)).withColumn("pid", F.unhex(F.md5("passage"))), "passages")
+    distinct = texts.select("passage").distinct().withColumn("pid", F.unhex(F.md5("passage")))
+    scored = staged(gram_sums(features(distinct), "pid", weights).select("pid", best_family(intercepts, temperature).alias("best")), "scored")
     likely = scored.where(F.col("best.p") >= least).select("pid", "best.p", "best.family")
     named = features(likely.join(distinct, "pid")).join(F.broadcast(template_pairs(spark)), "family")
     common = shared_pairs()
@@ -266,7 +283,7 @@ def scan(docs: DataFrame) -> DataFrame:
     spread = texts.groupBy("key", "pid").agg(F.count("*").alias("times"))
     keys = docs.select(F.col("doc_id").cast("long"), text_digest().alias("key"))
     copies = keys.groupBy("key").agg(F.count("*").alias("copies"))
-    of_text = spread.join(scored.select("pid"), "pid").join(judged, "pid", "left").groupBy("key").agg(
+    of_text = spread.join(judged, "pid", "left").groupBy("key").agg(
         F.sum("times").alias("n_candidates"),
         F.max_by(F.struct("family", F.col("p").alias("probability"), "confirmed"), F.when(F.col("p").isNotNull(), F.struct("confirmed", "p", "family"))).alias("top"),
         F.array_join(F.sort_array(F.collect_set(F.when(F.col("confirmed"), F.col("family")))), ",").alias("families"),
