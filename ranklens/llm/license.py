@@ -19,9 +19,6 @@ are ignored.
 
 from __future__ import annotations
 
-from functools import reduce
-from operator import or_
-
 from pyspark.ml.classification import LogisticRegression
 from pyspark.ml.feature import CountVectorizer
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -224,8 +221,20 @@ def speaks(passage: Column, weights: DataFrame) -> Column:
     which works them out once."""
     listed = [r.gram for r in weights.where("speaks").select("gram").collect()]
     by_size = [[g for g in listed if g.count(" ") == n - 1] for n in (1, 2, 3)]
-    found = [lambda w, n=n, some=some: F.exists(w if n == 1 else grams(w, n), lambda g: g.isin(some)) for n, some in enumerate(by_size, 1) if some]
-    return F.coalesce(F.transform(F.array(words_of(passage)), lambda w: reduce(or_, [f(w) for f in found]))[0], F.lit(False)) if found else F.lit(False)
+    if not listed:
+        return F.lit(False)
+
+    def any_of(have: Column, n: int) -> Column:
+        return F.exists(have, lambda g: g.isin(by_size[n - 1])) if by_size[n - 1] else F.lit(False)
+
+    def longer(words: Column, pairs: Column) -> Column:
+        threes = F.zip_with(F.slice(pairs, 1, F.size(words) - 2), F.slice(words, 3, F.size(words) - 2), lambda a, b: F.concat(a, F.lit(" "), b))
+        return any_of(pairs, 2) | (F.when(F.size(words) >= 3, any_of(threes, 3)).otherwise(False) if by_size[2] else F.lit(False))
+
+    def bound(value: Column, use) -> Column:
+        return F.transform(F.array(value), use)[0]
+
+    return F.coalesce(bound(words_of(passage), lambda w: any_of(w, 1) | bound(grams(w, 2), lambda p: longer(w, p))), F.lit(False))
 
 
 def logits(intercepts: list[tuple[str, float]]) -> list[Column]:
@@ -269,22 +278,24 @@ def scan(docs: DataFrame) -> DataFrame:
     weights, intercepts, rows = fit(spark, docs)
     temperature, least = calibrate(rows, weights, intercepts)
     rows.unpersist()
-    texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).select(text_digest().alias("key"), F.explode_outer(passages(F.col("text"))).alias("passage"))
-    texts = staged(texts.where(speaks(F.col("passage"), weights)).withColumn("pid", F.unhex(F.md5("passage"))), "passages")
-    distinct = texts.select("passage").distinct().withColumn("pid", F.unhex(F.md5("passage")))
-    scored = staged(gram_sums(features(distinct), "pid", weights).select("pid", best_family(intercepts, temperature).alias("best")), "scored")
-    likely = scored.where(F.col("best.p") >= least).select("pid", "best.p", "best.family")
-    named = features(likely.join(distinct, "pid")).join(F.broadcast(template_pairs(spark)), "family")
+    # The digest comes before the explode, which would else work it out for each passage.
+    texts = docs.select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).withColumn("key", text_digest())
+    texts = texts.select("key", F.explode_outer(passages(F.col("text"))).alias("passage")).where(speaks(F.col("passage"), weights))
+    texts = staged(texts, "passages").withColumn("pid", F.unhex(F.md5("passage")))
+    distinct = texts.select("pid", "passage").dropDuplicates(["pid"])
+    sums = gram_sums(features(distinct), "pid", weights)
+    likely = staged(sums.select("pid", best_family(intercepts, temperature).alias("best")).where(F.col("best.p") >= least).select("pid", "best.p", "best.family"), "likely")
+    marked = F.broadcast(likely) if likely.count() <= BROADCAST_PASSAGES else likely
+    named = features(texts.select("pid", "passage").join(marked, "pid").dropDuplicates(["pid"])).join(F.broadcast(template_pairs(spark)), "family")
     common = shared_pairs()
     judged = staged(named.select("pid", "family", "p", (common >= SHARED_PAIRS).alias("confirmed")), "judged")
     if judged.count() <= BROADCAST_PASSAGES:
         judged = F.broadcast(judged)
     # Texts that are copies of each other have equal passages, so verdicts go by text. Repeats of a passage in a text count.
-    spread = texts.groupBy("key", "pid").agg(F.count("*").alias("times"))
     keys = docs.select(F.col("doc_id").cast("long"), text_digest().alias("key"))
     copies = keys.groupBy("key").agg(F.count("*").alias("copies"))
-    of_text = spread.join(judged, "pid", "left").groupBy("key").agg(
-        F.sum("times").alias("n_candidates"),
+    of_text = texts.select("key", "pid").join(judged, "pid", "left").groupBy("key").agg(
+        F.count("*").alias("n_candidates"),
         F.max_by(F.struct("family", F.col("p").alias("probability"), "confirmed"), F.when(F.col("p").isNotNull(), F.struct("confirmed", "p", "family"))).alias("top"),
         F.array_join(F.sort_array(F.collect_set(F.when(F.col("confirmed"), F.col("family")))), ",").alias("families"),
     )
