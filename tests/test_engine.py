@@ -273,3 +273,34 @@ def test_search_leaves_out_columns_that_nothing_proposes(spark, sales):
     assert {crits[r.crit_id].text for r in got.collect()} == {"max(o_totalprice)"}
     # Scores of some hundred thousands rule out the other columns, and a solved list reaches no later type.
     assert [(kind, texts) for kind, _, texts, _ in leaves] == [("max", ["max(o_totalprice)"])]
+
+
+def test_results_shuffle_no_more_than_the_first_rows(spark, sales):
+    """Many filters: atoms are compared without lambdas, and a task keeps a candidate's first k rows before the shuffle."""
+    from pyspark.sql import functions as F
+
+    from ranklens.plans.discover import find_candidates
+
+    ranked = make_list(sales, "c_name", WORKLOADS["WL1"], 5)
+    config = Config(kinds=("max",), max_size=2, plan="expand", approximate=True)
+    cands, _, _, crits, _ = find_candidates(sales, ranked, SALES, config)
+    assert cands.select("filter").distinct().count() > validate.AS_COLUMNS
+    found = validate.results(sales, SALES, cands, ranked, crits)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "WindowGroupLimit" in plan and "forall" not in plan
+    some = cands.orderBy("position").limit(3).collect()
+    for row in some:
+        want = [(r["entity"], r["score"]) for r in to_df(sales, "c_name", row, 5).collect()]
+        got = [(r["got"], r["value"]) for r in found.where(F.col("qid") == row["qid"]).orderBy("rank").collect()]
+        assert got == want
+
+
+def test_stored_base_is_the_joined_one(spark, sales):
+    """Keys in text are not stored, nor do the joins' shuffles stay; the rows are the same."""
+    from ranklens.sources import relations
+
+    base = relations.sales_base(spark, SF)
+    path = relations._BASES[spark.sparkContext.applicationId, SF]
+    assert {"tid", "tkey"}.isdisjoint(spark.read.parquet(path).columns)
+    assert base.columns == sales.columns
+    assert base.exceptAll(sales).isEmpty() and sales.exceptAll(base).isEmpty()
