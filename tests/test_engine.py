@@ -304,3 +304,15 @@ def test_stored_base_is_the_joined_one(spark, sales):
     assert {"tid", "tkey"}.isdisjoint(spark.read.parquet(path).columns)
     assert base.columns == sales.columns
     assert base.exceptAll(sales).isEmpty() and sales.exceptAll(base).isEmpty()
+
+
+def test_hypergeom_curve_reads_a_table(spark):
+    """The curves are those of the orders at hand, and each sums to one."""
+    from pyspark.sql import functions as F
+
+    from ranklens.registry import queries
+
+    curve = queries()["hypergeom_curve"](spark, SF)
+    assert [f.rsplit("/", 1)[-1] for f in curve.inputFiles()] == ["lineitem.parquet"]
+    sums = curve.groupBy("total", "matching", "drawn").agg(F.sum("pmf").alias("p")).collect()
+    assert sums and all(abs(r["p"] - 1) < 1e-6 for r in sums)
