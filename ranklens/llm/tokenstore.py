@@ -32,6 +32,8 @@ WINDOW, MASK_BITS, LEAST, MOST = 16, 9, 64, 4096
 PAGE = 1024
 #: Names of repeated chunks up to this many are broadcast; beyond it all chunks are shuffled.
 BROADCAST_DIGESTS = 500_000
+#: Words whose ids a Python worker keeps; nothing else in it is large here, so more than in other operators.
+KEPT_WORDS = 400_000
 _MIX, _SCATTER = np.uint32(0x9E3779B1), np.uint32(0x85EBCA77)
 
 
@@ -119,7 +121,7 @@ def encode(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
     """Recipe rows (doc_id, n_tokens, digests) and chunk rows (digest, payload) of each input partition."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, met = word_ids(tokenizer), set()
+        table, met = word_ids(tokenizer, KEPT_WORDS), set()
         for batch in slices(batches):
             recipes, chunks = [], []
             streams = [np.frombuffer(table.text(text, end_id), "<u4") for text in byte_texts(batch.column("text"))]

@@ -332,3 +332,10 @@ def test_metric_join_is_brute_force(spark, monkeypatch):
         assert got[i] == (near[i].sum() - 1, up[i], up[i] == i)
     for i in range(200, 207):
         assert got[i] == (0, i, True)
+
+
+def test_ids_do_not_depend_on_the_words_kept():
+    few, many = word_ids(default_path(), 10), word_ids(default_path(), tokenstore.KEPT_WORDS)
+    text = " ".join(f"Word{i % 37} it's x{i}" for i in range(200)).encode()
+    assert few.kept == 10 and many.kept == tokenstore.KEPT_WORDS > word_ids(default_path()).kept
+    assert few.text(text, 2) == many.text(text, 2)
