@@ -26,6 +26,7 @@ import math
 import zlib
 from collections import Counter
 from collections.abc import Iterable, Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranklens.llm.common import byte_texts, slices, staged
+from ranklens.sources.session import literal
 
 HEAD, COMMON, CLASSES, PASSES = 1 << 14, 1 << 17, 64, 5
 PRIOR, BASE_ADD = 20.0, 0.1
@@ -41,6 +43,8 @@ PRIOR, BASE_ADD = 20.0, 0.1
 END = b"\n"
 OTHER = CLASSES  # the history class of words outside the head
 FLUSH = 1_000_000
+#: Counts from here on are one step of the histogram of counts; words that an exchange looks at together.
+MANY, BLOCK = 1 << 16, 1 << 11
 
 
 def is_held_out(doc_id: int | None) -> bool:
@@ -85,6 +89,18 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(count, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
+def most_frequent(counts: DataFrame, limit: int) -> tuple[list[bytes], np.ndarray]:
+    """The `limit` most frequent words and their counts, ties by word.
+
+    A histogram of counts tells which can be among them, so a task merges few more words than these, and the driver
+    gets them as Arrow."""
+    steps = counts.groupBy(F.least("n", F.lit(MANY)).alias("n")).agg(F.count("*").alias("words")).toArrow().sort_by([("n", "descending")])
+    upto = np.cumsum(steps["words"].to_numpy())
+    least = steps["n"][int(np.searchsorted(upto, limit))].as_py() if len(upto) and upto[-1] > limit else 0
+    got = counts.where(F.col("n") >= least).orderBy(F.desc("n"), "word").limit(limit).toArrow()
+    return got["word"].to_pylist(), got["n"].to_numpy()
+
+
 def head_bigrams(docs: DataFrame, index) -> DataFrame:
     """a, b, n: neighbours among the head words (by their number), over all training texts."""
 
@@ -122,17 +138,22 @@ def exchange(after: np.ndarray, before: np.ndarray, classes: np.ndarray, movable
     np.add.at(table, classes, after)
     rows, cols = table.sum(1), table.sum(0)
     size_after, size_before = after.sum(1), before.sum(1)
-    gain = np.empty((len(classes), n))
-    for c in range(n):
-        row = np.where((classes == c)[:, None], table[c] - after, table[c])
-        col = np.where((classes == c)[:, None], table[:, c] - before, table[:, c])
-        here = classes == c
-        r, k = rows[c] - size_after * here, cols[c] - size_before * here
-        gain[:, c] = (_xlogx(np.maximum(row, 0) + after) - _xlogx(np.maximum(row, 0))).sum(1) + (_xlogx(np.maximum(col, 0) + before) - _xlogx(np.maximum(col, 0))).sum(1)
-        gain[:, c] -= _xlogx(r + size_after) - _xlogx(r) + _xlogx(k + size_before) - _xlogx(k)
-    best = gain.argmax(1)
-    move = movable & (gain[np.arange(len(classes)), best] > gain[np.arange(len(classes)), classes] + 1e-9)
-    return np.where(move, best, classes)
+    best, better = np.empty(len(classes), np.int64), np.empty(len(classes), bool)
+    for at in range(0, len(classes), BLOCK):  # a block's tables are small beside those of all words
+        part = slice(at, at + BLOCK)
+        was, aft, bef = classes[part], after[part], before[part]
+        gain = np.empty((len(was), n))
+        for c in range(n):
+            here = was == c
+            row = np.where(here[:, None], table[c] - aft, table[c])
+            col = np.where(here[:, None], table[:, c] - bef, table[:, c])
+            r, k = rows[c] - size_after[part] * here, cols[c] - size_before[part] * here
+            gain[:, c] = (_xlogx(np.maximum(row, 0) + aft) - _xlogx(np.maximum(row, 0))).sum(1) + (_xlogx(np.maximum(col, 0) + bef) - _xlogx(np.maximum(col, 0))).sum(1)
+            gain[:, c] -= _xlogx(r + size_after[part]) - _xlogx(r) + _xlogx(k + size_before[part]) - _xlogx(k)
+        best[part] = gain.argmax(1)
+        each = np.arange(len(was))
+        better[part] = gain[each, best[part]] > gain[each, was] + 1e-9
+    return np.where(movable & better, best, classes)
 
 
 def class_likelihood(after: np.ndarray, classes: np.ndarray) -> float:
@@ -146,12 +167,16 @@ def cluster(bigrams: DataFrame, n_words: int, passes: int = PASSES) -> np.ndarra
     spark = bigrams.sparkSession
     classes = np.minimum(np.arange(n_words), CLASSES - 1)  # the most frequent words start alone
     best, kept = -math.inf, classes
-    sides = bigrams.select(F.col("a").alias("w"), F.lit(0).alias("side"), F.col("b").alias("o"), "n").union(bigrams.select("b", F.lit(1), "a", "n"))
+    sides = [bigrams.select(F.col("a").alias("w"), F.col("b").alias("o"), "n"), bigrams.select(F.col("b").alias("w"), F.col("a").alias("o"), "n")]
+    tables = np.zeros((2, n_words, CLASSES))
     for k in range(passes + 1):
-        of = F.broadcast(spark.createDataFrame([(i, int(c)) for i, c in enumerate(classes)], "o int, c int"))
-        cells = sides.join(of, "o").groupBy("w", "side", "c").agg(F.sum("n").alias("n")).toArrow()
-        tables = np.zeros((2, n_words, CLASSES))
-        tables[cells["side"].to_numpy(), cells["w"].to_numpy(), cells["c"].to_numpy()] = cells["n"].to_numpy()
+        of = F.broadcast(literal(spark, [(i, int(c)) for i, c in enumerate(classes)], "o int, c int"))
+        tables.fill(0)
+        for side, table in zip(sides, tables, strict=True):  # one by one: half as much comes to the driver at once
+            cells = side.join(of, "o").groupBy((F.col("w") * CLASSES + F.col("c")).alias("cell")).agg(F.sum("n").alias("n")).toArrow()
+            for batch in cells.to_batches():
+                np.put(table, batch["cell"].to_numpy(), batch["n"].to_numpy())
+            del cells
         now = class_likelihood(tables[0], classes)
         if now <= best:
             break
@@ -225,6 +250,14 @@ def insert_tail(contexts: DataFrame, table: np.ndarray) -> DataFrame:
     return contexts.repartition("wh").sortWithinPartitions("wh").mapInArrow(place, "wh long, h byte, c byte, n long")
 
 
+class Table(NamedTuple):
+    """The COMMON most frequent words by falling frequency, their counts and their classes."""
+
+    words: list[bytes]
+    n: np.ndarray
+    classes: np.ndarray
+
+
 class Model:
     """What a trained model holds on the driver (all of fixed size) and its stored words (distributed)."""
 
@@ -243,19 +276,19 @@ class Model:
 
 
 def train(docs: DataFrame):
-    """-> Model, COMMON words with their counts and classes, stored rows wh, c, n of all words outside the head."""
+    """-> Model, Table of the COMMON words, stored rows wh, wc, wn of all words outside the head."""
     sc = docs.sparkSession.sparkContext
     counts = staged(word_counts(docs), "words")
     total, distinct, once = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*"), F.count(F.when(F.col("n") == 1, 1))).first()
-    common = [(bytes(r[0]), r[1]) for r in counts.orderBy(F.desc("n"), "word").limit(COMMON).collect()]
-    head = {w: i for i, (w, _) in enumerate(common[:HEAD])}
+    common, often = most_frequent(counts, COMMON)
+    head = {w: i for i, w in enumerate(common[:HEAD])}
     index = sc.broadcast(head)
     bigrams = staged(head_bigrams(docs, index), "bigrams")
     classes = cluster(bigrams, len(head)) if head else np.zeros(0, np.int64)
     of = sc.broadcast(np.pad(classes, (0, HEAD - len(classes)), constant_values=OTHER))
     transitions = np.zeros((CLASSES + 1, CLASSES))
     spark = docs.sparkSession
-    number = F.broadcast(spark.createDataFrame([(i, int(c)) for i, c in enumerate(classes)], "w int, c int"))
+    number = F.broadcast(literal(spark, [(i, int(c)) for i, c in enumerate(classes)], "w int, c int"))
     met = bigrams.join(number.select(F.col("w").alias("a"), F.col("c").alias("h")), "a").join(number.select(F.col("w").alias("b"), "c"), "b")
     for h, c, n in met.groupBy("h", "c").agg(F.sum("n")).collect():  # CLASSES squared at most
         transitions[h, c] = n
@@ -264,34 +297,37 @@ def train(docs: DataFrame):
         transitions[h, c] += n
     # Head words after others have no bigram among the head; their counts are those left.
     sizes = np.zeros(CLASSES)
-    np.add.at(sizes, classes, [n for _, n in common[: len(head)]])
+    np.add.at(sizes, classes, often[: len(head)])
     transitions[OTHER] += np.maximum(sizes - transitions[:CLASSES].sum(0), 0)
     for c, n in tail.where("wh is not null").groupBy("c").agg(F.sum("n")).collect():
         sizes[c] += n
     model = Model(total, distinct, transitions, sizes, once)
     words = tail.where("wh is not null").select("wh", F.col("c").alias("wc"), F.col("n").alias("wn"))
-    mine = spark.createDataFrame([(word_hash(w),) for w, _ in common[HEAD:]], "wh long")
-    middle = {r[0]: r[1] for r in words.join(F.broadcast(mine), "wh").select("wh", "wc").collect()}  # COMMON at most
-    table = {w: (i, n, int(classes[i]) if i < HEAD else middle[word_hash(w)]) for i, (w, n) in enumerate(common)}
-    return model, table, words
+    for sent in (index, of):  # what they served lies in stored tables by now
+        sent.destroy()
+    mine = np.array([word_hash(w) for w in common[HEAD:]], np.int64)
+    rest = literal(spark, [(h,) for h in mine.tolist()], "wh long")
+    middle = words.join(F.broadcast(rest), "wh").select("wh", "wc").toArrow().sort_by("wh")  # COMMON at most
+    placed = middle["wc"].to_numpy()[np.searchsorted(middle["wh"].to_numpy(), mine)] if len(mine) else mine
+    return model, Table(common, often, np.append(classes, placed).astype(np.int64)), words
 
 
-def score(docs: DataFrame, model: Model, table: dict, words: DataFrame) -> DataFrame:
+def score(docs: DataFrame, model: Model, table: Table, words: DataFrame) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, base_score, score of each row of docs."""
     sc = docs.sparkSession.sparkContext
-    order = sorted(table.values())
     facts = {
-        "index": {w: i for w, (i, _, _) in table.items()},
-        "base": np.append(model.base([n for _, n, _ in order]), 0.0),
-        "cls": np.array([c for _, _, c in order] + [0], np.int64),
-        "emit": np.append(np.log10([n for _, n, _ in order]) - model.log_size[[c for _, _, c in order]] if order else [], 0.0),
+        "words": table.words,
+        "base": np.append(model.base(table.n), 0.0),
+        "cls": np.append(table.classes, 0),
+        "emit": np.append(np.log10(np.maximum(table.n, 1)) - model.log_size[table.classes], 0.0),
         "log_class": model.log_class,
     }
     shared = sc.broadcast(facts)
 
     def read(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = shared.value
-        index, unknown = f["index"], len(f["index"])
+        index = {w: i for i, w in enumerate(f["words"])}
+        unknown = len(index)
         hist = np.where(np.arange(unknown + 1) < min(HEAD, unknown), f["cls"], OTHER)
         for batch in slices(batches):
             docs_, rare = [], []
@@ -320,12 +356,14 @@ def score(docs: DataFrame, model: Model, table: dict, words: DataFrame) -> DataF
 
     slim = docs.select(F.col("doc_id").cast("long"), "text")
     parts = slim.mapInArrow(read, "key long, is_doc boolean, wh long, h byte, n long, doc_id long, known long, base double, score double")
-    grid = F.array(*[F.array(*[F.lit(float(x)) for x in row]) for row in model.log_class])
-    size = F.array(*[F.lit(float(x)) for x in model.log_size])
+    # As a table: thousands of numbers in an expression make plans that fill the driver.
+    cells = [(h * CLASSES + c, float(model.log_class[h, c]), float(model.log_size[c])) for h in range(CLASSES + 1) for c in range(CLASSES)]
+    grid = F.broadcast(literal(docs.sparkSession, cells, "cell int, step double, size double"))
     # Document rows ride along under their own key, which spreads them; they meet no word that counts.
     met = parts.join(words, "wh", "left").withColumn("seen", ~F.col("is_doc") & F.col("wn").isNotNull())
+    met = met.withColumn("cell", F.col("h").cast("int") * CLASSES + F.col("wc").cast("int")).join(grid, "cell", "left")
     base = F.when(F.col("is_doc"), F.col("base")).otherwise(F.col("n") * (F.log10(F.coalesce("wn", F.lit(0)) + F.lit(BASE_ADD)) - F.lit(model.base_less)))
-    own = F.when(F.col("seen"), F.element_at(F.element_at(grid, F.col("h").cast("int") + 1), F.col("wc").cast("int") + 1) + F.log10("wn") - F.element_at(size, F.col("wc").cast("int") + 1)).otherwise(F.lit(model.log_unknown))
+    own = F.when(F.col("seen"), F.col("step") + F.log10("wn") - F.col("size")).otherwise(F.lit(model.log_unknown))
     own = F.when(F.col("is_doc"), F.col("score")).otherwise(F.col("n") * own)
     known = F.when(F.col("is_doc"), F.col("known")).when(F.col("seen"), F.col("n")).otherwise(0)
     by_text = met.select("key", F.when(F.col("is_doc"), F.col("doc_id")).alias("doc_id"), F.when(F.col("is_doc"), F.col("n")).otherwise(0).alias("n"), known.alias("known"), base.alias("base"), own.alias("own"), F.col("is_doc").cast("int").alias("row"))

@@ -100,6 +100,28 @@ def test_class_model_counts(spark):
     assert rows(classlm.class_scores(empty(spark))) == []
 
 
+def test_most_frequent_words_with_ties(spark):
+    counts = spark.createDataFrame([(bytearray(b"w%d" % i), 1 + i % 7 if i else classlm.MANY + 5) for i in range(200)] + [(bytearray(b"x"), classlm.MANY + 9)], "word binary, n long")
+    want = sorted(((bytes(r.word), r.n) for r in counts.collect()), key=lambda r: (-r[1], r[0]))
+    for limit in (1, 2, 30, 100, 201, 500):
+        words, n = classlm.most_frequent(counts, limit)
+        assert list(zip(words, n.tolist(), strict=True)) == want[:limit]
+    assert classlm.most_frequent(counts.limit(0), 5)[0] == []
+
+
+def test_an_exchange_holds_no_table_of_all_words_but_its_input():
+    import tracemalloc
+
+    rng = np.random.default_rng(2)
+    after, before = rng.integers(0, 9, (2, classlm.HEAD, classlm.CLASSES)).astype(float)
+    classes = rng.integers(0, classlm.CLASSES, classlm.HEAD)
+    tracemalloc.start()
+    classlm.exchange(after, before, classes, np.ones(classlm.HEAD, bool))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 2 * after.nbytes, most
+
+
 def test_exchange_raises_likelihood():
     rng = np.random.default_rng(0)
     counts = rng.poisson(0.4, (40, 40))
