@@ -316,3 +316,17 @@ def test_hypergeom_curve_reads_a_table(spark):
     assert [f.rsplit("/", 1)[-1] for f in curve.inputFiles()] == ["lineitem.parquet"]
     sums = curve.groupBy("total", "matching", "drawn").agg(F.sum("pmf").alias("p")).collect()
     assert sums and all(abs(r["p"] - 1) < 1e-6 for r in sums)
+
+
+def test_base_is_joined_in_turns_and_aggregated_by_entity_without_a_shuffle(spark, sales, monkeypatch):
+    """However many turns, the same rows; entities lie in one bucket each, which a scan of the base keeps."""
+    from pyspark.sql import functions as F
+
+    from ranklens.sources import relations
+
+    monkeypatch.setattr(relations, "TURN_ROWS", 2_500)
+    monkeypatch.setattr(relations, "_BASES", {})
+    base = relations.sales_base(spark, SF)
+    assert base.exceptAll(sales).isEmpty() and sales.exceptAll(base).isEmpty()
+    per = base.select(F.explode(F.array(F.lit(1), F.lit(2))).alias("_fid"), F.col("c_name").cast("string").alias("entity")).groupBy("_fid", "entity").count()
+    assert "Exchange" not in per._jdf.queryExecution().executedPlan().toString()
