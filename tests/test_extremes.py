@@ -11,6 +11,7 @@ from ranklens.operators import catalog, extremes, validate, variation
 from ranklens.operators.sampling import lot
 from ranklens.sources.ranked import Criterion, Spec, make_list
 from ranklens.sources.relations import RelationProfile
+from ranklens.sources.session import shared_folder
 
 MANY = RelationProfile("who", ("kind", "place", "shade"), ("price", "size"))
 CRITS = [Criterion("max", "price"), Criterion("min", "size"), Criterion("min", "price"), Criterion("max", "size"), Criterion("sum", "size")]
@@ -28,7 +29,8 @@ def stored(spark):
         F.when(F.col("id") % 9 > 0, (F.xxhash64("id") % 500) / 10).cast("decimal(12,2)").alias("price"),
         (F.col("id") % 13).cast("decimal(12,2)").alias("size"),
     )
-    rows.repartition(5, "who").write.mode("overwrite").bucketBy(5, "who").saveAsTable("extremes_small")
+    path = shared_folder(spark, "extremes")  # a folder of its own, so that an earlier run's is not in the way
+    rows.repartition(5, "who").write.bucketBy(5, "who").option("path", path).saveAsTable("extremes_small")
     return spark.table("extremes_small")
 
 
